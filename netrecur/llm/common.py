@@ -11,8 +11,10 @@ import uuid
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: One run of ASCII white space, as the data contract spells it.
 SPACE_RUN = r"[\x20\x09-\x0D]+"
@@ -141,3 +143,32 @@ NOT_SPACE = np.ones(256, bool)
 NOT_SPACE[[0x20, *range(0x09, 0x0E)]] = False
 FOLD = np.arange(256, dtype=np.uint8)
 FOLD[0x41:0x5B] += 0x20
+
+
+def free_names(taken: list[str], wanted: list[str]) -> list[str]:
+    """``wanted``, each lengthened by underscores until no column of ``taken`` has the name in any case."""
+    used, out = {c.lower() for c in taken}, []
+    for name in wanted:
+        while name.lower() in used:
+            name += "_"
+        used.add(name.lower())
+        out.append(name)
+    return out
+
+
+def annotate(docs: DataFrame, compute, fields: str) -> tuple[DataFrame, list[str]]:
+    """``docs`` with the columns ``fields`` (DDL) that ``compute`` makes of every Arrow batch.
+
+    ``compute(batch)`` returns one Arrow array per field.  New columns get free
+    names, which are returned; all columns of ``docs`` pass through unchanged.
+    """
+    new = T._parse_datatype_string(fields)
+    names = free_names(docs.columns, new.names)
+    schema = T.StructType([*docs.schema.fields, *(T.StructField(n, f.dataType) for n, f in zip(names, new.fields, strict=True))])
+
+    def run(batches):
+        for batch in batches:
+            for some in slices(batch, "text"):
+                yield pa.RecordBatch.from_arrays([*some.columns, *compute(some)], names=[*some.schema.names, *names])
+
+    return docs.mapInArrow(run, schema), names
