@@ -5,7 +5,8 @@ positions that were hit at least twice (counted with map-side partial sums, so
 a text with millions of copies is one number per task).  Pass 2 probes the
 table: a row with a position hit only once cannot have a copy and passes
 straight through; only the others shuffle, as (digest, doc_id), and are grouped
-exactly.  Texts never shuffle.
+exactly.  Texts never shuffle.  Groups that hold more than 1/HOT_GROUPS of the
+suspects (so few that they are broadcast) reach their rows without a shuffle.
 
 The table has ``bits_per_row`` bits a row, at most ``MAX_BITS``.  It is
 broadcast while it has a proven bound of ``BROADCAST_BYTES``, and joined by
@@ -22,12 +23,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import SPACE_RUN, table, thin
+from netrecur.llm.common import SPACE_RUN, stage, table, thin
 
 #: Bits that one bitmap row of the built-in bitmap functions holds.
 BUCKET_BITS = 32768
 MAX_BITS = 1 << 40
 BROADCAST_BYTES = 32 << 20
+#: No more groups than this can be hot, so they may be broadcast.
+HOT_GROUPS = 512
 
 
 def normalised(text: F.Column) -> F.Column:
@@ -57,7 +60,8 @@ def _bit_set(bitmap: str, position: str) -> F.Column:
 def duplicate_groups(docs: DataFrame, bits_per_row: int = 8, probes: int = 2) -> DataFrame:
     """Per document: doc_id, text_sha256, keep_id, group_size, kept."""
     base = thin(docs, "doc_id", "text").select("doc_id", F.sha2(normalised(F.col("text")).cast("binary"), 256).alias("digest"))
-    bits = table_bits(docs.select(F.lit(1)).count(), bits_per_row)
+    base = stage(base, "digests")
+    bits = table_bits(base.count(), bits_per_row)
     keyed = _positions(base, bits, probes)
     bitmaps = repeated_positions(keyed, bits, probes)
     if bits // 8 <= BROADCAST_BYTES:
@@ -70,11 +74,16 @@ def duplicate_groups(docs: DataFrame, bits_per_row: int = 8, probes: int = 2) ->
     for i in range(1, probes):
         suspect = suspect & F.col(f"h{i}")
     probed = probed.select("doc_id", "digest", suspect.alias("suspect"))
-    alone = probed.where(~F.col("suspect")).select("doc_id", "digest", F.col("doc_id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"))
     maybe = probed.where("suspect").select("doc_id", "digest")
-    groups = maybe.groupBy("digest").agg(F.min("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
-    grouped = maybe.join(groups.hint("merge"), "digest").select("doc_id", "digest", "keep_id", "group_size")
-    return alone.unionByName(grouped).select("doc_id", "keep_id", "group_size", F.coalesce(F.col("doc_id") == F.col("keep_id"), F.col("keep_id").isNull()).alias("kept"), F.col("digest").alias("text_sha256"))
+    groups = stage(maybe.groupBy("digest").agg(F.min("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size")), "groups")
+    # At most HOT_GROUPS groups can each hold more than their share of the suspects; these, and no others, are broadcast.
+    share = (groups.agg(F.sum("group_size")).first()[0] or 0) // HOT_GROUPS + 1
+    hot = groups.where(F.col("group_size") >= share)
+    is_hot = probed.join(F.broadcast(hot.withColumnRenamed("digest", "hot_digest")), F.col("suspect") & (F.col("digest") == F.col("hot_digest")), "left")
+    settled = is_hot.where(~F.col("suspect") | F.col("hot_digest").isNotNull()).select("doc_id", "digest", F.coalesce("keep_id", "doc_id").alias("keep_id"), F.coalesce("group_size", F.lit(1).cast("long")).alias("group_size"))
+    rest = is_hot.where(F.col("suspect") & F.col("hot_digest").isNull()).select("doc_id", "digest")
+    grouped = rest.join(groups.where(F.col("group_size") < share), "digest").select("doc_id", "digest", "keep_id", "group_size")
+    return settled.unionByName(grouped).select("doc_id", "keep_id", "group_size", F.coalesce(F.col("doc_id") == F.col("keep_id"), F.col("keep_id").isNull()).alias("kept"), F.col("digest").alias("text_sha256"))
 
 
 def drop_copies(docs: DataFrame, **options) -> DataFrame:
