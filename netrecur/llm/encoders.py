@@ -1,9 +1,10 @@
 """Whole-text encoding with public tokenizer files, sped up by a chunk cache.
 
 A text is cut at places where the tokenizer's own splitting always cuts, each
-distinct chunk is encoded once per Python worker by the tokenizers library, and
-the id bytes are joined.  Texts for which that is not certain (unusual white
-space, control characters, spellings of special tokens) go to the library whole.
+distinct chunk is encoded by the tokenizers library, and the id bytes are joined.
+Encodings of chunks are kept per Python worker in two generations, so frequent
+chunks stay when the cache turns over.  Texts for which the cutting is not certain
+(spellings of special tokens, white space outside ASCII) go to the library whole.
 """
 
 from __future__ import annotations
@@ -13,44 +14,65 @@ import re
 
 import numpy as np
 
-#: Anything that might be white space to one engine and not to another, and the opening of special tokens.
-_UNSURE = re.compile(r"[^\S \n]|[\x1c-\x1f\x85᠎​⁠﻿]|<\|")
-_SPACED = re.compile(r"[ \n]*[^ \n]+|[ \n]+")
-_CACHE_ENTRIES = 400_000
-_LONGEST_CACHED = 64
+#: UTF-8 of white space outside ASCII, and control characters that some engines count as white space.
+_ODD_SPACE = re.compile(rb"[\x1c-\x1f]|\xc2[\x85\xa0]|\xe1\x9a\x80|\xe1\xa0\x8e|\xe2\x80[\x80-\x8b\xa8\xa9\xaf]|\xe2\x81[\x9f\xa0]|\xe3\x80\x80|\xef\xbb\xbf")
+_CONTROL = (b"\x1c", b"\x1d", b"\x1e", b"\x1f")
+_RUNS = re.compile(rb"[ \t-\r]*[^ \t-\r]+|[ \t-\r]+")
+#: White space that is not a lone space or line feed, and the mark that the fast cut inserts.
+_RUN_SIGNS = (b"  ", b" \n", b"\n ", b"\n\n", b"\t", b"\r", b"\x0b", b"\x0c", b"\0")
+_GENERATION = 250_000
+_LONGEST_KEPT = 64
 
 
 class Encoder:
-    """Texts to id bytes (little-endian unsigned 32-bit) with one tokenizer file."""
+    """UTF-8 texts to id bytes (little-endian unsigned 32-bit) with one tokenizer file."""
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.cache: dict[str, bytes] = {}
-        #: Tokenizers that drop white space need no leading space in a chunk.
-        self.drops_space = self.tokenizer.encode(" a", add_special_tokens=False).ids == self.tokenizer.encode("a", add_special_tokens=False).ids
+        self.young: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
 
-    def chunks(self, text: str) -> list[str]:
-        if _UNSURE.search(text):
-            return [text]
-        return text.split() if self.drops_space else _SPACED.findall(text)
+        def same(a: str, b: str) -> bool:
+            ids = [self.tokenizer.encode(x, add_special_tokens=False).ids for x in (a, b)]
+            return ids[0] == ids[1]
+
+        #: Whether white space only separates, and whether ASCII capitals only fold.
+        self.drops_space = same(" a \n b", "a b") and same("  a b", "a b")
+        self.folds = same("THE Abc", "the abc")
 
-    def encode(self, texts: list[str]) -> list[bytes]:
+    def chunks(self, text: bytes) -> list[bytes]:
+        if b"<|" in text:
+            return [text]
+        if self.drops_space:
+            return (text.lower() if self.folds else text).split()
+        if not text.isascii() and _ODD_SPACE.search(text) or any(c in text for c in _CONTROL):
+            return [text]
+        if any(sign in text for sign in _RUN_SIGNS):
+            return _RUNS.findall(text)
+        return [c for c in text.replace(b" ", b"\0 ").replace(b"\n", b"\0\n").split(b"\0") if c]
+
+    def _learn(self, missing: set[bytes]) -> dict[bytes, bytes]:
+        """Encodings of chunks that the young generation lacks; short ones enter it."""
+        if len(self.young) > _GENERATION:
+            self.old, self.young = self.young, {}
+        found = {c: self.old[c] for c in missing if c in self.old}
+        new = [c for c in missing if c not in found]
+        for i in range(0, len(new), 2048):
+            some = new[i : i + 2048]
+            for chunk, encoding in zip(some, self.tokenizer.encode_batch_fast([c.decode() for c in some], add_special_tokens=False), strict=True):
+                found[chunk] = np.array(encoding.ids, "<u4").tobytes()
+        self.young.update((c, e) for c, e in found.items() if len(c) <= _LONGEST_KEPT)
+        return found
+
+    def encode(self, texts: list[bytes]) -> list[bytes]:
         parts = [self.chunks(t) for t in texts]
-        if len(self.cache) > _CACHE_ENTRIES:
-            self.cache.clear()
-        cache = self.cache
-        wanted = list({c for chunks in parts for c in chunks if c not in cache})
-        extra: dict[str, bytes] = {}
-        for i in range(0, len(wanted), 4096):
-            some = wanted[i : i + 4096]
-            for chunk, found in zip(some, self.tokenizer.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                (cache if len(chunk) <= _LONGEST_CACHED else extra)[chunk] = np.array(found.ids, "<u4").tobytes()
-        if extra:
-            return [b"".join([cache[c] if c in cache else extra[c] for c in chunks]) for chunks in parts]
-        return [b"".join(map(cache.__getitem__, chunks)) for chunks in parts]
+        looked = [list(map(self.young.get, chunks)) for chunks in parts]
+        missing = {c for chunks, ids in zip(parts, looked, strict=True) if None in ids for c, i in zip(chunks, ids, strict=True) if i is None}
+        found = self._learn(missing) if missing else {}
+        return [b"".join([found[c] if i is None else i for c, i in zip(chunks, ids, strict=True)] if None in ids else ids) for chunks, ids in zip(parts, looked, strict=True)]
 
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -59,6 +81,7 @@ _ENCODERS: dict[str, Encoder] = {}
 def encoder(path: str) -> Encoder:
     """This worker's encoder for a file; kept while the worker lives."""
     if path not in _ENCODERS:
+        _ENCODERS.clear()  # one vocabulary and cache at a time
         _ENCODERS[path] = Encoder(path)
     return _ENCODERS[path]
 
