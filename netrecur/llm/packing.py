@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import crc32, slices, stage, table, thin
+from netrecur.llm.common import crc32, slices, stage, table, text_bytes, thin
 from netrecur.llm.encoders import encoder, public_path
 
 Content = tuple[tuple[int, int], ...]  # (length, pieces of it), longest first
@@ -178,9 +178,9 @@ def _pieces(batches, path: str, end_id: int, capacity: int):
     part, seen = TaskContext.get().partitionId(), np.zeros(capacity + 1, np.int64)
     end = np.array([end_id], "<u4").tobytes()
     for batch in batches:
-        for some in slices(batch, "text"):
+        for some in slices(batch, "text", 1 << 20):
             rows: list[tuple] = []
-            texts = [t or "" for t in some.column("text").to_pylist()]
+            texts = text_bytes(some.column("text"))
             for key, found in zip(some.column("doc_id").to_pylist(), encoder(path).encode(texts), strict=True):
                 data = found + end
                 n = len(data) // 4

@@ -1,10 +1,13 @@
 """The registered queries of the corpus operators, one per operator, and their SQL twins."""
 
-from netrecur.llm import exact_dedup, token_store
+from netrecur.llm import decontamination, exact_dedup, packing, token_store, toxicity
 
 QUERIES = {
     "op1_exact_dedup": exact_dedup.op1_exact_dedup,
     "op5_token_store": token_store.op5_token_store,
+    "op6_best_fit_packing": packing.op6_best_fit_packing,
+    "op9_decontamination": decontamination.op9_decontamination,
+    "op10_toxicity": toxicity.op10_toxicity,
 }
 
 ORACLE_SQL = {**exact_dedup.ORACLE}

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import crc32, mix64, shared_dir, slices, table, thin
+from netrecur.llm.common import crc32, mix64, shared_dir, slices, table, text_bytes, thin
 from netrecur.llm.encoders import encoder, public_path
 
 #: Ids after which a shard is closed.
@@ -125,8 +125,8 @@ def _shards(batches, path: str, end_id: int):
         return out
 
     for batch in batches:
-        for some in slices(batch, "text"):
-            texts = [t or "" for t in some.column("text").to_pylist()]
+        for some in slices(batch, "text", 1 << 20):
+            texts = text_bytes(some.column("text"))
             ids = [NULL_KEY if k is None else k for k in some.column("key").to_pylist()]
             for key, found in zip(ids, encoder(path).encode(texts), strict=True):
                 keys.append(key)
