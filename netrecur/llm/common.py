@@ -98,7 +98,7 @@ def mix64(x: np.ndarray) -> np.ndarray:
 
 
 _BYTE_CODES = mix64(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-_POWERS = np.ones(64, np.uint64)
+_POWERS = np.ones(1, np.uint64)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -106,7 +106,7 @@ def _powers(n: int) -> np.ndarray:
     global _POWERS
     if n > len(_POWERS):
         with np.errstate(over="ignore"):
-            _POWERS = np.multiply.accumulate(np.concatenate([np.ones(1, np.uint64), np.full(max(n, 2 * len(_POWERS)), _BASE)]))
+            _POWERS = np.multiply.accumulate(np.concatenate([np.ones(1, np.uint64), np.full(max(n, 64, 2 * len(_POWERS)), _BASE)]))
     return _POWERS
 
 
@@ -172,3 +172,12 @@ def annotate(docs: DataFrame, compute, fields: str) -> tuple[DataFrame, list[str
                 yield pa.RecordBatch.from_arrays([*some.columns, *compute(some)], names=[*some.schema.names, *names])
 
     return docs.mapInArrow(run, schema), names
+
+
+#: Ids that may be broadcast: 8 bytes each, so 32 MB of values.
+BROADCAST_IDS = 4_000_000
+
+
+def with_ids(frame: DataFrame, on: F.Column, ids: DataFrame, how: str) -> DataFrame:
+    """Semi or anti join with a staged table of ids, broadcast only after its rows have been counted."""
+    return frame.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, on, how)
