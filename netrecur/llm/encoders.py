@@ -11,8 +11,7 @@ from __future__ import annotations
 
 import os
 import re
-
-import numpy as np
+import struct
 
 #: UTF-8 of white space outside ASCII, and control characters that some engines count as white space.
 _ODD_SPACE = re.compile(rb"[\x1c-\x1f]|\xc2[\x85\xa0]|\xe1\x9a\x80|\xe1\xa0\x8e|\xe2\x80[\x80-\x8b\xa8\xa9\xaf]|\xe2\x81[\x9f\xa0]|\xe3\x80\x80|\xef\xbb\xbf")
@@ -20,8 +19,15 @@ _CONTROL = (b"\x1c", b"\x1d", b"\x1e", b"\x1f")
 _RUNS = re.compile(rb"[ \t-\r]*[^ \t-\r]+|[ \t-\r]+")
 #: White space that is not a lone space or line feed, and the mark that the fast cut inserts.
 _RUN_SIGNS = (b"  ", b" \n", b"\n ", b"\n\n", b"\t", b"\r", b"\x0b", b"\x0c", b"\0")
-_GENERATION = 250_000
+_GENERATION = 400_000
 _LONGEST_KEPT = 64
+#: Letters that are one code point in every normal form in use and fold alike everywhere: ASCII and Latin-1.
+_LETTERS = rb"(?:[A-Za-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+"
+#: A run of ASCII marks; no apostrophe, which may open a contraction.
+_MARKS = rb"[!-&(-/:-@\[-`{-~]*"
+#: The public byte-to-letter table of byte-level BPE: printable bytes stand for themselves, the others follow from U+0100 on.
+_PRINTABLE = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+_BYTE_LETTERS = {b: 0x100 + i for i, b in enumerate(b for b in range(256) if b not in _PRINTABLE)}
 
 
 class Encoder:
@@ -41,7 +47,13 @@ class Encoder:
 
         #: Whether white space only separates, and whether ASCII capitals only fold.
         self.drops_space = same(" a \n b", "a b") and same("  a b", "a b")
-        self.folds = same("THE Abc", "the abc")
+        self.folds = same("THE Abc É", "the abc é")
+        self.model = self.tokenizer.model
+        self.shape = re.compile(b"(" + (b"" if self.drops_space else b" ?") + _LETTERS + b")" + _MARKS + rb"\Z")
+
+    @staticmethod
+    def pack(ids: list[int]) -> bytes:
+        return struct.pack(f"<{len(ids)}I", *ids)
 
     def chunks(self, text: bytes) -> list[bytes]:
         if b"<|" in text:
@@ -52,18 +64,44 @@ class Encoder:
             return [text]
         if any(sign in text for sign in _RUN_SIGNS):
             return _RUNS.findall(text)
-        return [c for c in text.replace(b" ", b"\0 ").replace(b"\n", b"\0\n").split(b"\0") if c]
+        chunks = text.replace(b" ", b"\0 ").replace(b"\n", b"\0\n").split(b"\0")
+        return chunks if chunks[0] else chunks[1:]
+
+    def _simple(self, chunk: bytes) -> bytes | None:
+        """Ids of a chunk that is one run of plain letters and one of marks; None for any other.
+
+        Such a chunk splits in those two runs, so the library's model can take them
+        without the normaliser and the splitter, which cost most of the time.
+        """
+        shape = self.shape.match(chunk)
+        if not shape:
+            return None
+        end = shape.end(1)
+        ids = b""
+        for run in (chunk[:end], chunk[end:]) if end < len(chunk) else (chunk,):
+            known = self.young.get(run) or self.old.get(run)
+            if known is None:
+                text = run.decode()
+                known = self.pack([t.id for t in self.model.tokenize((text.lower() if self.folds else text).encode().decode("latin-1").translate(_BYTE_LETTERS))])
+                self.young[run] = known
+            ids += known
+        return ids
 
     def _learn(self, missing: set[bytes]) -> dict[bytes, bytes]:
         """Encodings of chunks that the young generation lacks; short ones enter it."""
         if len(self.young) > _GENERATION:
             self.old, self.young = self.young, {}
-        found = {c: self.old[c] for c in missing if c in self.old}
-        new = [c for c in missing if c not in found]
-        for i in range(0, len(new), 2048):
-            some = new[i : i + 2048]
+        found, hard, old = {}, [], self.old
+        for chunk in missing:
+            ids = old.get(chunk) or self._simple(chunk)
+            if ids is None:
+                hard.append(chunk)
+            else:
+                found[chunk] = ids
+        for i in range(0, len(hard), 2048):
+            some = hard[i : i + 2048]
             for chunk, encoding in zip(some, self.tokenizer.encode_batch_fast([c.decode() for c in some], add_special_tokens=False), strict=True):
-                found[chunk] = np.array(encoding.ids, "<u4").tobytes()
+                found[chunk] = self.pack(encoding.ids)
         self.young.update((c, e) for c, e in found.items() if len(c) <= _LONGEST_KEPT)
         return found
 
