@@ -19,7 +19,7 @@ _CONTROL = (b"\x1c", b"\x1d", b"\x1e", b"\x1f")
 _RUNS = re.compile(rb"[ \t-\r]*[^ \t-\r]+|[ \t-\r]+")
 #: White space that is not a lone space or line feed, and the mark that the fast cut inserts.
 _RUN_SIGNS = (b"  ", b" \n", b"\n ", b"\n\n", b"\t", b"\r", b"\x0b", b"\x0c", b"\0")
-_GENERATION = 400_000
+_GENERATION = 200_000
 _LONGEST_KEPT = 64
 #: Letters that are one code point in every normal form in use and fold alike everywhere: ASCII and Latin-1.
 _LETTERS = rb"(?:[A-Za-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+"
@@ -27,7 +27,27 @@ _LETTERS = rb"(?:[A-Za-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+"
 _MARKS = rb"[!-&(-/:-@\[-`{-~]*"
 #: The public byte-to-letter table of byte-level BPE: printable bytes stand for themselves, the others follow from U+0100 on.
 _PRINTABLE = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
-_BYTE_LETTERS = {b: 0x100 + i for i, b in enumerate(b for b in range(256) if b not in _PRINTABLE)}
+_BYTE_LETTERS = {b: chr(0x100 + i) for i, b in enumerate(b for b in range(256) if b not in _PRINTABLE)}
+
+
+class _Generations(dict):
+    """Chunk to id bytes; what is missing is taken from the older generation or encoded."""
+
+    def __init__(self, encode):
+        self.encode, self.old = encode, {}
+
+    def __missing__(self, chunk: bytes) -> bytes:
+        ids = self.old.get(chunk)
+        if ids is None:
+            ids = self.encode(chunk)
+        if len(chunk) <= _LONGEST_KEPT:
+            self[chunk] = ids
+        return ids
+
+    def turn_over(self) -> None:
+        if len(self) > _GENERATION:
+            self.old = dict(self)
+            self.clear()
 
 
 class Encoder:
@@ -38,8 +58,6 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.young: dict[bytes, bytes] = {}
-        self.old: dict[bytes, bytes] = {}
 
         def same(a: str, b: str) -> bool:
             ids = [self.tokenizer.encode(x, add_special_tokens=False).ids for x in (a, b)]
@@ -50,10 +68,7 @@ class Encoder:
         self.folds = same("THE Abc É", "the abc é")
         self.model = self.tokenizer.model
         self.shape = re.compile(b"(" + (b"" if self.drops_space else b" ?") + _LETTERS + b")" + _MARKS + rb"\Z")
-
-    @staticmethod
-    def pack(ids: list[int]) -> bytes:
-        return struct.pack(f"<{len(ids)}I", *ids)
+        self.known = _Generations(self._chunk)
 
     def chunks(self, text: bytes) -> list[bytes]:
         if b"<|" in text:
@@ -67,50 +82,35 @@ class Encoder:
         chunks = text.replace(b" ", b"\0 ").replace(b"\n", b"\0\n").split(b"\0")
         return chunks if chunks[0] else chunks[1:]
 
-    def _simple(self, chunk: bytes) -> bytes | None:
-        """Ids of a chunk that is one run of plain letters and one of marks; None for any other.
+    def _run(self, text: str) -> bytes:
+        ids = [t.id for t in self.model.tokenize(text)]
+        return struct.pack(f"<{len(ids)}I", *ids)
+
+    def _chunk(self, chunk: bytes) -> bytes:
+        """Encode one chunk.
 
-        Such a chunk splits in those two runs, so the library's model can take them
-        without the normaliser and the splitter, which cost most of the time.
+        A run of plain letters, or one and then a run of marks, splits in just those
+        runs, so the library's model can take them without the normaliser and the
+        splitter, which cost most of the time.  All else takes the whole way.
         """
+        if chunk.isalpha() and (self.drops_space or not self.folds):
+            return self._run(chunk.decode())
+        if not self.drops_space and chunk[1:].isalpha() and chunk[:1] == b" ":
+            return self._run(_BYTE_LETTERS[0x20] + chunk[1:].decode())
         shape = self.shape.match(chunk)
         if not shape:
-            return None
+            ids = self.tokenizer.encode_batch_fast([chunk.decode()], add_special_tokens=False)[0].ids
+            return struct.pack(f"<{len(ids)}I", *ids)
         end = shape.end(1)
-        ids = b""
-        for run in (chunk[:end], chunk[end:]) if end < len(chunk) else (chunk,):
-            known = self.young.get(run) or self.old.get(run)
-            if known is None:
-                text = run.decode()
-                known = self.pack([t.id for t in self.model.tokenize((text.lower() if self.folds else text).encode().decode("latin-1").translate(_BYTE_LETTERS))])
-                self.young[run] = known
-            ids += known
-        return ids
-
-    def _learn(self, missing: set[bytes]) -> dict[bytes, bytes]:
-        """Encodings of chunks that the young generation lacks; short ones enter it."""
-        if len(self.young) > _GENERATION:
-            self.old, self.young = self.young, {}
-        found, hard, old = {}, [], self.old
-        for chunk in missing:
-            ids = old.get(chunk) or self._simple(chunk)
-            if ids is None:
-                hard.append(chunk)
-            else:
-                found[chunk] = ids
-        for i in range(0, len(hard), 2048):
-            some = hard[i : i + 2048]
-            for chunk, encoding in zip(some, self.tokenizer.encode_batch_fast([c.decode() for c in some], add_special_tokens=False), strict=True):
-                found[chunk] = self.pack(encoding.ids)
-        self.young.update((c, e) for c, e in found.items() if len(c) <= _LONGEST_KEPT)
-        return found
+        if end < len(chunk):
+            return self.known[chunk[:end]] + self.known[chunk[end:]]
+        text = chunk.decode()
+        return self._run((text.lower() if self.folds else text).encode().decode("latin-1").translate(_BYTE_LETTERS))
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
-        parts = [self.chunks(t) for t in texts]
-        looked = [list(map(self.young.get, chunks)) for chunks in parts]
-        missing = {c for chunks, ids in zip(parts, looked, strict=True) if None in ids for c, i in zip(chunks, ids, strict=True) if i is None}
-        found = self._learn(missing) if missing else {}
-        return [b"".join([found[c] if i is None else i for c, i in zip(chunks, ids, strict=True)] if None in ids else ids) for chunks, ids in zip(parts, looked, strict=True)]
+        self.known.turn_over()
+        known = self.known.__getitem__
+        return [b"".join(map(known, self.chunks(t))) for t in texts]
 
 
 _ENCODERS: dict[str, Encoder] = {}
