@@ -12,7 +12,8 @@
    under ``miss``.  Survivors are confirmed on full sets.
 4. Links join into components.  Buckets whose members are not yet in one
    component are searched pair by pair, but only across components; large ones
-   in blocks, so that no task holds more than two blocks.  Nothing is skipped
+   in blocks, so that no task holds more than two blocks, and members of a bucket's
+   largest component are not dealt out against each other.  Nothing is skipped
    but pairs that are already connected.
 
 At similarity 0.8 a pair shares none of the 40 bands of 5 with probability 1.2e-7,
@@ -238,14 +239,24 @@ class NearDuplicates:
         """Links that the first pass missed: buckets with several components, block by block."""
         needed, percent = self.needed, self.percent
         placed = live.join(homes, "id", "left").withColumn("component", F.coalesce("component", "id"))
-        mixed = placed.groupBy("bucket").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.count(F.lit(1)).alias("members")).where("members > 2 and c0 != c1")
-        members = stage(placed.select("bucket", "id", "component").join(mixed.select("bucket", "members"), "bucket"), "mixed")
+        by = placed.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("n"))
+        mixed = by.groupBy("bucket").agg(F.max_by("component", "n").alias("top"), F.max("n").alias("majors"), F.sum("n").alias("members")).where("members > 2 and majors < members")
+        members = stage(placed.select("bucket", "id", "component").join(mixed, "bucket"), "mixed")
         sets = self.sets_of(stage(members.select(F.col("id").alias("wanted")).distinct(), "wanted"))
-        blocks = F.ceil(F.col("members") / BLOCK).cast("int")
-        spread = members.withColumn("block", F.pmod(F.xxhash64("id"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-        spread = spread.select("bucket", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "block", "id", "component")
+        # Members of a bucket's largest component need no comparison with each other: they lie in one
+        # block each, once per block of the others; only the others are dealt to many blocks.
+        major_blocks, minor_blocks = F.ceil(F.col("majors") / BLOCK).cast("int"), F.ceil((F.col("members") - F.col("majors")) / BLOCK).cast("int")
+        is_major = F.col("component") == F.col("top")
+        own = F.pmod(F.xxhash64("id"), F.when(is_major, major_blocks).otherwise(minor_blocks)).cast("int")
+        dealt = members.select("bucket", "id", "component", is_major.alias("major"), own.alias("own"), major_blocks.alias("majors"), minor_blocks.alias("minors"))
+        upto = lambda n: F.sequence(F.lit(0), n - 1)
+        place = lambda kind, low, high, side: F.struct(F.lit(kind).alias("kind"), low.alias("low"), high.alias("high"), side.alias("block"))
+        with_minors = F.transform(upto(F.col("minors")), lambda j: place(0, F.col("own"), j, F.lit(-1)))
+        with_majors = F.transform(upto(F.col("majors")), lambda i: place(0, i, F.col("own"), F.col("own")))
+        among = F.transform(upto(F.col("minors")), lambda j: place(1, F.least("own", j), F.greatest("own", j), F.col("own")))
+        spread = dealt.select("bucket", "id", "component", F.explode(F.when(F.col("major"), with_minors).otherwise(F.concat(with_majors, among))).alias("at")).select("bucket", "at.*", "id", "component")
         full = spread.join(signatures, "id").join(sets, "id")
-        return full.groupBy("bucket", "low", "high").applyInPandas(lambda f: _across(f, needed, percent), "a long, b long")
+        return full.groupBy("bucket", "kind", "low", "high").applyInPandas(lambda f: _across(f, needed, percent), "a long, b long")
 
     def classes(self) -> DataFrame:
         """(print_a, print_b, n_shingles, component) of every class of equal sets."""
