@@ -15,11 +15,12 @@ import struct
 
 #: UTF-8 of white space outside ASCII, and control characters that some engines count as white space.
 _ODD_SPACE = re.compile(rb"[\x1c-\x1f]|\xc2[\x85\xa0]|\xe1\x9a\x80|\xe1\xa0\x8e|\xe2\x80[\x80-\x8b\xa8\xa9\xaf]|\xe2\x81[\x9f\xa0]|\xe3\x80\x80|\xef\xbb\xbf")
+_ODD_LEADS = (b"\xc2", b"\xe1", b"\xe2", b"\xe3", b"\xef")
 _CONTROL = (b"\x1c", b"\x1d", b"\x1e", b"\x1f")
 _RUNS = re.compile(rb"[ \t-\r]*[^ \t-\r]+|[ \t-\r]+")
 #: White space that is not a lone space or line feed, and the mark that the fast cut inserts.
 _RUN_SIGNS = (b"  ", b" \n", b"\n ", b"\n\n", b"\t", b"\r", b"\x0b", b"\x0c", b"\0")
-_GENERATION = 200_000
+_GENERATION = 300_000
 _LONGEST_KEPT = 64
 #: Letters that are one code point in every normal form in use and fold alike everywhere: ASCII and Latin-1.
 _LETTERS = rb"(?:[A-Za-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+"
@@ -75,7 +76,7 @@ class Encoder:
             return [text]
         if self.drops_space:
             return (text.lower() if self.folds else text).split()
-        if not text.isascii() and _ODD_SPACE.search(text) or any(c in text for c in _CONTROL):
+        if not text.isascii() and any(c in text for c in _ODD_LEADS) and _ODD_SPACE.search(text) or any(c in text for c in _CONTROL):
             return [text]
         if any(sign in text for sign in _RUN_SIGNS):
             return _RUNS.findall(text)
