@@ -67,7 +67,7 @@ def crc32(data: bytes) -> int:
     return zlib.crc32(data) & 0xFFFFFFFF
 
 
-def slices(batch, text_column: str, limit: int = 4 << 20):
+def slices(batch, text_column: str, limit: int = 1 << 20):
     """Row ranges of an Arrow batch that hold at most ``limit`` text bytes (one row at least)."""
     column = batch.column(text_column)
     start, held = 0, 0
