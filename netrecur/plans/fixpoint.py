@@ -21,8 +21,8 @@ from netrecur.plans.storage import loop_settings, materialize
 
 #: Edges per partition that a round is planned for.
 ROWS_PER_PARTITION = 500_000
-#: Facts per partition up to which the state may be hashed instead of sorted for the look-up.
-HASHED_ROWS = 1_000_000
+#: Facts per partition up to which the state may be hashed for the look-up, and facts up to which sorting is as good.
+HASHED_ROWS, SORTED_ROWS = 1_000_000, 100_000
 
 
 def partitions_for(frame: DataFrame, rows: int) -> int:
@@ -108,7 +108,7 @@ def fixpoint(plan: RecursivePlan, max_rounds: int = 10_000, checkpoint_every: in
             seen = Observation()
             candidates = place(plan.step(delta, state))
             held = state
-            if total // p <= HASHED_ROWS:
+            if SORTED_ROWS < total <= p * HASHED_ROWS:
                 held = held.hint("shuffle_hash")
             held = held.select(*[F.col(k).alias(f"h_{k}") for k in plan.keys], *([] if plan.rank is None else [_rank_of(plan).alias("h_rank"), plan.cost.alias("h_cost")]))
             on = [F.col(k) == F.col(f"h_{k}") for k in plan.keys]
