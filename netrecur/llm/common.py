@@ -181,3 +181,19 @@ BROADCAST_IDS = 4_000_000
 def with_ids(frame: DataFrame, on: F.Column, ids: DataFrame, how: str) -> DataFrame:
     """Semi or anti join with a staged table of ids, broadcast only after its rows have been counted."""
     return frame.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, on, how)
+
+
+def collected(frame: DataFrame) -> dict[str, np.ndarray]:
+    """Columns of a frame of bounded size as arrays, by Arrow: no row objects on the driver."""
+    rows = frame.toArrow()
+    return {name: rows.column(name).to_numpy() for name in rows.column_names}
+
+
+def strongest(frame: DataFrame, weight: F.Column, most: int) -> DataFrame:
+    """The rows of greatest ``weight``, about ``most`` at most; a cut of the weight, so nothing is sorted or sent for it."""
+    weighed = frame.withColumn("__weight", weight)
+    n = weighed.count()
+    if n > most:
+        cut = weighed.approxQuantile("__weight", [1 - most / n], 0.001)[0]
+        weighed = weighed.where(F.col("__weight") > cut)
+    return weighed.drop("__weight")

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import annotate, held_out, mix64, slices, stage, table, thin
+from netrecur.llm.common import annotate, collected, held_out, mix64, slices, stage, strongest, table, thin
 from netrecur.llm.fitting import share
 
 DOCS_PER_LANGUAGE = 2_000
@@ -132,9 +132,9 @@ def train(docs: DataFrame) -> SlicedFilters:
     for bit in bits[1:]:
         mask = mask.bitwiseOR(bit)
     least = LEAST_DOCS if sum(sizes.values()) > 50 else 1
-    kept = wide.where(F.col("docs") >= least).orderBy(F.desc("docs"), "gram").limit(MOST_GRAMS).select("gram", mask.alias("mask")).toPandas()
+    kept = collected(strongest(stage(wide.where(F.col("docs") >= least).select("gram", "docs", mask.alias("mask")), "grams"), F.col("docs").cast("double"), MOST_GRAMS).select("gram", "mask"))
     total = sum(counts.values())
-    return SlicedFilters(languages, [counts[lang] / total for lang in languages], kept["gram"].to_numpy().view(np.uint64), kept["mask"].to_numpy().view(np.uint64))
+    return SlicedFilters(languages, [counts[lang] / total for lang in languages], kept["gram"].view(np.uint64), kept["mask"].view(np.uint64))
 
 
 def identify(docs: DataFrame, filters: SlicedFilters) -> tuple[DataFrame, list[str]]:
