@@ -207,14 +207,21 @@ def all_paths(edges: DataFrame, metric: Metric | None = None, max_hops: int | No
     return routes(edges, metric, selection=False, max_hops=max_hops, **options)[0]
 
 
-def best_k_paths(edges: DataFrame, k: int, metric: Metric | None = None, **options) -> DataFrame:
-    """The k best simple paths of each pair: src, dst, rank, path, cost."""
+def best_k_paths(edges: DataFrame, k: int, metric: Metric | None = None, max_hops: int | None = None, **options) -> DataFrame:
+    """The k best simple paths of each pair: src, dst, rank, path, cost.
+
+    With ``max_hops`` exact among the paths of that length, by enumeration.  Without it
+    every pair holds only its k best while the recursion runs, which may miss a path:
+    all k of a vertex may lead through the vertex that asks.
+    """
     from pyspark.sql import Window
 
     metric = metric or Metric.sum()
-    found, _ = routes(edges, metric, keep=k, **options) if k > 1 else routes(edges, metric, **options)
+    held = {"selection": False, "max_hops": max_hops} if max_hops is not None else {"keep": k}
+    found, _ = routes(edges, metric, **held, **options)
     order = Window.partitionBy("src", "dst").orderBy(metric.signed(F.col("cost")), "hops", "path")
-    return found.select("src", "dst", F.row_number().over(order).cast("bigint").alias("rank"), shown(F.col("path")).alias("path"), "cost")
+    ranked = found.withColumn("rank", F.row_number().over(order).cast("bigint")).where(F.col("rank") <= k)
+    return ranked.select("src", "dst", "rank", shown(F.col("path")).alias("path"), "cost")
 
 
 def any_path(edges: DataFrame, **options) -> DataFrame:

@@ -2,9 +2,10 @@
 
 State and edges stay partitioned by the vertex that holds them, so a round has one
 exchange: the candidates, on their way to the vertex that will hold them.  That
-exchange is what the ledger counts as messages.  New facts are cached, so a round is
-one job; every ``checkpoint_every`` rounds state and new facts go to a reliable
-checkpoint, which cuts the lineage.
+exchange is what the ledger counts as messages.  New facts go to a reliable
+checkpoint every round, so plans stay flat and no executor's loss sends the loop back.
+Where a round replaces no held fact the state is just extended; otherwise, and every
+``checkpoint_every`` rounds, it is written anew.
 """
 
 from __future__ import annotations
@@ -75,6 +76,15 @@ def _rank_of(plan: RecursivePlan) -> Column:
     return F.struct(*[r.alias(f"r{i}") for i, r in enumerate(plan.rank)])
 
 
+def _settled(frame: DataFrame) -> tuple[DataFrame, int]:
+    """The frame on reliable storage, in its partitioning and with a flat plan, and its rows; computed once."""
+    cached = frame.persist(StorageLevel.MEMORY_AND_DISK)
+    rows = cached.count()
+    kept = materialize(cached)
+    cached.unpersist()
+    return kept, rows
+
+
 def naive(plan: RecursivePlan, max_rounds: int = 1000) -> DataFrame:
     """Reference: apply the step to everything again until nothing changes."""
     state = materialize(_best(plan.base, plan))
@@ -96,8 +106,7 @@ def fixpoint(plan: RecursivePlan, max_rounds: int = 10_000, checkpoint_every: in
         return _fixpoint_many(plan, ledger, p, max_rounds)
     with loop_settings(spark, p):
         place = lambda f: f.repartition(p, plan.location)
-        delta = _best(place(plan.base), plan).persist(StorageLevel.MEMORY_AND_DISK)
-        kept = delta.count()
+        delta, kept = _settled(_best(place(plan.base), plan))
         ledger.links = rows
         ledger.add(1, rows, rows, kept)
         state, number, total = delta, 1, kept
@@ -123,14 +132,12 @@ def fixpoint(plan: RecursivePlan, max_rounds: int = 10_000, checkpoint_every: in
                 counted = {"shipped": cheaper, "replacing": better}
                 both = both.observe(seen, F.count(F.lit(1)).alias("joined"), *[F.coalesce(F.sum(F.coalesce(c, F.lit(False)).cast("bigint")), F.lit(0)).alias(k) for k, c in counted.items()])
                 fresh = both.where(F.col("h_rank").isNull() | better).select(*candidates.columns)
-            new = _best(fresh, plan).persist(StorageLevel.MEMORY_AND_DISK)
-            kept = new.count()
+            new, kept = _settled(_best(fresh, plan))
             counts = dict(seen.get)
             if plan.rank is None:
                 counts |= shipped.get
             ledger.add(number, counts["joined"] or 0, counts["shipped"] or 0, kept)
             if not kept:
-                new.unpersist()
                 break
             total += kept
             if number % checkpoint_every and not counts.get("replacing"):
@@ -140,11 +147,7 @@ def fixpoint(plan: RecursivePlan, max_rounds: int = 10_000, checkpoint_every: in
             gone = new.select(*[F.col(k).alias(f"n_{k}") for k in plan.keys])
             old = state if plan.rank is None else state.join(gone, [F.col(k) == F.col(f"n_{k}") for k in plan.keys], "left_anti")
             merged = old.unionByName(new)
-            if number % checkpoint_every == 0:
-                merged, new = materialize(merged), materialize(new)
-            else:
-                merged = merged.persist(StorageLevel.MEMORY_AND_DISK)
-            state, delta = merged, new
+            state, delta = _settled(merged)[0], new
     return state, ledger
 
 

@@ -122,7 +122,7 @@ query(
 )(lambda spark, sf: routes.routes(nation(spark, sf), Metric.vertex_load("load"), vertices=read(spark, sf, "customer", F.col("c_nationkey").cast("bigint").alias("id")).groupBy("id").agg(F.count(F.lit(1)).alias("load")), vector=False)[0].select("src", "dst", "cost"))
 query("best_average_h5", recursive(N, enumerated(), "SELECT src, dst, min(round(cost / hops, 6)) AS cost FROM paths GROUP BY src, dst"))(lambda spark, sf: routes.best_path(nation(spark, sf), Metric.average(), max_hops=STEPS).select("src", "dst", "cost"))
 _RANKED = f"ranked AS (SELECT src, dst, row_number() OVER (PARTITION BY src, dst ORDER BY cost, hops, path) AS rank, {SHOWN.format(p='path')} AS path, cost FROM paths)"
-query("best_k3", recursive(N, enumerated(9), _RANKED, "SELECT * FROM ranked WHERE rank <= 3"))(lambda spark, sf: routes.best_k_paths(nation(spark, sf), 3, max_hops=9))
+query("best_k3", recursive(N, enumerated(7), _RANKED, "SELECT * FROM ranked WHERE rank <= 3"))(lambda spark, sf: routes.best_k_paths(nation(spark, sf), 3, max_hops=7))
 query("any_path", recursive(N.replace("SELECT src, dst, cost, delay", "SELECT src, dst, CAST(1 AS BIGINT) AS cost, delay").replace("ORDER BY cost, dst", "ORDER BY pairs.cost, dst"), BEST_VECTOR, f"SELECT src, dst, {SHOWN.format(p='b.p')} AS path, b.h AS hops FROM best"))(lambda spark, sf: routes.any_path(nation(spark, sf)))
 _HOPS_SQL = recursive(
     N, keyed("@cost"),
