@@ -191,8 +191,8 @@ query(
     "askers_overhead",
     recursive(
         O, askers(20), keyed("CAST(1 AS BIGINT)"), _LAYERS,
-        """some AS (SELECT count(*) AS shipped FROM layers WHERE goal IN (SELECT id FROM askers)), found AS (SELECT count(*) AS n FROM best WHERE src IN (SELECT id FROM askers)), whole AS (SELECT count(*) AS shipped FROM layers)""",
-        "SELECT 'right' AS plan, whole.shipped AS messages FROM whole UNION ALL SELECT 'left_none', some.shipped FROM some UNION ALL SELECT 'left_all', some.shipped + found.n FROM some, found",
+        """few AS (SELECT count(*) AS shipped FROM layers WHERE goal IN (SELECT id FROM askers)), found AS (SELECT count(*) AS n FROM best WHERE src IN (SELECT id FROM askers)), whole AS (SELECT count(*) AS shipped FROM layers)""",
+        "SELECT 'right' AS plan, whole.shipped AS messages FROM whole UNION ALL SELECT 'left_none', few.shipped FROM few UNION ALL SELECT 'left_all', few.shipped + found.n FROM few, found",
     ),
 )(lambda spark, sf: workloads.overhead_by_askers(graphs.overlay(spark, sf), [20])[0].select("plan", "messages"))
 query("sharing_one_percent")(lambda spark, sf: workloads.benefit_of_sharing(graphs.overlay(spark, sf).persist(), 64, 0.01).select("mode", "queries", "messages"))
