@@ -95,7 +95,7 @@ def drop_copies(docs: DataFrame, **options) -> DataFrame:
     gone = groups.where(~F.col("kept")).select(F.col("doc_id").alias("gone_id"), F.col("text_sha256").alias("gone_digest")).distinct()
     digest = F.sha2(normalised(docs["text"]).cast("binary"), 256)
     # Not an equality on purpose: the digest is computed only where the ids agree.
-    rest = with_ids(docs, (docs["doc_id"] == F.col("gone_id")) & ~(digest != F.col("gone_digest")), gone, "left_anti")
+    rest = with_ids(docs, docs["doc_id"].eqNullSafe(F.col("gone_id")) & ~(digest != F.col("gone_digest")), gone, "left_anti")
     again = stage(groups.where("kept").groupBy("doc_id", "text_sha256").count().where("count > 1").select(F.col("doc_id").alias("again_id")).distinct(), "again")
     if not again.head(1):
         return rest

@@ -55,7 +55,7 @@ def shingle_sets(texts: list[bytes], size: int) -> list[np.ndarray]:
     ends = np.cumsum(counts)
     with np.errstate(over="ignore"):
         rolled = words.copy()
-        for j in range(1, size):
+        for j in range(1, min(size, len(words))):
             rolled[: len(words) - j] = rolled[: len(words) - j] * _STEP + words[j:]
         rolled = mix64(rolled)
         out = []
@@ -294,7 +294,7 @@ def drop_near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, miss
     """``docs`` with the document of the smallest doc_id of every group; all columns as they were."""
     verdicts = NearDuplicates(docs, size, percent, miss).verdicts()
     gone = stage(verdicts.where(~F.col("kept")).select(F.col("doc_id").alias("gone_id"), F.col("row_hash").alias("gone_hash")).distinct(), "gone")
-    return with_ids(docs, (docs["doc_id"] == F.col("gone_id")) & ~(F.xxhash64(docs["text"]) != F.col("gone_hash")), gone, "left_anti")
+    return with_ids(docs, docs["doc_id"].eqNullSafe(F.col("gone_id")) & ~(F.xxhash64(docs["text"]) != F.col("gone_hash")), gone, "left_anti")
 
 
 def op7_near_dedup(spark, sf_dir: str) -> DataFrame:

@@ -271,10 +271,11 @@ def test_url_rules_and_edges(spark):
 
 def test_url_templates_reject_by_purity(spark):
     rules = (("bad.com/x/", "block"), ("bad.com/y/", "allow"))
-    urls = [f"h://bad.com/x/{w}" for w in "abcdefgh"] + [f"h://bad.com/y/{w}" for w in "abcdefgh"] + ["h://bad.com/z/a"]
+    # Six pages of every path: enough labelled ones to tell that the letters do not matter, and that x and y do.
+    urls = [f"h://bad.com/{side}/{w}?{i}" for side in "xy" for w in "abcdefgh" for i in range(6)] + ["h://bad.com/z/a"]
     pages = spark.createDataFrame(list(enumerate(urls)), "page_id bigint, url string")
     got = {r.page_id: (r.verdict, r.template) for r in url_filter.judge(pages, rules).collect()}
-    assert got[0] == ("block", "bad.com/x/~") and got[8][0] == "allow" and got[16] == ("allow", "bad.com/z/a")
+    assert got[0] == ("block", "bad.com/x/~") and got[48] == ("allow", "bad.com/y/~") and got[96] == ("allow", "bad.com/z/a")
 
 
 def test_digest_of_items(spark, sf):
