@@ -47,7 +47,7 @@ def main() -> None:
 
     pairs, right = timed("all_pairs_right", all_pairs)
     figures |= {"vertices": n, "pairs": pairs, "rounds": right.rounds, "right_per_vertex": round(right.total("shipped") / n, 1), "right_joined_per_vertex": round(right.total("joined") / n, 1), "right_kept_per_vertex": round(right.total("kept") / n, 1), "published_right_per_vertex": 1800}
-    counts = [max(1, n * s // 10) for s in (3, 6, 9)]
+    counts = [max(1, n * s // 10) for s in (3, 6, 9, 10)]
     sweep, crossings = timed("askers_sweep", lambda: workloads.overhead_by_askers(graph, counts, Metric.hops()))
     figures |= {"crossing_with_results": crossings["left_all"] and round(crossings["left_all"]), "crossing_without_results": crossings["left_none"] and round(crossings["left_none"]), "published_crossings": [600, 900]}
     figures["sweep"] = [[r["plan"], r["sources"], round(r["per_vertex"], 1)] for r in sweep.collect()]

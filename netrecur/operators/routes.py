@@ -16,13 +16,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from netrecur.functions.metrics import Metric
 from netrecur.functions.vectors import append_link, in_path, prepend_link, shown
-from netrecur.plans.fixpoint import RecursivePlan, fixpoint, partitions_for
+from netrecur.plans.fixpoint import RecursivePlan, fixpoint, partitions_for, settled
 from netrecur.plans.ledger import Ledger
 from netrecur.plans.storage import loop_settings, materialize
 from netrecur.sources.graphs import clean
@@ -133,8 +132,7 @@ def routes(
     p = partitions_for(edges, rows)
     with loop_settings(spark, p):
         links = edges.select(F.col("src").alias("e_src"), F.col("dst").alias("e_dst"), F.col("w").alias("e_w"), *[F.col(c).alias(f"e_{c}") for c in extra])
-        links = links.repartition(p, "e_src" if recursion == "left" else "e_dst").persist(StorageLevel.MEMORY_AND_DISK)
-        links.count()
+        links, _ = settled(links.repartition(p, "e_src" if recursion == "left" else "e_dst"))
     guard = vector and (not selection or keep > 1 or not metric.inflationary)
     if not vector and (not selection or max_hops is not None or keep > 1 or metric.mean):
         raise ValueError("only plain selection works without vectors")

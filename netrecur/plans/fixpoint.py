@@ -76,7 +76,7 @@ def _rank_of(plan: RecursivePlan) -> Column:
     return F.struct(*[r.alias(f"r{i}") for i, r in enumerate(plan.rank)])
 
 
-def _settled(frame: DataFrame) -> tuple[DataFrame, int]:
+def settled(frame: DataFrame) -> tuple[DataFrame, int]:
     """The frame on reliable storage, in its partitioning and with a flat plan, and its rows; computed once."""
     cached = frame.persist(StorageLevel.MEMORY_AND_DISK)
     rows = cached.count()
@@ -106,7 +106,7 @@ def fixpoint(plan: RecursivePlan, max_rounds: int = 10_000, checkpoint_every: in
         return _fixpoint_many(plan, ledger, p, max_rounds)
     with loop_settings(spark, p):
         place = lambda f: f.repartition(p, plan.location)
-        delta, kept = _settled(_best(place(plan.base), plan))
+        delta, kept = settled(_best(place(plan.base), plan))
         ledger.links = rows
         ledger.add(1, rows, rows, kept)
         state, number, total = delta, 1, kept
@@ -132,7 +132,7 @@ def fixpoint(plan: RecursivePlan, max_rounds: int = 10_000, checkpoint_every: in
                 counted = {"shipped": cheaper, "replacing": better}
                 both = both.observe(seen, F.count(F.lit(1)).alias("joined"), *[F.coalesce(F.sum(F.coalesce(c, F.lit(False)).cast("bigint")), F.lit(0)).alias(k) for k, c in counted.items()])
                 fresh = both.where(F.col("h_rank").isNull() | better).select(*candidates.columns)
-            new, kept = _settled(_best(fresh, plan))
+            new, kept = settled(_best(fresh, plan))
             counts = dict(seen.get)
             if plan.rank is None:
                 counts |= shipped.get
@@ -147,7 +147,7 @@ def fixpoint(plan: RecursivePlan, max_rounds: int = 10_000, checkpoint_every: in
             gone = new.select(*[F.col(k).alias(f"n_{k}") for k in plan.keys])
             old = state if plan.rank is None else state.join(gone, [F.col(k) == F.col(f"n_{k}") for k in plan.keys], "left_anti")
             merged = old.unionByName(new)
-            state, delta = _settled(merged)[0], new
+            state, delta = settled(merged)[0], new
     return state, ledger
 
 

@@ -115,3 +115,25 @@ def test_naive_gives_the_same(spark, skewed):
 
 def test_mirror(spark, skewed):
     assert mirror(skewed).count() == 12
+
+
+def test_a_round_has_one_exchange(spark, sf, monkeypatch):
+    """The candidates' way to their holder is the only exchange, with links too many to broadcast."""
+    import netrecur.plans.fixpoint as engine
+
+    plans, keep = [], engine.settled
+
+    def watched(frame):
+        plans.append(frame._jdf.queryExecution().executedPlan().toString())
+        return keep(frame)
+
+    monkeypatch.setattr(engine, "settled", watched)
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        R.routes(overlay(spark, sf).persist(), Metric.hops(), vector=False)
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    rounds = plans[1:]
+    assert len(rounds) >= 4 and all(p.count("Exchange hashpartitioning") == 1 for p in rounds), [p.count("Exchange hashpartitioning") for p in rounds]
+    assert not any("Python" in p or "Arrow" in p for p in rounds)
