@@ -6,7 +6,6 @@ is module level, so Python workers that are reused keep their caches.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 import zlib
 
@@ -16,31 +15,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from netrecur.plans.storage import shared_dir
+
 #: One run of ASCII white space, as the data contract spells it.
 SPACE_RUN = r"[\x20\x09-\x0D]+"
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: ``spark.checkpoint.dir``.
-
-    Where the setting is absent a local master gets a temporary folder; on a
-    cluster that would lose data, so it is an error there.
-    """
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    sc = spark.sparkContext
-    if folder:
-        if sc.getCheckpointDir() is None:
-            sc.setCheckpointDir(folder)
-        return folder.rstrip("/")
-    current = sc.getCheckpointDir()
-    if current is None:
-        if not sc.master.startswith("local"):
-            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="netrecur-"))
-        current = sc.getCheckpointDir()
-    return current.rstrip("/")
-
-
 def stage(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost executors."""
     spark = df.sparkSession

@@ -45,45 +45,51 @@ def vocabulary(path: str) -> dict[str, float]:
     return {p: -math.log((r + RANK_OFFSET) * total) for r, p in enumerate(pieces)}
 
 
-class PieceTrie:
-    """Forward scores by prefix."""
+class PieceTrie(dict):
+    """Pre-token to the pieces of its best split; what is missing is inserted in the trie.
+
+    As a dictionary, so that counting a text of known words is one pass of look-ups.
+    """
 
     def __init__(self, pieces: dict[str, float]):
         self.pieces = pieces
-        self.longest = max(map(len, pieces), default=1)
+        #: Ends of pieces: the search for pieces that end somewhere stops where none can.
+        self.tails = {p[i:] for p in pieces for i in range(len(p))}
         #: A byte costs more than the rarest piece, so pieces win wherever they fit.
         self.byte_score = min(pieces.values(), default=0.0) - BYTE_PENALTY
-        self.clear()
+        self.forget()
 
-    def clear(self) -> None:
+    def forget(self) -> None:
+        self.clear()
         self.next: dict[tuple[int, str], int] = {}
         self.score, self.count = [0.0], [0]
-        self.known: dict[str, int] = {}
-
-    def tokens(self, word: str) -> int:
-        """Pieces of the best split; computes only the part that no earlier word shares."""
-        n = self.known.get(word)
-        if n is None:
-            if len(self.score) > MOST_NODES or len(self.known) > MOST_NODES:
-                self.clear()
-            n = self.known[word] = self._insert(WORD_MARK + word)
+
+    def __missing__(self, word: str) -> int:
+        if len(self.score) > MOST_NODES or len(self) > MOST_NODES:
+            self.forget()
+        n = self[word] = self._insert(WORD_MARK + word)
         return n
 
     def _insert(self, word: str) -> int:
-        node, path, step, score, count, pieces = 0, [0], self.next, self.score, self.count, self.pieces
+        """Computes only the part of the path that no earlier word shares."""
+        node, path, step, score, count, pieces, tails = 0, [0], self.next, self.score, self.count, self.pieces, self.tails
         for end in range(1, len(word) + 1):
-            below = step.get((node, word[end - 1]))
+            letter = word[end - 1]
+            below = step.get((node, letter))
             if below is None:
-                width = len(word[end - 1].encode(errors="surrogatepass"))
+                width = len(letter.encode(errors="surrogatepass"))
                 best, fewest = score[path[-1]] + width * self.byte_score, count[path[-1]] + width
-                for start in range(max(0, end - self.longest), end):
-                    own = pieces.get(word[start:end])
+                for start in range(end - 1, -1, -1):
+                    part = word[start:end]
+                    if part not in tails:
+                        break
+                    own = pieces.get(part)
                     if own is not None:
                         at = path[start]
                         total = score[at] + own
                         if total > best or total == best and count[at] + 1 < fewest:
                             best, fewest = total, count[at] + 1
-                below = step[node, word[end - 1]] = len(score)
+                below = step[node, letter] = len(score)
                 score.append(best)
                 count.append(fewest)
             node = below
@@ -108,7 +114,7 @@ def count_tokens(docs: DataFrame, vocabulary_path: str) -> tuple[DataFrame, list
         for text in batch.column("text").to_pylist():
             parts = (text or "").split()
             words.append(len(parts))
-            tokens.append(sum(map(counter.tokens, parts)))
+            tokens.append(sum(map(counter.__getitem__, parts)))
         return [pa.array(words, pa.int64()), pa.array(tokens, pa.int64())]
 
     return annotate(docs, compute, "n_words long, n_tokens long")

@@ -254,9 +254,9 @@ def test_token_counts_against_unshared_search(spark, sf):
     for r in found.collect():
         assert (r[names[0]], r[names[1]]) == (len(r.text.split()), sum(map(brute, r.text.split())))
     trie = token_counts.PieceTrie(pieces)
-    first = [trie.tokens(w) for w in ("spark", "sparkle", "spar", "你好", "x" * 300)]
-    trie.clear()
-    assert first == [trie.tokens(w) for w in ("spark", "sparkle", "spar", "你好", "x" * 300)] == [brute(w) for w in ("spark", "sparkle", "spar", "你好", "x" * 300)]
+    first = [trie[w] for w in ("spark", "sparkle", "spar", "你好", "x" * 300)]
+    trie.forget()
+    assert first == [trie[w] for w in ("spark", "sparkle", "spar", "你好", "x" * 300)] == [brute(w) for w in ("spark", "sparkle", "spar", "你好", "x" * 300)]
 
 
 def test_url_rules_and_edges(spark):
