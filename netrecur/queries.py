@@ -9,8 +9,10 @@ from netrecur.functions.metrics import Metric
 from netrecur.functions.vectors import shown
 from netrecur.operators import crawl, dynamics, monitor, overlay, policy, routes, search, sharing, workloads
 from netrecur.plans.datalog import Engine
+from netrecur.plans.storage import new_path
 from netrecur.sources import graphs
 from netrecur.sources.tables import read
+from netrecur.streaming import links
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -223,6 +225,11 @@ def _incremental(g: DataFrame) -> DataFrame:
     return kept.state.select("src", "dst", "cost")
 
 
+_LAST_ALL = "SELECT src, dst, cost, up, event_id FROM feed QUALIFY row_number() OVER (PARTITION BY src, dst ORDER BY ts DESC, event_id DESC) = 1"
+query("stream_last_reports", recursive(graphs.FEED_SQL, _LAST_ALL))(
+    lambda spark, sf: links.last_reports(links.link_stream(spark, sf, files="events.parquet"), new_path(spark, "stream")).select("src", "dst", "cost", "up", "event_id")
+)
+
 # Monitoring.
 query("diameter", recursive(N, keyed("CAST(1 AS BIGINT)"), "SELECT max(cost) AS diameter FROM best"))(lambda spark, sf: monitor.diameter(nation(spark, sf)))
 query("avg_path_length", recursive(N, keyed("CAST(1 AS BIGINT)"), "SELECT round(avg(cost), 6) AS avg_hops, count(*) AS pairs FROM best"))(lambda spark, sf: monitor.average_path_length(nation(spark, sf)))

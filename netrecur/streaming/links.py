@@ -14,12 +14,13 @@ FEED = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, va
 CHANGE = "src bigint, dst bigint, change string, cost bigint, at timestamp"
 
 
-def link_stream(spark: SparkSession, folder: str, lateness: str = "1 hour", files_per_batch: int = 1) -> DataFrame:
-    """Reports (src, dst, cost, up, ts, event_id) from a folder of Parquet files, with a watermark.
+def link_stream(spark: SparkSession, folder: str, lateness: str = "1 hour", files_per_batch: int = 1, files: str | None = None) -> DataFrame:
+    """Reports (src, dst, cost, up, ts, event_id) from a folder of Parquet files (or those named ``files``), with a watermark.
 
     Watermarks need an instant, so the zoneless time is read as UTC.
     """
-    events = spark.readStream.schema(FEED).option("maxFilesPerTrigger", files_per_batch).parquet(folder)
+    reader = spark.readStream.schema(FEED).option("maxFilesPerTrigger", files_per_batch)
+    events = (reader.option("pathGlobFilter", files) if files else reader).parquet(folder)
     moment = F.to_timestamp(F.concat(F.date_format("ts", "yyyy-MM-dd HH:mm:ss.SSSSSS"), F.lit("+00:00")))
     return events.select(
         F.col("user_id").alias("src"), F.get_json_object("props", "$.k").cast("bigint").alias("dst"), F.round(F.col("value") * 100).cast("bigint").alias("cost"), (F.col("event_type") != "error").alias("up"), moment.alias("ts"), "event_id"
@@ -80,6 +81,30 @@ def distinct_reports(reports: DataFrame) -> DataFrame:
     return reports.dropDuplicatesWithinWatermark(["event_id"])
 
 
+def _folded(new: DataFrame, held: str | None, path: str) -> DataFrame:
+    """The last report of every link, written to ``path``."""
+    spark = new.sparkSession
+    new = new.select("src", "dst", "cost", "up", "ts", "event_id")
+    if held is not None:
+        new = new.unionByName(spark.read.parquet(held))
+    last = new.groupBy("src", "dst").agg(F.max_by(F.struct("cost", "up", "ts", "event_id"), F.struct("ts", "event_id")).alias("r")).select("src", "dst", "r.*")
+    last.write.mode("overwrite").parquet(path)
+    return spark.read.parquet(path)
+
+
+def last_reports(reports: DataFrame, checkpoint: str) -> DataFrame:
+    """Run a stream of reports to its present end and give the last report of every link."""
+    held: dict = {"path": None}
+
+    def fold(batch: DataFrame, number: int) -> None:
+        path = f"{checkpoint}/reports/version={number}"
+        _folded(batch, held["path"], path)
+        held["path"] = path
+
+    reports.writeStream.foreachBatch(fold).option("checkpointLocation", f"{checkpoint}/offsets").trigger(availableNow=True).start().awaitTermination()
+    return reports.sparkSession.read.parquet(held["path"])
+
+
 def stream_routes(reports: DataFrame, on_routes: Callable[[DataFrame, int], None], checkpoint: str, ttl: str = "3 DAYS"):
     """Long-running query: after every batch, bring best routes up to date and hand them over.
 
@@ -92,15 +117,9 @@ def stream_routes(reports: DataFrame, on_routes: Callable[[DataFrame, int], None
     held: dict = {"routes": None, "version": None}
 
     def fold(batch: DataFrame, number: int) -> None:
-        spark = batch.sparkSession
-        new = batch.select("src", "dst", "cost", "up", "ts", "event_id")
         path = f"{checkpoint}/reports/version={number}"
-        if held["version"] is not None:
-            new = new.unionByName(spark.read.parquet(held["version"]))
-        last = new.groupBy("src", "dst").agg(F.max_by(F.struct("cost", "up", "ts", "event_id"), F.struct("ts", "event_id")).alias("r")).select("src", "dst", "r.*")
-        last.write.mode("overwrite").parquet(path)
+        stored = _folded(batch, held["version"], path)
         held["version"] = path
-        stored = spark.read.parquet(path)
         now = stored.agg(F.max("ts")).first()[0]
         links = stored.where(F.col("up") & (F.col("ts") + F.expr(f"INTERVAL {ttl}") > F.lit(now))).select("src", "dst", "cost")
         if held["routes"] is None:
