@@ -13,12 +13,22 @@ def worker_by_host(host: Column, workers: int) -> Column:
     return (F.crc32(host.cast("binary")) % workers).cast("bigint")
 
 
+def _beyond(fetched: DataFrame, links: DataFrame) -> DataFrame:
+    """Distinct pages one step on: along page links, or over the anchors that the fetched pages share with others."""
+    if "anchor" in links.columns:
+        anchors = fetched.select("page_id").join(links, "page_id").select("anchor").distinct()
+        return links.join(anchors, "anchor").select("page_id").distinct()
+    return fetched.select(F.col("page_id").alias("src")).join(links.select("src", "dst"), "src").select(F.col("dst").alias("page_id")).distinct()
+
+
 def crawl(links: DataFrame, pages: DataFrame, seeds: DataFrame, max_depth: int | None = None, per_host_limit: int | None = None, workers: int = 8, worker: DataFrame | None = None, focus: Column | None = None) -> DataFrame:
     """Pages reached from the seeds: page_id, depth (round fetched), worker.
 
-    ``links`` (src, dst) between pages, ``pages`` (page_id, host), ``seeds`` (page_id).
-    ``per_host_limit`` fetches so many pages of a host per round, the rest wait in the
-    frontier, none is lost.  ``worker`` (page_id, worker) replaces partition by host.
+    ``links`` is (src, dst) between pages, or (page_id, anchor), where pages that share an
+    anchor are linked without a join of page pairs.  ``pages`` (page_id, host), ``seeds``
+    (page_id).  ``per_host_limit`` fetches so many pages of a host per round, the rest wait
+    in the frontier, none is lost; once no page is left to be found, the rounds of all that
+    wait follow from their place in the host's queue.  ``worker`` (page_id, worker) replaces partition by host.
     ``focus`` keeps only matching pages in the frontier.
     """
     known = pages.select("page_id", "host")
@@ -31,10 +41,16 @@ def crawl(links: DataFrame, pages: DataFrame, seeds: DataFrame, max_depth: int |
             fetched = frontier
         else:
             order = Window.partitionBy("host").orderBy("page_id")
-            fetched = materialize(frontier.withColumn("r", F.row_number().over(order)).where(F.col("r") <= per_host_limit).drop("r"))
+            ranked = frontier.withColumn("r", F.row_number().over(order))
+            found = frontier.select("page_id") if done is None else frontier.select("page_id").unionByName(done.select("page_id"))
+            if not _beyond(frontier, links).join(known, "page_id").join(found, "page_id", "left_anti").head(1):
+                rest = ranked.select("page_id", (F.lit(depth) + F.floor((F.col("r") - 1) / per_host_limit)).cast("bigint").alias("depth"), "worker")
+                rest = rest if max_depth is None else rest.where(F.col("depth") <= max_depth)
+                return materialize(rest if done is None else done.unionByName(rest))
+            fetched = materialize(ranked.where(F.col("r") <= per_host_limit).drop("r"))
         batch = fetched.select("page_id", F.lit(depth).cast("bigint").alias("depth"), "worker")
         done = materialize(batch if done is None else done.unionByName(batch))
-        found = fetched.select(F.col("page_id").alias("src")).join(links.select("src", "dst"), "src").select(F.col("dst").alias("page_id")).distinct().join(known, "page_id")
+        found = _beyond(fetched, links).join(known, "page_id")
         ahead = found if per_host_limit is None else frontier.unionByName(found).distinct()
         frontier = materialize(ahead.join(done.select("page_id"), "page_id", "left_anti"))
         depth += 1

@@ -300,14 +300,25 @@ query("dht_resilience")(_resilience)
 
 # Crawl.
 _SEEDS = "seeds AS (SELECT min(page_id) AS page_id FROM links GROUP BY host)"
-query("crawl_depth", recursive(graphs.PAGE_SQL, _SEEDS, "fetched AS (SELECT page_id, CAST(0 AS BIGINT) AS depth FROM seeds UNION SELECT e.dst, f.depth + 1 FROM fetched f JOIN edge e ON e.src = f.page_id WHERE f.depth < 12)", "SELECT page_id, min(depth) AS depth FROM fetched GROUP BY page_id"))(lambda spark, sf: _crawl(spark, sf).select("page_id", "depth"))
+query("crawl_depth", recursive(graphs.PAGE_SQL, _SEEDS, "fetched AS (SELECT page_id, CAST(0 AS BIGINT) AS depth FROM seeds UNION SELECT e.dst, f.depth + 1 FROM fetched f JOIN edge e ON e.src = f.page_id WHERE f.depth < 12)", "SELECT page_id, min(depth) AS depth FROM fetched GROUP BY page_id"))(
+    lambda spark, sf: _crawl(spark, sf, graphs.page_graph(spark, sf).persist()).select("page_id", "depth")
+)
 
 
-def _crawl(spark, sf, **options):
-    pages = graphs.page_links(spark, sf).select("page_id", "host").distinct().persist()
-    return crawl.crawl(graphs.page_graph(spark, sf).persist(), pages, pages.groupBy("host").agg(F.min("page_id").alias("page_id")), **options)
+def _crawl(spark, sf, graph=None, **options):
+    links = graphs.page_links(spark, sf).persist()
+    pages = links.select("page_id", "host").distinct().persist()
+    return crawl.crawl(links.select("page_id", "anchor") if graph is None else graph, pages, pages.groupBy("host").agg(F.min("page_id").alias("page_id")), **options)
 
 
+query(
+    "crawl_depth_all",
+    recursive(
+        graphs.ANCHOR_SQL, _SEEDS,
+        "fetched AS (SELECT page_id, CAST(0 AS BIGINT) AS depth FROM seeds UNION SELECT DISTINCT y.page_id, f.depth + 1 FROM fetched f JOIN links x ON x.page_id = f.page_id JOIN links y ON y.anchor = x.anchor WHERE f.depth < 12)",
+        "SELECT page_id, min(depth) AS depth FROM fetched GROUP BY page_id",
+    ),
+)(lambda spark, sf: _crawl(spark, sf).select("page_id", "depth"))
 query("crawl_rate_limited")(lambda spark, sf: _crawl(spark, sf, per_host_limit=2))
 query("crawl_partition_load")(lambda spark, sf: crawl.partition_load(_crawl(spark, sf)))
 

@@ -144,7 +144,7 @@ def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def page_graph(spark: SparkSession, sf_dir: str, max_df: int = 8) -> DataFrame:
-    """Pages that share an anchor used by at most ``max_df`` pages; the bound is the definition of a telling anchor."""
+    """Pages that share an anchor used by at most ``max_df`` pages; on larger tables no anchor is that rare (see ``page_links``)."""
     links = page_links(spark, sf_dir)
     rare = links.groupBy("anchor").agg(F.count(F.lit(1)).alias("df")).where(F.col("df") <= max_df)
     kept = links.join(rare, "anchor").select("page_id", "anchor")
@@ -158,6 +158,10 @@ rare AS (SELECT anchor FROM links GROUP BY anchor HAVING count(*) <= 8),
 kept AS (SELECT DISTINCT page_id, anchor FROM links JOIN rare USING (anchor)),
 edge AS (SELECT DISTINCT x.page_id AS src, y.page_id AS dst, CAST(1 AS BIGINT) AS cost FROM kept x JOIN kept y ON x.anchor = y.anchor AND x.page_id <> y.page_id)"""
 
+#: The page-anchor graph over all anchors: pages are linked by any anchor they share.
+ANCHOR_SQL = """
+links AS (SELECT DISTINCT page_id, regexp_extract(url, '://([^/?#]*)', 1) AS host, unnest(regexp_extract_all(html, 'href="(/[^"]+)"', 1)) AS anchor FROM pages)"""
+
 RING_BITS = 16
 
 

@@ -6,6 +6,7 @@ from netrecur.functions.metrics import Metric
 from netrecur.operators import crawl, dynamics, monitor, overlay, policy, routes, search, sharing
 from netrecur.plans.chooser import GraphStats, choose_plan
 from netrecur.plans.ledger import crossover
+from netrecur.queries import QUERIES
 from netrecur.sources import graphs
 
 
@@ -125,6 +126,16 @@ def test_crawl_limits_delay_but_lose_nothing(spark):
     assert rows(crawl.crawl(links, pages, seeds, per_host_limit=1), "page_id", "depth") == [(1, 0), (2, 1), (3, 2), (4, 3)]
 
 
+def test_crawl_follows_anchors_of_many_pages(spark, tmp_path):
+    html = [(i, f"http://{'a' if i < 12 else 'b'}.org/{i}", f'<a href="/all"><a href="/{i}">') for i in range(20)]
+    spark.createDataFrame(html, "page_id bigint, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    limited = {r.page_id: r.depth for r in QUERIES["crawl_rate_limited"](spark, str(tmp_path)).collect()}
+    # Both seeds first, then two pages of a host in each round.
+    assert limited == {i: (i - (0 if i < 12 else 12) + 1) // 2 for i in range(20)}
+    assert sorted(r.depth for r in QUERIES["crawl_depth_all"](spark, str(tmp_path)).collect()) == [0] * 2 + [1] * 18
+    assert sum(r.pages for r in QUERIES["crawl_partition_load"](spark, str(tmp_path)).collect()) == 20
+
+
 def test_chooser_crosses_where_it_should():
     stats = GraphStats(1000, 6000, right_factor=1.8)
     assert choose_plan(stats, 500, 1000).recursion == "left" and choose_plan(stats, 700, 1000).recursion == "right"
