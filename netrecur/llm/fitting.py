@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import held_out, thin
+from netrecur.llm.common import held_out, stage, thin
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
@@ -31,17 +31,46 @@ def share(key: F.Column, fraction: F.Column) -> F.Column:
     return F.pmod(F.xxhash64(key.cast("string"), F.lit("sample")), F.lit(1 << 30)) < fraction * (1 << 30)
 
 
+#: Labelled ids that one broadcast may hold.
+BLOCK_IDS = 1_000_000
+
+
+def _marks(labels: DataFrame, label: str) -> DataFrame:
+    """(doc_id, label) of the documents that may be learned from; of several label rows the largest counts."""
+    marks = thin(labels, "doc_id", label).where(f"doc_id is not null and {label} in (0, 1)").groupBy("doc_id").agg(F.max(label).cast("int").alias("label"))
+    return marks.where(~held_out(F.col("doc_id")))
+
+
+def _fold() -> F.Column:
+    return (F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5).cast("int").alias("fold")
+
+
+def all_labelled(docs: DataFrame, labels: DataFrame, label: str) -> DataFrame:
+    """(doc_id, text, label, fold) of every row that may be learned from.
+
+    Ids are broadcast in blocks of about ``BLOCK_IDS`` by hash, with one scan of the
+    documents for each, so no text is shuffled.
+    """
+    marks = stage(_marks(labels, label).withColumnRenamed("doc_id", "marked_id"), "marks")
+    blocks = max(1, -(-marks.count() // BLOCK_IDS))
+    found = None
+    for block in range(blocks):
+        ids = marks.where(F.pmod(F.xxhash64(F.col("marked_id").cast("string"), F.lit("block")), F.lit(blocks)) == block)
+        some = thin(docs, "doc_id", "text").join(F.broadcast(ids), F.col("doc_id") == F.col("marked_id")).select("doc_id", "text", "label", _fold())
+        found = some if found is None else found.unionByName(some)
+    return found
+
+
 def labelled(docs: DataFrame, labels: DataFrame, label: str, most: int) -> DataFrame:
     """(doc_id, text, label, fold) of rows that may be learned from, about ``most`` of each class.
 
     ``fold`` is 1 to 4; documents with fold 0 are held out.  A document with several
     label rows takes the largest label.  The sample is chosen by hash of doc_id.
     """
-    marks = thin(labels, "doc_id", label).where(f"doc_id is not null and {label} in (0, 1)").groupBy("doc_id").agg(F.max(label).cast("int").alias("label"))
-    marks = marks.where(~held_out(F.col("doc_id")))
+    marks = _marks(labels, label)
     counts = {r["label"]: r["n"] for r in marks.groupBy("label").agg(F.count(F.lit(1)).alias("n")).collect()}
     fraction = F.when(F.col("label") == 1, min(1.0, most / counts.get(1, 1))).otherwise(min(1.0, most / counts.get(0, 1)))
     marks = marks.where(share(F.col("doc_id"), fraction)).withColumnRenamed("doc_id", "marked_id")
     # At most about 2 * ``most`` ids: a proven bound for the broadcast.
     chosen = thin(docs, "doc_id", "text").join(F.broadcast(marks), F.col("doc_id") == F.col("marked_id"))
-    return chosen.select("doc_id", "text", "label", (F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5).cast("int").alias("fold"))
+    return chosen.select("doc_id", "text", "label", _fold())

@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from netrecur.llm import language_id, quality, toxicity
+from netrecur.llm import fitting, language_id, quality, toxicity
 from netrecur.llm.queries import QUERIES
 
 SF = "/root/testdata/sf0.01"
@@ -57,6 +57,17 @@ def test_toxicity(spark):
     assert (clean.predicted == 0).mean() >= 0.99
 
 
+def test_toxicity_counts_all_labelled(spark, monkeypatch):
+    docs, labels = spark.read.parquet(f"{SF}/documents.parquet"), spark.read.parquet(f"{SF}/labels.parquet")
+    whole = toxicity.fit(docs, labels)[0].value
+    # Neither the sample of the calibration curve nor the size of a broadcast block changes what is counted.
+    monkeypatch.setattr(fitting, "BLOCK_IDS", 100)
+    bounded = toxicity.fit(docs, labels, most=30)[0].value
+    assert len(whole.words[0]) > 0
+    for a, b in ((whole.words, bounded.words), (whole.pairs, bounded.pairs)):
+        assert (a[0] == b[0]).all() and abs(a[1] - b[1]).max(initial=0) < 1e-9
+
+
 @pytest.mark.parametrize(("module", "label"), [(quality, "quality"), (toxicity, "toxic")])
 def test_edges(spark, edge, module, label):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
