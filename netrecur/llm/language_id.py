@@ -1,16 +1,17 @@
 """Language identification with bit-sliced Bloom filters over character n-grams.
 
-One filter per language, stored bit-sliced: a slot holds one bit per language, so
-one look-up of a gram's slots, and-ed, gives the mask of all languages that have
-it.  Per text and language the set bits are counted (a popcount per bit slice),
+One filter per language, stored bit-sliced: a slot holds one bit per language, in as
+many 64-bit words as the languages need, so one look-up of a gram's slots, and-ed,
+gives the mask of all languages that have it.  Per text and language the set bits are counted (a popcount per bit slice),
 corrected for the share of false positives that each filter's fill implies, and
 the language with the largest corrected count wins.
 
 A gram belongs to a language if its share of that language's training documents is
 at least ``KEEP_SHARE`` of its largest share in any language.  Learning uses
 documents outside the held-out fifth with a language and a letter, about
-``DOCS_PER_LANGUAGE`` of each language (by hash of doc_id, whole texts); the
-``MOST_GRAMS`` grams of most documents are kept, so the filter has a fixed bound.
+``DOCS_PER_LANGUAGE`` of each language (by hash of doc_id, whole texts), and every
+language with a training row is learned.  Of grams beyond ``MOST_GRAMS`` each language
+keeps an equal number, those of its most documents, ties going to the smaller code.
 
 Defined results: null texts and texts without a letter are ``und`` with score 0; a
 text none of whose grams is known gets the most frequent language with that
@@ -24,10 +25,10 @@ import re
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import annotate, collected, held_out, mix64, slices, stage, strongest, table, thin
+from netrecur.llm.common import annotate, held_out, mix64, slices, stage, table, thin
 from netrecur.llm.fitting import share
 
 DOCS_PER_LANGUAGE = 2_000
@@ -62,16 +63,17 @@ def grams(text: str) -> np.ndarray:
 
 
 class SlicedFilters:
-    """Bloom filters of up to 64 languages, bit-sliced."""
+    """Bloom filters of any number of languages, bit-sliced; ``masks`` has a row of 64-bit words per code."""
 
     def __init__(self, languages: list[str], shares: list[float], codes: np.ndarray, masks: np.ndarray):
         self.languages, self.shares = languages, np.array(shares)
         self.bits = max(10, int(16 * max(len(codes), 1) - 1).bit_length())
-        self.slots = np.zeros(1 << self.bits, np.uint64)
+        self.slots = np.zeros((max(1, -(-len(languages) // 64)), 1 << self.bits), np.uint64)
         for probe in self._probes(codes):
-            np.bitwise_or.at(self.slots, probe, masks)
+            for row, mask in zip(self.slots, masks.reshape(len(codes), len(self.slots)).T, strict=True):
+                np.bitwise_or.at(row, probe, mask)
         one = np.uint64(1)
-        fill = np.array([((self.slots >> np.uint64(i)) & one).mean() for i in range(len(languages))])
+        fill = np.array([((self.slots[i // 64] >> np.uint64(i % 64)) & one).mean() for i in range(len(languages))])
         self.chance = fill**PROBES
 
     def _probes(self, codes: np.ndarray):
@@ -80,9 +82,9 @@ class SlicedFilters:
                 yield (mix64(codes + np.uint64(i + 1) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
 
     def masks(self, codes: np.ndarray) -> np.ndarray:
-        found = np.full(len(codes), 0xFFFFFFFFFFFFFFFF, np.uint64)
+        found = np.full((len(self.slots), len(codes)), 0xFFFFFFFFFFFFFFFF, np.uint64)
         for probe in self._probes(codes):
-            found &= self.slots[probe]
+            found &= self.slots[:, probe]
         return found
 
     def decide(self, text: str | None) -> tuple[str, float]:
@@ -90,7 +92,7 @@ class SlicedFilters:
             return "und", 0.0
         codes = grams(text)
         masks = self.masks(codes)
-        hits = np.array([np.count_nonzero(masks & np.uint64(1 << i)) for i in range(len(self.languages))])
+        hits = np.array([np.count_nonzero(masks[i // 64] & np.uint64(1 << i % 64)) for i in range(len(self.languages))])
         own = np.maximum(hits - len(codes) * self.chance, 0) / np.maximum(1 - self.chance, 1e-9)
         if not own.any():
             own = self.shares
@@ -112,29 +114,60 @@ def _gram_counts(batches, place: dict[str, int]):
                 yield pa.RecordBatch.from_arrays([pa.array(codes.view(np.int64)), pa.array(np.full(len(codes), index, np.int32)), pa.array(counts.astype(np.int64))], names=["gram", "place", "n"])
 
 
+def _foremost(held: DataFrame, languages: int) -> DataFrame:
+    """Of each language its grams of most documents, ``MOST_GRAMS`` over all languages; ties at the cut by gram code.
+
+    The cut of each language is found from its counts of rows by document count; only
+    the grams tied at it are ranked.
+    """
+    most = max(1, MOST_GRAMS // languages)
+    single = held.select("gram", F.explode("near").alias("x")).select("gram", "x.place", "x.n")
+    sizes = single.groupBy("place", "n").agg(F.count(F.lit(1)).alias("rows")).toArrow().to_pylist()
+    cuts: dict[int, tuple[int, int]] = {}
+    for row in sorted(sizes, key=lambda r: (r["place"], -r["n"])):
+        at, taken = cuts.get(row["place"], (None, 0))
+        if at is None:
+            cuts[row["place"]] = (None, taken + row["rows"]) if taken + row["rows"] <= most else (row["n"], taken)
+    cut = [(place, at, most - taken) for place, (at, taken) in cuts.items() if at is not None]
+    if not cut:
+        return held
+    limits = held.sparkSession.createDataFrame(cut, "place int, at long, room long")
+    marked = single.join(F.broadcast(limits), "place", "left")
+    sure = marked.where("at is null or n > at").select("gram", "place", "n")
+    tied = marked.where("n = at").select("gram", "place", "n", "room")
+    ranked = tied.withColumn("r", F.row_number().over(Window.partitionBy("place").orderBy("gram"))).where("r <= room").select("gram", "place", "n")
+    return sure.unionByName(ranked).groupBy("gram").agg(F.collect_list(F.struct("place", "n")).alias("near"))
+
+
 def train(docs: DataFrame) -> SlicedFilters:
     """Filters from (doc_id, text, lang) rows outside the held-out fifth."""
     rows = thin(docs, "doc_id", "text", "lang").where(F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}") & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
-    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(64).collect()}
+    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     languages = sorted(counts)
     if not languages:
-        return SlicedFilters([], [], np.zeros(0, np.uint64), np.zeros(0, np.uint64))
+        return SlicedFilters([], [], np.zeros(0, np.uint64), np.zeros((0, 1), np.uint64))
     place = {lang: i for i, lang in enumerate(languages)}
     fraction = F.create_map(*[F.lit(x) for lang in languages for x in (lang, min(1.0, DOCS_PER_LANGUAGE / counts[lang]))])[F.col("lang")]
-    sample = stage(rows.where(F.col("lang").isin(languages)).where(share(F.col("doc_id"), fraction)).select("text", "lang"), "languages")
+    sample = stage(rows.where(share(F.col("doc_id"), fraction)).select("text", "lang"), "languages")
     sizes = {r["lang"]: r["n"] for r in sample.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     counted = sample.mapInArrow(lambda batches: _gram_counts(batches, place), "gram long, place int, n long")
-    wide = counted.groupBy("gram").agg(F.sum("n").alias("docs"), *[F.sum(F.when(F.col("place") == i, F.col("n")).otherwise(0)).alias(f"n{i}") for i in range(len(languages))])
-    shares = [F.col(f"n{i}") / max(sizes.get(lang, 0), 1) for i, lang in enumerate(languages)]
-    top = F.greatest(*shares) if len(shares) > 1 else shares[0]
-    bits = [F.when(s >= KEEP_SHARE * top, F.lit(1 << i if i < 63 else -(1 << 63)).cast("long")).otherwise(F.lit(0).cast("long")) for i, s in enumerate(shares)]
-    mask = bits[0]
-    for bit in bits[1:]:
-        mask = mask.bitwiseOR(bit)
+    by_language = counted.groupBy("gram", "place").agg(F.sum("n").alias("n"))
     least = LEAST_DOCS if sum(sizes.values()) > 50 else 1
-    kept = collected(strongest(stage(wide.where(F.col("docs") >= least).select("gram", "docs", mask.alias("mask")), "grams"), F.col("docs").cast("double"), MOST_GRAMS).select("gram", "mask"))
+    size = F.element_at(F.array(*[F.lit(float(max(sizes.get(lang, 0), 1))) for lang in languages]), F.col("place") + 1)
+    # One row per gram: its languages within reach of its largest share, with their counts.
+    folded = by_language.withColumn("share", F.col("n") / size).groupBy("gram").agg(F.sum("n").alias("docs"), F.max("share").alias("top"), F.collect_list(F.struct("place", "n", "share")).alias("all"))
+    near = F.filter("all", lambda x: x["share"] >= KEEP_SHARE * F.col("top"))
+    held = stage(folded.where(F.col("docs") >= least).select("gram", F.transform(near, lambda x: F.struct(x["place"].alias("place"), x["n"].alias("n"))).alias("near")), "grams")
+    if held.count() > MOST_GRAMS:
+        held = _foremost(held, len(languages))
+    kept = held.toArrow()
+    near = kept.column("near").combine_chunks()
+    codes, masks = kept.column("gram").to_numpy().view(np.uint64), np.zeros((kept.num_rows, -(-len(languages) // 64)), np.uint64)
+    if kept.num_rows:
+        places = near.flatten().field("place").to_numpy()
+        np.bitwise_or.at(masks, (np.repeat(np.arange(kept.num_rows), near.value_lengths().to_numpy()), places // 64), np.uint64(1) << (places % 64).astype(np.uint64))
     total = sum(counts.values())
-    return SlicedFilters(languages, [counts[lang] / total for lang in languages], kept["gram"].view(np.uint64), kept["mask"].view(np.uint64))
+    return SlicedFilters(languages, [counts[lang] / total for lang in languages], codes, masks)
 
 
 def identify(docs: DataFrame, filters: SlicedFilters) -> tuple[DataFrame, list[str]]:

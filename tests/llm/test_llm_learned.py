@@ -43,6 +43,23 @@ def test_language_edges(spark, edge):
     assert empty.decide("words") == ("und", 0.0)
 
 
+def test_language_of_a_seventieth_value(spark):
+    docs = spark.createDataFrame([(i, f"{chr(97 + i % 70 // 26) * 2}{chr(97 + i % 26) * 3}w{chr(97 + i % 70 % 26)}", f"l{i % 70:02}") for i in range(700) if i % 70 < 69 or i < 350], "doc_id bigint, text string, lang string")
+    assert language_id.train(docs).languages == [f"l{i:02}" for i in range(70)]
+    text = docs.where("lang = 'l69'").first().text
+    docs = docs.where("lang = 'l69'").unionByName(spark.createDataFrame([(1000 + i, f"{chr(0x430 + i % 30)}{chr(0x430 + i // 30 % 30)}x" * 3, f"m{i % 69:02}") for i in range(2000)], "doc_id bigint, text string, lang string"))
+    assert language_id.train(docs).decide(text)[0] == "l69"
+
+
+def test_language_ties_at_the_cut_fill_the_bound(spark, monkeypatch):
+    docs = spark.createDataFrame([(i, "the cat and dog" if i % 2 else "der hund und katze", "en" if i % 2 else "de") for i in range(60)], "doc_id bigint, text string, lang string")
+    monkeypatch.setattr(language_id, "MOST_GRAMS", 20)
+    filters = language_id.train(docs)
+    assert filters.decide("the cat and dog")[0] == "en" and filters.decide("der hund und katze")[0] == "de"
+    hits = [sum(bin(int(x)).count("1") for x in filters.masks(language_id.grams(t))[0]) for t in ("the cat and dog", "der hund und katze")]
+    assert min(hits) >= 10
+
+
 def test_quality(spark):
     found = judged(spark, "op8_quality", "quality")
     assert auc(found[found.held_out]) >= 0.97 and found.score.between(0, 1).all()
