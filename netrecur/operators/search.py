@@ -73,11 +73,30 @@ def replica_histogram(replicas: DataFrame) -> DataFrame:
     return replica_counts(replicas).groupBy("copies").agg(F.count(F.lit(1)).alias("items"))
 
 
+def _rare_pairs(posting: DataFrame, theta: int) -> DataFrame:
+    """item, rare: whether some two terms of the item are together in at most ``theta`` items, exactly.
+
+    A term of at most ``theta`` items settles its item, as no pair with it is in more.
+    Only the pairs of other items are counted, from the postings of their rarer term.
+    """
+    posting = posting.select("item", "term").distinct()
+    df = posting.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+    counted = posting.join(df, "term").persist()
+    items = counted.groupBy("item").agg(F.count(F.lit(1)).alias("terms"), F.min("df").alias("least"))
+    settled = items.where((F.col("terms") < 2) | (F.col("least") <= theta)).select("item", (F.col("terms") > 1).alias("rare"))
+    left = counted.join(items.where((F.col("terms") > 1) & (F.col("least") > theta)).select("item"), "item")
+    other = left.select("item", F.col("term").alias("other"), F.col("df").alias("other_df"))
+    pairs = left.join(other, "item").where(F.struct("df", "term") < F.struct(F.col("other_df"), F.col("other"))).select("item", "term", "other")
+    both = pairs.select("term", "other").distinct().join(posting, "term").join(posting.select("item", F.col("term").alias("other")), ["item", "other"])
+    together = both.groupBy("term", "other").agg(F.count(F.lit(1)).alias("together"))
+    return settled.unionByName(pairs.join(together, ["term", "other"]).groupBy("item").agg((F.min("together") <= theta).alias("rare")))
+
+
 def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame | None = None, past_results: DataFrame | None = None, share: int = 10) -> DataFrame:
     """item, rare (boolean) under one scheme.
 
     copies: at most ``theta`` peers hold it.  term: its least frequent term is in at most
-    ``theta`` items.  pair: its least frequent pair of consecutive listed terms is.
+    ``theta`` items.  pair: its least frequent pair of terms is, of all pairs of its terms.
     sample: at most ``theta`` copies on a fixed tenth (``share`` percent by hash) of the
     peers.  results: a past query that returned it returned at most ``theta`` items.
     random: ``share`` percent of the items by hash.
@@ -89,10 +108,7 @@ def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame
         df = posting.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
         marked = posting.join(df, "term").groupBy("item").agg((F.min("df") <= theta).alias("rare"))
     elif scheme == "pair":
-        following = F.lead("term").over(Window.partitionBy("item").orderBy("term"))
-        pairs = posting.withColumn("other", following).where("other is not null")
-        df = pairs.groupBy("term", "other").agg(F.count(F.lit(1)).alias("df"))
-        marked = pairs.join(df, ["term", "other"]).groupBy("item").agg((F.min("df") <= theta).alias("rare"))
+        marked = _rare_pairs(posting, theta)
     elif scheme == "sample":
         seen = replicas.where(F.crc32(F.col("peer").cast("binary")) % 100 < share * 3)
         marked = replica_counts(seen).select("item", (F.col("copies") <= theta).alias("rare"))

@@ -118,6 +118,17 @@ def test_search(spark):
     assert recalls == sorted(recalls) and recalls[-1] == 1.0
 
 
+def test_rare_pairs_are_all_pairs(spark):
+    # In some items b lies between a and c in alphabetical order, in others nothing does.
+    texts = {"x": "a b c", "y": "a c", "z": "a c d", "u": "b c d", "v": "b a d", "w": "a", "t": "b d a c"}
+    posting = spark.createDataFrame([(t, i) for i, text in texts.items() for t in text.split()], "term string, item string")
+    held = spark.createDataFrame([("p", i) for i in texts], "peer string, item string")
+    words = {i: set(text.split()) for i, text in texts.items()}
+    for theta in (1, 2, 3):
+        truth = [(i, any(sum({a, b} <= o for o in words.values()) <= theta for a in w for b in w if a < b)) for i, w in sorted(words.items())]
+        assert rows(search.rare_items(held, "pair", theta, posting), "item", "rare") == truth
+
+
 def test_crawl_limits_delay_but_lose_nothing(spark):
     pages = spark.createDataFrame([(1, "a"), (2, "a"), (3, "a"), (4, "b")], "page_id bigint, host string")
     links = spark.createDataFrame([(1, 2), (1, 3), (3, 4)], "src bigint, dst bigint")
