@@ -35,12 +35,17 @@ def share(key: F.Column, fraction: F.Column) -> F.Column:
 BLOCK_IDS = 1_000_000
 
 
-def _marks(labels: DataFrame, label: str) -> DataFrame:
+def marks_of(labels: DataFrame, label: str) -> DataFrame:
     """(doc_id, label) of the documents that may be learned from; of several label rows the largest counts."""
     marks = thin(labels, "doc_id", label).where(f"doc_id is not null and {label} in (0, 1)").groupBy("doc_id").agg(F.max(label).cast("int").alias("label"))
     return marks.where(~held_out(F.col("doc_id")))
 
 
+def marked_share(labels: DataFrame, label: str) -> float:
+    """Share of label 1 among the documents that may be learned from; 0 without any."""
+    return float(marks_of(labels, label).agg(F.avg("label")).first()[0] or 0)
+
+
 def _fold() -> F.Column:
     return (F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5).cast("int").alias("fold")
 
@@ -51,7 +56,7 @@ def all_labelled(docs: DataFrame, labels: DataFrame, label: str) -> DataFrame:
     Ids are broadcast in blocks of about ``BLOCK_IDS`` by hash, with one scan of the
     documents for each, so no text is shuffled.
     """
-    marks = stage(_marks(labels, label).withColumnRenamed("doc_id", "marked_id"), "marks")
+    marks = stage(marks_of(labels, label).withColumnRenamed("doc_id", "marked_id"), "marks")
     blocks = max(1, -(-marks.count() // BLOCK_IDS))
     found = None
     for block in range(blocks):
@@ -67,7 +72,7 @@ def labelled(docs: DataFrame, labels: DataFrame, label: str, most: int) -> DataF
     ``fold`` is 1 to 4; documents with fold 0 are held out.  A document with several
     label rows takes the largest label.  The sample is chosen by hash of doc_id.
     """
-    marks = _marks(labels, label)
+    marks = marks_of(labels, label)
     counts = {r["label"]: r["n"] for r in marks.groupBy("label").agg(F.count(F.lit(1)).alias("n")).collect()}
     fraction = F.when(F.col("label") == 1, min(1.0, most / counts.get(1, 1))).otherwise(min(1.0, most / counts.get(0, 1)))
     marks = marks.where(share(F.col("doc_id"), fraction)).withColumnRenamed("doc_id", "marked_id")

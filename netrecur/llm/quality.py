@@ -14,6 +14,7 @@ outside the held-out fifth and ``PAIRS`` pairs of them.
 
 Defined results: null and empty texts have measures of zero and are scored by them;
 without labels of both kinds every score is the share of label 1 (0 without labels);
+held-out labels change no score; a very long text is measured whole;
 repeated rows are scored alike; extra columns pass through.
 """
 
@@ -25,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from netrecur.llm.common import annotate, held_out, slices, stage, table, text_bytes, thin
-from netrecur.llm.fitting import fit_logistic, labelled, sigmoid
+from netrecur.llm.fitting import fit_logistic, labelled, marked_share, sigmoid
 
 MOST_DOCS = 10_000
 PAIRS = 40_000
@@ -55,8 +56,7 @@ def measures(text: bytes) -> np.ndarray:
         out[13] = sum(map(len, words)) / n
         out[14] = len(kinds) / n
         out[15] = np.log(len(kinds)) / np.log(n) if n > 1 else 1
-        half = words[: min(n, 100)]
-        out[16] = len(set(half)) / len(half)
+        out[16] = sum(len(set(words[i : i + 100])) for i in range(0, n, 100)) / n
         out[17] = max(map(len, kinds))
         repeats = sum(a == b for a, b in zip(words, words[1:], strict=False))
         out[18] = repeats / n
@@ -97,7 +97,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", most: int =
     sample = labelled(docs, labels, label, most).select(F.col("doc_id").cast("long").alias("doc_id"), "text", "label", "fold")
     # At most about 2 * ``most`` rows of MEASURES numbers reach the driver.
     rows = sample.mapInArrow(_measured, "doc_id long, x array<double>, label int, fold int").toPandas().sort_values("doc_id")
-    share = float(thin(labels, label).where(f"{label} in (0, 1)").agg(F.avg(label)).first()[0] or 0)
+    share = marked_share(labels, label)
     own = rows[rows["fold"] != CALIBRATION_FOLD]
     if len(set(own["label"])) < 2:
         return share
