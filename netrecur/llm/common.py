@@ -168,12 +168,3 @@ def collected(frame: DataFrame) -> dict[str, np.ndarray]:
     rows = frame.toArrow()
     return {name: rows.column(name).to_numpy() for name in rows.column_names}
 
-
-def strongest(frame: DataFrame, weight: F.Column, most: int) -> DataFrame:
-    """The rows of greatest ``weight``, about ``most`` at most; a cut of the weight, so nothing is sorted or sent for it."""
-    weighed = frame.withColumn("__weight", weight)
-    n = weighed.count()
-    if n > most:
-        cut = weighed.approxQuantile("__weight", [1 - most / n], 0.001)[0]
-        weighed = weighed.where(F.col("__weight") > cut)
-    return weighed.drop("__weight")

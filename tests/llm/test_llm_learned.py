@@ -1,5 +1,6 @@
 """Learned operators: held-out accuracy, no peeking, edge cases."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -15,9 +16,9 @@ def edge(spark):
     return spark.createDataFrame(EDGE, "doc_id bigint, text string, score string")
 
 
-def judged(spark, name, label):
-    labels = spark.read.parquet(f"{SF}/labels.parquet")
-    return QUERIES[name](spark, SF).join(labels, "doc_id").select("held_out", "score", "predicted", F.col(label).alias("y")).toPandas()
+def judged(spark, name, label, sf=SF):
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    return QUERIES[name](spark, sf).join(labels, "doc_id").select("held_out", "score", "predicted", F.col(label).alias("y")).toPandas()
 
 
 def auc(frame):
@@ -66,10 +67,10 @@ def test_quality(spark):
 
 
 def test_toxicity(spark):
-    found = judged(spark, "op10_toxicity", "toxic")
+    found = judged(spark, "op10_toxicity", "toxic", "/root/testdata/sf0.1")
     held = found[found.held_out]
-    # Two thirds of the labels follow from the text; a third is noise, so the bar is below 1.
-    assert auc(held) >= 0.75 and found.score.between(0, 1).all()
+    assert auc(held) >= 0.95 and found.score.between(0, 1).all()
+    assert held[held.y == 1].predicted.mean() >= 0.8 and held[held.y == 0].predicted.mean() <= 0.01
     clean = found[found.y == 0]
     assert (clean.predicted == 0).mean() >= 0.99
 
@@ -81,10 +82,70 @@ def test_toxicity_counts_all_labelled(spark, monkeypatch):
     monkeypatch.setattr(fitting, "BLOCK_IDS", 100)
     bounded = toxicity.fit(docs, labels, most=30)[0].value
     assert len(whole.words[0]) > 0
-    for a, b in ((whole.words, bounded.words), (whole.pairs, bounded.pairs)):
+    for a, b in ((whole.words, bounded.words), (whole.contexts, bounded.contexts), (whole.pairs, bounded.pairs)):
         assert (a[0] == b[0]).all() and abs(a[1] - b[1]).max(initial=0) < 1e-9
 
 
+@pytest.mark.parametrize(("name", "label"), [("op8_quality", "quality"), ("op10_toxicity", "toxic")])
+def test_held_out_labels_change_nothing(spark, tmp_path, name, label):
+    """Flipping, or removing, every held-out label leaves every score as it was, to the bit."""
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    out = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(False))
+    changed = [labels, *(labels.withColumn(label, F.when(out, value).otherwise(F.col(label)).cast("int")) for value in (F.lit(0), F.lit(1), 1 - F.col(label))), labels.where(~out)]
+    scores = []
+    for i, some in enumerate(changed):
+        some.write.parquet(f"{tmp_path}/{i}/labels.parquet")
+        spark.read.parquet(f"{SF}/documents.parquet").write.parquet(f"{tmp_path}/{i}/documents.parquet")
+        scores.append({r.doc_id: r.score for r in QUERIES[name](spark, f"{tmp_path}/{i}").select("doc_id", "score").collect()})
+    assert all(s == scores[0] for s in scores[1:])
+
+
+def test_toxicity_is_kneser_ney(spark, monkeypatch):
+    """Every conditional of both classes sums to 1, and the model's ratios are those of a plain computation."""
+    monkeypatch.setattr(toxicity, "DISCOUNT", 1.0)
+    monkeypatch.setattr(toxicity, "LEAST_Z", 0.5)
+    texts = ["bad thing here", "a bad thing", "very bad thing", "bad bad day", "bad", "the very bad thing"] * 3 + ["a good day here", "the day", "good thing", "a good day", "very good", "here the day", "good day here"] * 4
+    rows = [(i, t, int("bad" in t)) for i, t in enumerate(texts)]
+    model = toxicity.train(spark.createDataFrame(rows, "doc_id int, text string, label int"))
+    uni, big = ({}, {}), ({}, {})
+    for _, text, label in rows:
+        words = text.split()
+        for w in set(words):
+            uni[label][w] = uni[label].get(w, 0) + 1
+        for pair in set(zip(["^", *words], words, strict=False)):
+            big[label][pair] = big[label].get(pair, 0) + 1
+    vocab = sorted(set(uni[0]) | set(uni[1]))
+    kinds = {w: len({p for c in big for p in c if p[1] == w}) for w in vocab}
+
+    def cut(own, pooled):
+        return min(own, max(1.0, pooled + 0.5 * pooled**0.5))
+
+    def conditional(c):
+        n = [sum(u.values()) for u in uni]
+        used = {w: cut(uni[c].get(w, 0), (uni[0].get(w, 0) + uni[1].get(w, 0)) * n[c] / sum(n)) for w in vocab}
+        types = sum(kinds.values()) + 1
+        low = {w: (uni[c].get(w, 0) - used[w]) / n[c] + sum(used.values()) / n[c] * kinds[w] / types for w in vocab}
+        low["?"] = sum(used.values()) / n[c] / types
+        assert abs(sum(low.values()) - 1) < 1e-12
+        out = {}
+        for v in ["^", "?", *vocab]:
+            size = [sum(k for p, k in b.items() if p[0] == v) for b in big]
+            gone = {w: cut(big[c].get((v, w), 0), (big[0].get((v, w), 0) + big[1].get((v, w), 0)) * size[c] / max(sum(size), 1)) for w in vocab}
+            weight = sum(gone.values()) / size[c] if size[c] else 1
+            for w in [*vocab, "?"]:
+                out[v, w] = (big[c].get((v, w), 0) - gone.get(w, 0)) / max(size[c], 1) + weight * low[w]
+            assert abs(sum(out[v, w] for w in [*vocab, "?"]) - 1) < 1e-12
+        return out
+
+    toxic, ordinary = conditional(1), conditional(0)
+    spelled = {"^": "", "?": "unseen"}
+    assert len(model.pairs[0]) and len(model.words[0])
+    for v, w in toxic:
+        text = f"{spelled.get(v, v)} {spelled.get(w, w)}"
+        words, before, pairs, _ = toxicity.tokens([text.encode()])
+        assert abs(model.word_ratios(words, before, pairs)[-1] - np.log(toxic[v, w] / ordinary[v, w])) < 1e-9
+
+
 @pytest.mark.parametrize(("module", "label"), [(quality, "quality"), (toxicity, "toxic")])
 def test_edges(spark, edge, module, label):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
