@@ -8,15 +8,17 @@ their prefix: a shared prefix is computed once, and the node where a pre-token e
 holds its count.
 
 Every task counts its own texts with its own trie, so nothing shuffles.  Trie and
-word cache are dropped when they reach ``MOST_NODES``, which bounds memory and
-changes no count.
+word cache are dropped when they reach ``MOST_NODES``, and words of more than
+``LONG_WORD`` letters are split in a rolling window of the longest piece without being
+stored; both bound memory and change no count.
 
 The pieces are those of a public vocabulary file; their probabilities follow from
 their rank (1 / (rank + ``RANK_OFFSET``), normalised), so nothing is trained.
 
 Defined results: null, empty and blank texts have 0 words and 0 tokens; words split
 at Unicode white space; a draw between splits takes the fewer pieces; repeated
-rows count alike; extra columns pass through.
+rows count alike; texts and words of any length are counted whole; an empty table
+gives an empty result; extra columns pass through.
 """
 
 from __future__ import annotations
@@ -33,6 +35,8 @@ WORD_MARK = "▁"
 RANK_OFFSET = 10.0
 BYTE_PENALTY = 2.0
 MOST_NODES = 600_000
+#: Longer words are rare; they are split on their own and neither stored nor shared.
+LONG_WORD = 64
 
 
 def vocabulary(path: str) -> dict[str, float]:
@@ -55,6 +59,7 @@ class PieceTrie(dict):
         self.pieces = pieces
         #: Ends of pieces: the search for pieces that end somewhere stops where none can.
         self.tails = {p[i:] for p in pieces for i in range(len(p))}
+        self.longest = max(map(len, pieces), default=0)
         #: A byte costs more than the rarest piece, so pieces win wherever they fit.
         self.byte_score = min(pieces.values(), default=0.0) - BYTE_PENALTY
         self.forget()
@@ -65,11 +70,34 @@ class PieceTrie(dict):
         self.score, self.count = [0.0], [0]
 
     def __missing__(self, word: str) -> int:
+        if len(word) > LONG_WORD:
+            return self._rolled(word)
         if len(self.score) > MOST_NODES or len(self) > MOST_NODES:
             self.forget()
         n = self[word] = self._insert(WORD_MARK + word)
         return n
 
+    def _rolled(self, word: str) -> int:
+        """A long word's pieces; only the scores of as many letters back as the longest piece has are held."""
+        word, pieces, tails, ring = WORD_MARK + word, self.pieces, self.tails, self.longest + 1
+        score, count = [0.0] * ring, [0] * ring
+        for end in range(1, len(word) + 1):
+            width = len(word[end - 1].encode(errors="surrogatepass"))
+            at = (end - 1) % ring
+            best, fewest = score[at] + width * self.byte_score, count[at] + width
+            for start in range(end - 1, max(-1, end - ring), -1):
+                part = word[start:end]
+                if part not in tails:
+                    break
+                own = pieces.get(part)
+                if own is not None:
+                    at = start % ring
+                    total = score[at] + own
+                    if total > best or total == best and count[at] + 1 < fewest:
+                        best, fewest = total, count[at] + 1
+            score[end % ring], count[end % ring] = best, fewest
+        return count[len(word) % ring]
+
     def _insert(self, word: str) -> int:
         """Computes only the part of the path that no earlier word shares."""
         node, path, step, score, count, pieces, tails = 0, [0], self.next, self.score, self.count, self.pieces, self.tails
