@@ -91,21 +91,27 @@ def _powers(n: int) -> np.ndarray:
 
 
 def hashed_words(texts: list[bytes], in_word: np.ndarray, fold: np.ndarray | None = None):
-    """64-bit hash of every word of every text, and per text the count of words.
+    """64-bit hash of every word of every text, and per text the count of words."""
+    return hashed_words_at(texts, in_word, fold)[:2]
 
-    ``in_word`` tells by byte value what belongs to a word, ``fold`` maps byte
-    values first (lower-casing).  One pass of array operations over all texts.
+
+def hashed_words_at(texts: list[bytes], in_word: np.ndarray, fold: np.ndarray | None = None):
+    """Hash of every word, words per text, and where each word begins and ends in the texts joined by a line feed.
+
+    ``in_word`` tells by byte value what belongs to a word (a line feed does not),
+    ``fold`` maps byte values first (lower-casing).  One pass of array operations over all texts.
     """
     joined = b"\n".join(texts)
     raw = np.frombuffer(joined, np.uint8)
     ends = np.cumsum([len(t) + 1 for t in texts])
+    none = np.zeros(0, np.uint64), np.zeros(len(texts), np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
     if not len(raw):
-        return np.zeros(0, np.uint64), np.zeros(len(texts), np.int64)
+        return none
     inside = in_word[raw]
     edge = np.diff(np.concatenate([[0], inside.view(np.int8), [0]]))
     begin, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
     if not len(begin):
-        return np.zeros(0, np.uint64), np.zeros(len(texts), np.int64)
+        return none
     sizes = end - begin
     chars = raw[inside]
     if fold is not None:
@@ -115,7 +121,7 @@ def hashed_words(texts: list[bytes], in_word: np.ndarray, fold: np.ndarray | Non
     with np.errstate(over="ignore"):
         hashes = mix64(np.add.reduceat(_BYTE_CODES[chars] * _powers(int(sizes.max()))[place], first) + sizes.astype(np.uint64))
     owner = np.searchsorted(ends, begin, side="right")
-    return hashes, np.bincount(owner, minlength=len(texts))
+    return hashes, np.bincount(owner, minlength=len(texts)), begin, end
 
 
 #: Byte tables.  ASCII white space ends a word; ASCII capitals fold to small letters.
