@@ -6,17 +6,19 @@ gives the mask of all languages that have it.  Per text and language the set bit
 corrected for the share of false positives that each filter's fill implies, and
 the language with the largest corrected count wins.
 
-A gram belongs to a language if its share of that language's training documents is
-at least ``KEEP_SHARE`` of its largest share in any language.  Learning uses
-documents outside the held-out fifth with a language and a letter, about
-``DOCS_PER_LANGUAGE`` of each language (by hash of doc_id, whole texts), and every
-language with a training row is learned.  Of grams beyond ``MOST_GRAMS`` each language
-keeps an equal number, those of its most documents, ties going to the smaller code.
+A gram belongs to a language if at least ``LEAST_SHARE`` of the language's training
+documents have it, and a share of at least ``KEEP_SHARE`` of its largest share in any
+language.  Every such gram goes into the filters: they have at most ``MOST_BITS`` slots
+a word, built on the executors, and where they are crowded the corrected counts take
+the false positives out.  Learning uses documents outside the held-out fifth with a
+language and a letter, about ``DOCS_PER_LANGUAGE`` of each language (by hash of doc_id,
+whole texts), and every language with a training row is learned.
 
 Defined results: null texts and texts without a letter are ``und`` with score 0; a
 text none of whose grams is known gets the most frequent language with that
 language's share; without training rows every text is ``und``; ties go to the
-language first in order of name; extra columns pass through.
+language first in order of name; repeated rows are judged alike; texts of any length are
+read whole; an empty table gives an empty result; extra columns pass through.
 """
 
 from __future__ import annotations
@@ -25,15 +27,15 @@ import re
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from netrecur.llm.common import annotate, held_out, mix64, slices, stage, table, thin
 from netrecur.llm.fitting import share
 
 DOCS_PER_LANGUAGE = 2_000
-MOST_GRAMS = 1_000_000
-LEAST_DOCS = 2
+LEAST_SHARE = 0.001
+MOST_BITS = 23
 KEEP_SHARE = 0.25
 SIZES = (2, 3, 4, 5)
 PROBES = 3
@@ -62,28 +64,26 @@ def grams(text: str) -> np.ndarray:
     return np.concatenate(out) if out else np.zeros(0, np.uint64)
 
 
+def probes(codes: np.ndarray, bits: int):
+    """The slots of each code, one array per probe."""
+    with np.errstate(over="ignore"):
+        for i in range(PROBES):
+            yield (mix64(codes + np.uint64(i + 1) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - bits)).astype(np.int64)
+
+
 class SlicedFilters:
     """Bloom filters of any number of languages, bit-sliced; ``masks`` has a row of 64-bit words per code."""
 
-    def __init__(self, languages: list[str], shares: list[float], codes: np.ndarray, masks: np.ndarray):
-        self.languages, self.shares = languages, np.array(shares)
-        self.bits = max(10, int(16 * max(len(codes), 1) - 1).bit_length())
-        self.slots = np.zeros((max(1, -(-len(languages) // 64)), 1 << self.bits), np.uint64)
-        for probe in self._probes(codes):
-            for row, mask in zip(self.slots, masks.reshape(len(codes), len(self.slots)).T, strict=True):
-                np.bitwise_or.at(row, probe, mask)
+    def __init__(self, languages: list[str], shares: list[float], slots: np.ndarray):
+        self.languages, self.shares, self.slots = languages, np.array(shares), slots
+        self.bits = slots.shape[1].bit_length() - 1
         one = np.uint64(1)
-        fill = np.array([((self.slots[i // 64] >> np.uint64(i % 64)) & one).mean() for i in range(len(languages))])
+        fill = np.array([((slots[i // 64] >> np.uint64(i % 64)) & one).mean() for i in range(len(languages))])
         self.chance = fill**PROBES
 
-    def _probes(self, codes: np.ndarray):
-        with np.errstate(over="ignore"):
-            for i in range(PROBES):
-                yield (mix64(codes + np.uint64(i + 1) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
-
     def masks(self, codes: np.ndarray) -> np.ndarray:
         found = np.full((len(self.slots), len(codes)), 0xFFFFFFFFFFFFFFFF, np.uint64)
-        for probe in self._probes(codes):
+        for probe in probes(codes, self.bits):
             found &= self.slots[:, probe]
         return found
 
@@ -114,29 +114,19 @@ def _gram_counts(batches, place: dict[str, int]):
                 yield pa.RecordBatch.from_arrays([pa.array(codes.view(np.int64)), pa.array(np.full(len(codes), index, np.int32)), pa.array(counts.astype(np.int64))], names=["gram", "place", "n"])
 
 
-def _foremost(held: DataFrame, languages: int) -> DataFrame:
-    """Of each language its grams of most documents, ``MOST_GRAMS`` over all languages; ties at the cut by gram code.
-
-    The cut of each language is found from its counts of rows by document count; only
-    the grams tied at it are ranked.
-    """
-    most = max(1, MOST_GRAMS // languages)
-    single = held.select("gram", F.explode("near").alias("x")).select("gram", "x.place", "x.n")
-    sizes = single.groupBy("place", "n").agg(F.count(F.lit(1)).alias("rows")).toArrow().to_pylist()
-    cuts: dict[int, tuple[int, int]] = {}
-    for row in sorted(sizes, key=lambda r: (r["place"], -r["n"])):
-        at, taken = cuts.get(row["place"], (None, 0))
-        if at is None:
-            cuts[row["place"]] = (None, taken + row["rows"]) if taken + row["rows"] <= most else (row["n"], taken)
-    cut = [(place, at, most - taken) for place, (at, taken) in cuts.items() if at is not None]
-    if not cut:
-        return held
-    limits = held.sparkSession.createDataFrame(cut, "place int, at long, room long")
-    marked = single.join(F.broadcast(limits), "place", "left")
-    sure = marked.where("at is null or n > at").select("gram", "place", "n")
-    tied = marked.where("n = at").select("gram", "place", "n", "room")
-    ranked = tied.withColumn("r", F.row_number().over(Window.partitionBy("place").orderBy("gram"))).where("r <= room").select("gram", "place", "n")
-    return sure.unionByName(ranked).groupBy("gram").agg(F.collect_list(F.struct("place", "n")).alias("near"))
+def _slots(batches, bits: int):
+    """The slots that grams set: (slot, word of the mask, mask), combined within a batch."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        codes, near = batch.column("gram").to_numpy().view(np.uint64), batch.column("near")
+        owner, places = np.repeat(np.arange(len(codes)), near.value_lengths().to_numpy()), near.flatten().to_numpy()
+        masks = np.uint64(1) << (places % 64).astype(np.uint64)
+        for probe in probes(codes, bits):
+            keys = probe[owner] << 16 | places // 64
+            order = np.argsort(keys, kind="stable")
+            keys, starts = np.unique(keys[order], return_index=True)
+            yield pa.RecordBatch.from_arrays([pa.array(keys >> 16), pa.array((keys & 0xFFFF).astype(np.int32)), pa.array(np.bitwise_or.reduceat(masks[order], starts).view(np.int64))], names=["slot", "row", "mask"])
 
 
 def train(docs: DataFrame) -> SlicedFilters:
@@ -145,29 +135,26 @@ def train(docs: DataFrame) -> SlicedFilters:
     counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     languages = sorted(counts)
     if not languages:
-        return SlicedFilters([], [], np.zeros(0, np.uint64), np.zeros((0, 1), np.uint64))
+        return SlicedFilters([], [], np.zeros((1, 1 << 10), np.uint64))
     place = {lang: i for i, lang in enumerate(languages)}
     fraction = F.create_map(*[F.lit(x) for lang in languages for x in (lang, min(1.0, DOCS_PER_LANGUAGE / counts[lang]))])[F.col("lang")]
     sample = stage(rows.where(share(F.col("doc_id"), fraction)).select("text", "lang"), "languages")
     sizes = {r["lang"]: r["n"] for r in sample.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     counted = sample.mapInArrow(lambda batches: _gram_counts(batches, place), "gram long, place int, n long")
     by_language = counted.groupBy("gram", "place").agg(F.sum("n").alias("n"))
-    least = LEAST_DOCS if sum(sizes.values()) > 50 else 1
     size = F.element_at(F.array(*[F.lit(float(max(sizes.get(lang, 0), 1))) for lang in languages]), F.col("place") + 1)
-    # One row per gram: its languages within reach of its largest share, with their counts.
-    folded = by_language.withColumn("share", F.col("n") / size).groupBy("gram").agg(F.sum("n").alias("docs"), F.max("share").alias("top"), F.collect_list(F.struct("place", "n", "share")).alias("all"))
+    # One row per gram: its languages within reach of its largest share.
+    shared = by_language.withColumn("share", F.col("n") / size).where(F.col("share") >= LEAST_SHARE)
+    folded = shared.groupBy("gram").agg(F.max("share").alias("top"), F.collect_list(F.struct("place", "share")).alias("all"))
     near = F.filter("all", lambda x: x["share"] >= KEEP_SHARE * F.col("top"))
-    held = stage(folded.where(F.col("docs") >= least).select("gram", F.transform(near, lambda x: F.struct(x["place"].alias("place"), x["n"].alias("n"))).alias("near")), "grams")
-    if held.count() > MOST_GRAMS:
-        held = _foremost(held, len(languages))
-    kept = held.toArrow()
-    near = kept.column("near").combine_chunks()
-    codes, masks = kept.column("gram").to_numpy().view(np.uint64), np.zeros((kept.num_rows, -(-len(languages) // 64)), np.uint64)
-    if kept.num_rows:
-        places = near.flatten().field("place").to_numpy()
-        np.bitwise_or.at(masks, (np.repeat(np.arange(kept.num_rows), near.value_lengths().to_numpy()), places // 64), np.uint64(1) << (places % 64).astype(np.uint64))
+    held = stage(folded.select("gram", F.transform(near, lambda x: x["place"]).alias("near")), "grams")
+    bits = min(MOST_BITS, max(10, int(16 * max(held.count(), 1) - 1).bit_length()))
+    # At most 2^MOST_BITS rows a word of the mask reach the driver.
+    found = held.mapInArrow(lambda batches: _slots(batches, bits), "slot long, row int, mask long").groupBy("slot", "row").agg(F.bit_or("mask").alias("mask")).toArrow()
+    slots = np.zeros((-(-len(languages) // 64), 1 << bits), np.uint64)
+    slots[found.column("row").to_numpy(), found.column("slot").to_numpy()] = found.column("mask").to_numpy().view(np.uint64)
     total = sum(counts.values())
-    return SlicedFilters(languages, [counts[lang] / total for lang in languages], codes, masks)
+    return SlicedFilters(languages, [counts[lang] / total for lang in languages], slots)
 
 
 def identify(docs: DataFrame, filters: SlicedFilters) -> tuple[DataFrame, list[str]]:
