@@ -4,8 +4,9 @@ Only lengths decide a packing, and there are at most ``capacity`` of them, so th
 plan is made from the histogram of piece lengths: bins with the same content are
 one class with a multiplicity.  Best fit decreasing makes the first classes;
 local search then moves one piece, exchanges one for one or two for one between
-underfull classes, each step raising the sum of squared fills, until bins run
-empty or nothing improves.  Plan size depends on ``capacity``, never on the data.
+underfull classes, each step raising the sum of squared fills, until nothing improves
+or no packing could have fewer bins.  Plan size depends on ``capacity``, never on the
+data; the index of partners takes 4 * ``capacity``^2 bytes of the driver.
 
 Pieces are matched to the plan by their rank among the pieces of their length: a
 rank inside the encoding task plus the offset of that task, so no length, however
@@ -20,6 +21,7 @@ an empty result.
 from __future__ import annotations
 
 import bisect
+import heapq
 
 import numpy as np
 import pyarrow as pa
@@ -104,52 +106,114 @@ def best_fit_decreasing(histogram: dict[int, int], capacity: int) -> Bins:
     return done
 
 
-def local_search(bins: Bins, max_steps: int = 2000, partners: int = 256) -> Bins:
+class Partners:
+    """Underfull classes by what they hold and the room they have.
+
+    ``fullest[b, r]`` is the least room of ``r`` or more among the classes that hold a
+    piece of length b (0: any class); over the capacity where there is none.
+    """
+
+    def __init__(self, capacity: int):
+        self.none = capacity + 1
+        self.fullest = np.full((capacity + 1, capacity + 2), self.none, np.int32)
+        self.classes: dict[tuple[int, int], dict[Content, None]] = {}
+
+    def add(self, content: Content, room: int) -> None:
+        for held in (0, *(size for size, _ in content)):
+            same = self.classes.setdefault((held, room), {})
+            if not same:
+                row = self.fullest[held, : room + 1]
+                np.minimum(row, room, out=row)
+            same[content] = None
+
+    def drop(self, content: Content, room: int) -> None:
+        for held in (0, *(size for size, _ in content)):
+            same = self.classes[held, room]
+            del same[content]
+            if not same:
+                row = self.fullest[held]
+                row[np.searchsorted(row[: room + 1], room) : room + 1] = row[room + 1]
+
+    def best(self, content: Content, fill: int) -> tuple[Content, tuple[int, ...], tuple[int, ...]] | None:
+        """The move, one-for-one or two-for-one exchange that raises the sum of squared fills most: (partner, out, back)."""
+        outs = [((a,), 0) for a, _ in content]
+        outs += [((a, b), 1) for i, (a, n) in enumerate(content) for b, _ in content[i:] if a != b or n > 1]
+        top = (0, 0, 0, ())
+        for out, least in outs:
+            size = sum(out)
+            back = np.arange(least, size)
+            shift = size - back
+            room = self.fullest[back, shift]
+            gain = np.where(room < self.none, 2 * shift * (self.none - 1 - room - fill + shift), 0)
+            at = int(gain.argmax()) if len(gain) else 0
+            if len(gain) and gain[at] > top[0]:
+                top = (int(gain[at]), int(back[at]), int(room[at]), out)
+        gain, back, room, out = top
+        return (next(iter(self.classes[back, room])), out, (back,) if back else ()) if gain else None
+
+
+def local_search(bins: Bins) -> Bins:
     """Empty underfull bins by moves and exchanges that raise the sum of squared fills.
 
-    ``max_steps`` and ``partners`` bound the effort only; every piece stays packed.
+    Goes on, emptiest class first, until no step improves or the bins are as few as the
+    pieces can fill; every step raises a bounded sum, so it ends.
     """
-    tried: set[Content] = set()
+    total = sum(size * n * count for content, count in bins.count.items() for size, n in content)
+    left, fewest = sum(bins.count.values()), -(-total // bins.capacity)
+    partners = Partners(bins.capacity)
     under = {c: bins.room(c) for c in bins.count if bins.room(c)}
+    for content, room in under.items():
+        partners.add(content, room)
+    queue = [(-room, content) for content, room in under.items()]
+    heapq.heapify(queue)
+    stuck: list[tuple[int, Content]] = []
+    moved = False
 
     def put(content: Content, n: int) -> None:
-        if content and n:
+        if content:
+            new = content not in bins.count
             bins.add(content, n)
-            if bins.room(content):
+            if new and bins.room(content):
                 under[content] = bins.room(content)
-
-    for _ in range(max_steps):
-        source = max((c for c in under if c not in tried), key=lambda c: (under[c], c), default=None)
-        if source is None:
-            break
-        fill = bins.capacity - under[source]
-        others = sorted((c for c in under if c != source or bins.count[c] > 1), key=lambda c: (under[c], c))[-partners:]
-        best = (0, None, (), ())
-        singles = [s for s, _ in source]
-        pairs = [(a, b) for i, a in enumerate(singles) for b in singles[i:] if a != b or dict(source)[a] > 1]
-        for other in others:
-            room, other_fill = under[other], bins.capacity - under[other]
-            for out, back in (
-                *(((a,), ()) for a in singles),
-                *(((a,), (b,)) for a in singles for b, _ in other if a > b),
-                *((p, (b,)) for p in pairs for b, _ in other if sum(p) > b),
-            ):
-                shift = sum(out) - sum(back)
-                if 0 < shift <= room:
-                    gain = (other_fill + shift) ** 2 + (fill - shift) ** 2 - other_fill**2 - fill**2
-                    if gain > best[0]:
-                        best = (gain, other, out, back)
-        gain, other, out, back = best
-        if other is None:
-            tried.add(source)
+                partners.add(content, under[content])
+                heapq.heappush(queue, (-under[content], content))
+
+    def take(content: Content, n: int) -> None:
+        bins.take(content, n)
+        if content not in bins.count:
+            partners.drop(content, under.pop(content))
+
+    while left > fewest:
+        if not queue:
+            if not moved:
+                break
+            queue, stuck, moved = stuck, [], False
+            heapq.heapify(queue)
+        room, source = heapq.heappop(queue)
+        if source not in under:
+            continue
+        # A bin is no partner of its own; another of the same class is.
+        alone = bins.count[source] == 1
+        if alone:
+            partners.drop(source, -room)
+        step = partners.best(source, bins.capacity + room)
+        if alone:
+            partners.add(source, -room)
+        if step is None:
+            stuck.append((room, source))
             continue
+        other, out, back = step
+        moved = True
         n = bins.count[source] // 2 if other == source else min(bins.count[source], bins.count[other])
-        for content in (source, other):
-            bins.take(content, n)
-            if content not in bins.count:
-                under.pop(content, None)
-        put(changed(source, out, back), n)
+        take(source, n)
+        take(other, n)
+        less = changed(source, out, back)
+        put(less, n)
         put(changed(other, back, out), n)
+        if not less:
+            left -= n
+        if source in under:
+            heapq.heappush(queue, (room, source))
     return bins
 
 
