@@ -4,15 +4,18 @@ File format.  A store is a folder of Parquet part files whose rows are shards in
 ascending key order.  A shard row holds
 
 * ``payload``: the ids of its documents one after another, little-endian unsigned 32-bit;
-* ``keys``: their keys (signed 64-bit) in order of the payload;
 * ``seeds``: the minimal perfect hash: per bucket a seed (>= 0) or, as -1-slot, the slot of a lone key;
-* ``prints``, ``offsets``, ``lengths``: per slot a 32-bit fingerprint of the key and its place in the payload in ids;
-* ``part``, ``first_key``, ``start``: which sorted part it belongs to and how many ids of that part precede it.
+* ``prints``, ``keys``, ``offsets``, ``lengths``: per slot a 32-bit fingerprint of the key, the
+  key (signed 64-bit) and its place in the payload in ids;
+* ``part``, ``first_key``, ``last_key``, ``start``: which sorted part it belongs to, which keys
+  it spans and how many ids of that part precede it.
 
 A lookup hashes the key to its bucket, applies the seed, compares the stored
-fingerprint and slices the payload: constant time, no search, no scan.
-Parquet rather than bare files gives atomic commit and works on any store that
-Spark can write; the payload column is exactly the raw id stream.
+fingerprint, reads the one key of that slot and slices the payload: constant time, no
+search, no scan.  Every shard is a row group of its own, so a lookup reads the shards
+whose span of keys holds the key and skips the payload of all others.  Parquet rather
+than bare files gives atomic commit and works on any store that Spark can write; the
+payload column is exactly the raw id stream.
 
 Defined results: null text is empty (only the end id); a null key is written as
 the smallest key; rows that repeat a key are kept, each with an index entry of its
@@ -34,10 +37,13 @@ from netrecur.llm.encoders import encoder, public_path
 
 #: Ids after which a shard is closed.
 SHARD_IDS = 1 << 20
+FETCH_SPANS = 64
 KEYS_PER_BUCKET = 4
 NULL_KEY = -(1 << 63)
+#: One shard per row group: the writer looks at the size after every row.
+_ROW_GROUPS = {"parquet.block.size": str(1 << 20), "parquet.block.size.row.check.min": "1", "parquet.block.size.row.check.max": "1"}
 
-_SHARD = "part int, shard int, first_key long, start long, n_ids long, keys binary, seeds binary, prints binary, offsets binary, lengths binary, payload binary"
+_SHARD = "part int, shard int, first_key long, last_key long, start long, n_ids long, keys binary, seeds binary, prints binary, offsets binary, lengths binary, payload binary"
 
 
 def _occurrences(keys: np.ndarray) -> np.ndarray:
@@ -118,8 +124,8 @@ def _shards(batches, path: str, end_id: int):
         seeds, slots, prints = build_index(k)
         by_slot = np.argsort(slots)
         offsets = np.concatenate([[0], np.cumsum(sizes)[:-1]])
-        row = [[part], [number], [int(k[0])], [start], [int(sizes.sum())], [k.tobytes()], [seeds.tobytes()], [prints[by_slot].tobytes()], [offsets[by_slot].tobytes()], [sizes[by_slot].tobytes()], [b"".join(payloads)]]
-        types = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), *[pa.binary()] * 6]
+        row = [[part], [number], [int(k[0])], [int(k[-1])], [start], [int(sizes.sum())], [k[by_slot].tobytes()], [seeds.tobytes()], [prints[by_slot].tobytes()], [offsets[by_slot].tobytes()], [sizes[by_slot].tobytes()], [b"".join(payloads)]]
+        types = [pa.int32(), pa.int32(), *[pa.int64()] * 4, *[pa.binary()] * 6]
         out = pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(row, types, strict=True)], names=[c.split()[0] for c in _SHARD.split(", ")])
         number, start, keys, payloads, held = number + 1, start + int(sizes.sum()), [], [], 0
         return out
@@ -145,7 +151,7 @@ def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, folder: str |
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     keyed = docs.select(F.col(f"`{key}`").cast("long").alias("key"), F.col(f"`{text}`").alias("text"))
     ordered = keyed.repartitionByRange(parts, "key").sortWithinPartitions("key")
-    ordered.mapInArrow(lambda batches: _shards(batches, tokenizer_path, end_id), _SHARD).write.parquet(folder)
+    ordered.mapInArrow(lambda batches: _shards(batches, tokenizer_path, end_id), _SHARD).write.options(**_ROW_GROUPS).parquet(folder)
     return folder
 
 
@@ -166,11 +172,12 @@ def _entries(batches, keep_ids: bool):
     for batch in batches:
         for row in range(batch.num_rows):
             at = {c: batch.column(c)[row] for c in ("start", "base", "keys", "seeds", "prints", "offsets", "lengths", "payload")}
-            keys = np.frombuffer(at["keys"].as_buffer(), np.int64)
-            slots = look_up(keys, _occurrences(keys), np.frombuffer(at["seeds"].as_buffer(), np.int32), np.frombuffer(at["prints"].as_buffer(), np.uint32))
-            if (slots < 0).any():
+            numbers = {c: np.frombuffer(at[c].as_buffer(), t) for c, t in (("keys", np.int64), ("seeds", np.int32), ("prints", np.uint32), ("offsets", np.int64), ("lengths", np.int64))}
+            keys = np.sort(numbers["keys"])
+            slots = look_up(keys, _occurrences(keys), numbers["seeds"], numbers["prints"])
+            if (slots < 0).any() or (numbers["keys"][slots] != keys).any():
                 raise ValueError("index and keys of a shard disagree")
-            offsets, lengths = np.frombuffer(at["offsets"].as_buffer(), np.int64)[slots], np.frombuffer(at["lengths"].as_buffer(), np.int64)[slots]
+            offsets, lengths = numbers["offsets"][slots], numbers["lengths"][slots]
             payload = memoryview(at["payload"].as_buffer())
             raw = [payload[4 * o : 4 * (o + n)] for o, n in zip(offsets.tolist(), lengths.tolist(), strict=True)]
             out = {
@@ -187,25 +194,32 @@ def _entries(batches, keep_ids: bool):
 def read_store(spark, folder: str, keep_ids: bool = False) -> DataFrame:
     """Every document of a store, found through the index: doc_id, start, n_tokens, ids_crc32 (and ids)."""
     schema = "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids binary" * keep_ids
-    return open_store(spark, folder).drop("part", "shard", "first_key", "n_ids").mapInArrow(lambda batches: _entries(batches, keep_ids), schema)
+    return open_store(spark, folder).drop("part", "shard", "first_key", "last_key", "n_ids").mapInArrow(lambda batches: _entries(batches, keep_ids), schema)
 
 
 def fetch(spark, folder: str, keys: list[int]) -> DataFrame:
-    """Ids of the stated keys (first occurrence of each): key, ids.  Shards are pruned by their key range."""
+    """Ids of the stated keys (first occurrence of each): key, ids.
+
+    Shards that span none of the keys are neither read nor opened: the spans of the
+    keys, at most ``FETCH_SPANS`` of them, are pushed to the scan.
+    """
     wanted = np.array(sorted(set(keys)), np.int64)
 
     def find(batches):
         for batch in batches:
             for row in range(batch.num_rows):
-                seeds, prints, offsets, lengths = (np.frombuffer(batch.column(c)[row].as_buffer(), t) for c, t in (("seeds", np.int32), ("prints", np.uint32), ("offsets", np.int64), ("lengths", np.int64)))
-                own = np.frombuffer(batch.column("keys")[row].as_buffer(), np.int64)
-                asked = wanted[(wanted >= own[0]) & (wanted <= own[-1])]
+                own, seeds, prints, offsets, lengths = (np.frombuffer(batch.column(c)[row].as_buffer(), t) for c, t in (("keys", np.int64), ("seeds", np.int32), ("prints", np.uint32), ("offsets", np.int64), ("lengths", np.int64)))
+                first, last = batch.column("first_key")[row].as_py(), batch.column("last_key")[row].as_py()
+                asked = wanted[np.searchsorted(wanted, first) : np.searchsorted(wanted, last, side="right")]
                 slots = look_up(asked, np.zeros(len(asked), np.int64), seeds, prints)
                 payload = memoryview(batch.column("payload")[row].as_buffer())
-                found = [(int(k), bytes(payload[4 * offsets[s] : 4 * (offsets[s] + lengths[s])])) for k, s in zip(asked, slots, strict=True) if s >= 0 and own[np.searchsorted(own, k)] == k]
+                found = [(int(k), bytes(payload[4 * offsets[s] : 4 * (offsets[s] + lengths[s])])) for k, s in zip(asked, slots, strict=True) if s >= 0 and own[s] == k]
                 yield pa.RecordBatch.from_pydict({"key": pa.array([k for k, _ in found], pa.int64()), "ids": pa.array([x for _, x in found], pa.binary())})
 
-    return spark.read.schema(_SHARD).parquet(folder).where(F.col("first_key") <= int(wanted[-1]) if len(wanted) else F.lit(False)).select("keys", "seeds", "prints", "offsets", "lengths", "payload").mapInArrow(find, "key long, ids binary")
+    spans = F.lit(False)
+    for some in np.array_split(wanted, min(FETCH_SPANS, max(1, len(wanted)))) if len(wanted) else ():
+        spans = spans | ((F.col("first_key") <= int(some[-1])) & (F.col("last_key") >= int(some[0])))
+    return spark.read.schema(_SHARD).parquet(folder).where(spans).select("first_key", "last_key", "keys", "seeds", "prints", "offsets", "lengths", "payload").mapInArrow(find, "key long, ids binary")
 
 
 def op5_token_store(spark, sf_dir: str) -> DataFrame:
