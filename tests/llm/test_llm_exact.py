@@ -161,12 +161,29 @@ def test_decontamination_edges(spark, edge, monkeypatch):
     assert decontamination.drop_contaminated(edge, none).count() == len(EDGE)
     bench = spark.createDataFrame([(1, "a b c"), (2, "lone"), (None, "one word")], "item_id bigint, text string")
     whole = sorted(map(str, decontamination.contamination(edge, bench)[0].collect()))
-    monkeypatch.setattr(decontamination, "MAX_PATTERN_BYTES", 4)  # several blocks of patterns
+    monkeypatch.setattr(decontamination, "BLOCK_BYTES", 4)  # several blocks of patterns
     assert sorted(map(str, decontamination.contamination(edge, bench)[0].collect())) == whole
     kept = decontamination.drop_contaminated(edge, bench)
     assert kept.columns == edge.columns and sorted(r.doc_id for r in kept.collect()) == [7, 8, 9, 12]
 
 
+def test_decontamination_in_pieces_and_blocks(spark, monkeypatch):
+    """Items cut in pieces and searched block by block give the spans of one pass; a big benchmark stays small in memory."""
+    rnd = random.Random(9)
+    words = [f"w{i}" for i in range(40)]
+    items = [(i, " ".join(rnd.choice(words) for _ in range(rnd.choice([3, 13, 200])))) for i in range(20)]
+    docs = [(i, " ".join(rnd.choice(words) for _ in range(60)) + " " + items[i % 20][1][i % 7 :]) for i in range(40)]
+    docs, bench = spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame(items, "item_id bigint, text string")
+    whole = sorted(map(str, decontamination.contamination(docs, bench)[0].collect()))
+    monkeypatch.setattr(decontamination, "PIECE_WORDS", 5)
+    assert sorted(map(str, decontamination.contamination(docs, bench)[0].collect())) == whole
+    monkeypatch.setattr(decontamination, "BLOCK_BYTES", 4000)
+    assert sorted(map(str, decontamination.contamination(docs, bench)[0].collect())) == whole
+    text = " ".join(f"{rnd.randrange(10**6):x}" for _ in range(500_000)).encode()
+    tables = decontamination.Patterns(13, [text], np.zeros(1, np.int64))
+    assert sum(getattr(tables, n).nbytes for n in ("keys", "items", "begin", "end", "blocks", "shifts")) < 40 * 500_000
+
+
 ODD = ["", "a", "The the THE", "don't", "é É ﬁ Σ ΑΣ ΑΣ.", "a\tb\r\n c", "  two  spaces ", "<|endoftext|> x", "你好 world", "x\u00a0y\u2003z", "\x1ca \x1f", "e\u0301 ok", "1234 5.6!!", "Straße!! naïve?", "\n\n", "(a)-b"]
 
 
@@ -220,6 +237,36 @@ def test_packing(spark, edge):
     assert packing.pack(edge.limit(0), path, 0).count() == 0
 
 
+def test_local_search_runs_to_its_end():
+    """No step is left that raises the sum of squared fills, unless no packing has fewer bins; every piece stays."""
+    rnd = np.random.default_rng(5)
+    for lengths in (rnd.integers(30, 90, 2000), rnd.integers(60, 128, 300), np.clip(np.exp(rnd.normal(3, 0.8, 3000)), 1, 128).astype(int)):
+        histogram = {int(s): int(n) for s, n in zip(*np.unique(lengths, return_counts=True), strict=True)}
+        first = packing.best_fit_decreasing(histogram, 128)
+        before = sum(first.count.values())
+        after = packing.local_search(first)
+        held = {}
+        for content, n in after.count.items():
+            assert sum(s * k for s, k in content) <= 128
+            for s, k in content:
+                held[s] = held.get(s, 0) + k * n
+        bins = sum(after.count.values())
+        assert held == histogram and bins <= before
+        if bins == -(-int(lengths.sum()) // 128):
+            continue
+        classes = [(c, 128 - after.room(c)) for c in after.count if after.room(c)]
+        for one, f in classes:
+            for two, g in classes:
+                if one == two and after.count[one] == 1:
+                    continue
+                sizes = [s for s, _ in one]
+                outs = [(s,) for s in sizes] + [(a, b) for i, a in enumerate(sizes) for b in sizes[i:] if a != b or dict(one)[a] > 1]
+                for out in outs:
+                    for back in [*([0] if len(out) == 1 else []), *(s for s, _ in two)]:
+                        shift = sum(out) - back
+                        assert not (0 < shift <= 128 - g and (g + shift) ** 2 + (f - shift) ** 2 > f * f + g * g)
+
+
 def test_local_search_empties_bins():
     bins = packing.Bins(10)
     for content in (((6, 1),), ((4, 1), (3, 1)), ((3, 1),)):
@@ -259,6 +306,46 @@ def test_token_counts_against_unshared_search(spark, sf):
     assert first == [trie[w] for w in ("spark", "sparkle", "spar", "你好", "x" * 300)] == [brute(w) for w in ("spark", "sparkle", "spar", "你好", "x" * 300)]
 
 
+def test_token_counts_edges(spark, edge, monkeypatch):
+    path = public_path("piece_bpe_32k.model")
+    found, names = token_counts.count_tokens(edge, path)
+    rows = found.collect()
+    assert len(rows) == len(EDGE) and found.columns[: len(edge.columns)] == edge.columns
+    got = {r.doc_id: (r[names[0]], r[names[1]]) for r in rows}
+    assert got[7] == got[8] == got[9] == (0, 0) and got[2] == got[5] == got[None] and got[12][0] == 2
+    clash = edge.withColumnsRenamed({"score": "n_words", "keep_id": "N_TOKENS"})
+    again, other = token_counts.count_tokens(clash, path)
+    assert not {n.lower() for n in other} & {c.lower() for c in clash.columns} and {r.doc_id: (r[other[0]], r[other[1]]) for r in again.collect()} == got
+    assert token_counts.count_tokens(edge.limit(0), path)[0].count() == 0
+    # Long words: the rolling window finds what the trie finds, and stores nothing.
+    trie = token_counts.trie(path)
+    rnd = random.Random(3)
+    long = ["".join(rnd.choice(["the", "ing", "é", "x", "你", "able", "zq"]) for _ in range(n)) for n in (30, 100, 400)]
+    monkeypatch.setattr(token_counts, "LONG_WORD", 10**9)
+    trie.forget()
+    stored = [trie[w] for w in long]
+    monkeypatch.setattr(token_counts, "LONG_WORD", 5)
+    trie.forget()
+    assert [trie[w] for w in long] == stored and not trie.next and not len(trie)
+
+
+def test_url_tree_of_any_depth_decides(spark):
+    """Rules label some pages of a template; the purity decides the pages of it that no rule fits, seven segments down."""
+    deep = "/a/b/c/d/e/f"
+    rules = (("h.com/a/b/c/d/e/f/spam/x", "block"), ("h.com/a/b/c/d/e/f/good/x", "allow"))
+    urls = [f"s://h.com{deep}/spam/{w}{i}" for w in ("x", "y") for i in range(30)] + [f"s://h.com{deep}/good/{w}{i}" for w in ("x", "y") for i in range(30)] + ["s://h.com" + "/deep" * 300, "s://h.com" + "/deep" * 300]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id bigint, url string")
+    got = {r.page_id: (r.rule, r.verdict, r.template) for r in url_filter.judge(pages, rules).collect()}
+    assert len(got) == len(urls) and got[120] == got[121] == (None, "allow", "h.com" + "/deep" * 300)
+    assert got[0] == (rules[0][0], "block", f"h.com{deep}/spam/x{{n}}") and got[30][0] is None
+    urls = [f"s://h.com{deep}/{side}/{w}/{kind}" for side in ("spam", "good") for w in "abcdefghijklmnopqrstuvwxyz" for kind in "xy"]
+    rules = tuple((f"h.com{deep}/{side}/{w}/x", verdict) for side, verdict in (("spam", "block"), ("good", "allow")) for w in "abcdefghijklmno")
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id bigint, url string")
+    judged = {r.page_id: (r.rule, r.verdict, r.template) for r in url_filter.judge(pages, rules).collect()}
+    free = [judged[i] for i in range(len(urls)) if judged[i][0] is None and urls[i].endswith("/x")]
+    assert len(free) == 22 and {v for _, v, t in free if "/spam/" in t} == {"block"} and {v for _, v, t in free if "/good/" in t} == {"allow"}
+
+
 def test_url_rules_and_edges(spark):
     urls = ["https://a.example.com/en/1", "http://EXAMPLE.com/en/7x?q", "x://b.example.net/de/81#a", "x://net/de/1", "x://example.org/es/", "x://notcom/en/1", None, "no scheme/en/", "x://h?a/b", "://com/en/"]
     pages = spark.createDataFrame([(i, u, "e") for i, u in enumerate(urls)], "page_id bigint, url string, rule string")

@@ -1,5 +1,7 @@
 """Learned operators: held-out accuracy, no peeking, edge cases."""
 
+import zlib
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -52,13 +54,60 @@ def test_language_of_a_seventieth_value(spark):
     assert language_id.train(docs).decide(text)[0] == "l69"
 
 
-def test_language_ties_at_the_cut_fill_the_bound(spark, monkeypatch):
+def test_language_in_crowded_filters(spark, monkeypatch):
+    """However few slots there are, no gram is left out; the correction for chance keeps the verdicts."""
     docs = spark.createDataFrame([(i, "the cat and dog" if i % 2 else "der hund und katze", "en" if i % 2 else "de") for i in range(60)], "doc_id bigint, text string, lang string")
-    monkeypatch.setattr(language_id, "MOST_GRAMS", 20)
+    monkeypatch.setattr(language_id, "MOST_BITS", 10)
     filters = language_id.train(docs)
     assert filters.decide("the cat and dog")[0] == "en" and filters.decide("der hund und katze")[0] == "de"
-    hits = [sum(bin(int(x)).count("1") for x in filters.masks(language_id.grams(t))[0]) for t in ("the cat and dog", "der hund und katze")]
-    assert min(hits) >= 10
+    for text in ("the cat and dog", "der hund und katze"):
+        assert filters.masks(language_id.grams(text))[0].all()
+
+
+def test_language_against_exact_sets(spark):
+    """The filters against plain sets of grams with the same rule of membership."""
+    rows = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text", "lang")
+    filters, table = language_id.train(rows), rows.toPandas()
+    learn = table[table.lang.notna() & table.text.fillna("").str.contains(r"[^\W\d_]") & (table.doc_id.map(lambda i: zlib.crc32(str(i).encode()) % 5) != 0)]
+    share = {}
+    for lang, some in learn.groupby("lang"):
+        for text in some.text:
+            for gram in set(language_id.grams(text).tolist()):
+                share.setdefault(gram, {}).setdefault(lang, 0)
+                share[gram][lang] += 1 / len(some)
+    member = {g: {k for k, v in by.items() if v >= 0.001 and v >= language_id.KEEP_SHARE * max(by.values()) - 1e-12} for g, by in share.items()}
+    same = 0
+    for text in table.text.fillna(""):
+        hits = dict.fromkeys(filters.languages, 0)
+        for gram in language_id.grams(text).tolist():
+            for lang in member.get(gram, ()):
+                hits[lang] += 1
+        got = filters.decide(text)[0]
+        same += got == "und" if not any(c.isalpha() for c in text) else hits[got] >= 0.98 * max(hits.values())
+    assert same == len(table)
+
+
+def test_language_ties_repeats_and_empty_table(spark, tmp_path):
+    docs = [(i, "abc", lang) for i, lang in enumerate(["b", "a"] * 20)] + [(100, "abc", None), (100, "abc", None), (101, "zz " * 400_000, "a")]
+    spark.createDataFrame(docs, "doc_id bigint, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    found = QUERIES["op3_language_id"](spark, str(tmp_path)).collect()
+    assert len(found) == len(docs) and {r.lang_pred for r in found if r.doc_id < 100} <= {"a", "b"} and len({(r.lang_pred, r.score) for r in found if r.doc_id == 100}) == 1
+    spark.createDataFrame([], "doc_id bigint, text string, lang string").write.parquet(f"{tmp_path}/none/documents.parquet")
+    assert QUERIES["op3_language_id"](spark, f"{tmp_path}/none").count() == 0
+
+
+@pytest.mark.parametrize("name", ["op8_quality", "op10_toxicity"])
+def test_scores_of_empty_tables_and_texts(spark, tmp_path, name):
+    labels = spark.read.parquet("/root/testdata/sf0.001/labels.parquet")
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    docs.limit(0).write.parquet(f"{tmp_path}/documents.parquet")
+    assert QUERIES[name](spark, str(tmp_path)).count() == 0
+    more = spark.createDataFrame([(9001, ""), (9002, None), (9003, ""), (None, "")], "doc_id bigint, text string")
+    labels.write.parquet(f"{tmp_path}/more/labels.parquet")
+    docs.select("doc_id", "text").unionByName(more).write.parquet(f"{tmp_path}/more/documents.parquet")
+    found = QUERIES[name](spark, f"{tmp_path}/more").where("doc_id is null or doc_id > 9000").collect()
+    assert len(found) == 4 and len({r.score for r in found}) == 1
 
 
 def test_quality(spark):

@@ -2,6 +2,7 @@
 
 import corpus_pipeline
 from netrecur.llm.common import stage
+from netrecur.llm.near_dedup import near_duplicates
 
 WORDS = [f"word{i}" for i in range(300)]
 
@@ -30,3 +31,47 @@ def test_stages(spark, tmp_path):
     packed = corpus_pipeline.run(spark, sf)
     assert {r.doc_id for r in packed.select("doc_id").distinct().collect()} == {r.doc_id for r in at.select("doc_id").collect()}
     assert [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "exact_dedup", "near_dedup", "decontamination", "best_fit_packing"]
+
+
+CLASHING = "doc_id bigint, text string, score double, kept string, n_words int, gone_id string, lang string, `a b` string"
+
+
+def run_on(spark, sf, docs, labels=(), benchmark=()):
+    spark.createDataFrame(docs, CLASHING).write.parquet(f"{sf}/documents.parquet")
+    spark.createDataFrame(labels, "doc_id bigint, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
+    spark.createDataFrame(benchmark, "item_id bigint, text string").write.parquet(f"{sf}/benchmark.parquet")
+    return corpus_pipeline.run(spark, sf)
+
+
+def test_edges(spark, tmp_path):
+    more = (0.5, "x", None, None, None, "y")
+    docs = [
+        (1, "one two  three", *more), (2, "one two three", *more), (2, "one two three", *more), (None, "one two three", *more),
+        (3, None, None, None, None, None, None, None), (4, "", *more), (5, " \t", *more), (None, None, *more),
+        (6, "word " * 60_000, *more), (7, "É" * 9_000, *more), (8, "lone", *more), (8, "other words", *more),
+    ]
+    packed = run_on(spark, f"{tmp_path}/a", docs, benchmark=[(1, "lone"), (2, None), (None, "")])
+    rows = packed.collect()
+    kept = sorted({(r.doc_id is None, r.doc_id or 0) for r in rows})
+    # Of the texts alike 1 stays; of the empty ones 3; 5 is one space; 8 loses "lone" to the benchmark and keeps its other row.
+    assert kept == [(False, 1), (False, 3), (False, 5), (False, 6), (False, 7), (False, 8)]
+    assert sum(r.doc_id == 8 for r in rows) == 1 and all(len(r.ids) == 4 * r.length for r in rows)
+    spaces = {}
+    for r in rows:
+        spaces.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for places in spaces.values():
+        places.sort()
+        assert all(a + n == b for (a, n), (b, _) in zip(places, places[1:], strict=False)) and places[0][0] == 0 and sum(n for _, n in places) <= 2048
+
+
+def test_empty_tables(spark, tmp_path):
+    assert run_on(spark, f"{tmp_path}/none", []).count() == 0
+    one = run_on(spark, f"{tmp_path}/one", [(1, "some text", 0.5, "x", None, None, None, None)]).collect()
+    assert [(r.doc_id, r.piece, r.start, r.offset) for r in one] == [(1, 0, 0, 0)]
+
+
+def test_near_copies_are_those_of_the_query(spark, tmp_path):
+    """The stage drops what the near-dedup query drops, on the documents it is given."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    left = {r.doc_id for r in corpus_pipeline.near_dedup(spark, docs, "").select("doc_id").collect()}
+    assert left == {r.doc_id for r in near_duplicates(docs, size=2).where("kept").collect()}
