@@ -25,6 +25,8 @@ class Metric:
     inflationary: bool = True
     #: Column of the vertex frame that is added per vertex, if any.
     load: str | None = None
+    #: Loads of the two end vertices do not count.
+    inner: bool = False
     #: The answer is the mean over the links.
     mean: bool = False
 
@@ -41,13 +43,13 @@ class Metric:
         return Metric(f"bottleneck({column})", lambda: F.col(column).cast("bigint"), F.least, better="max", inflationary=False)
 
     @staticmethod
-    def average(column: str = "cost") -> Metric:
-        return Metric(f"average({column})", lambda: F.col(column).cast("bigint"), lambda a, b: a + b, monotone=False, inflationary=False, mean=True)
+    def average(column: str = "cost", better: str = "min") -> Metric:
+        return Metric(f"average({column})", lambda: F.col(column).cast("bigint"), lambda a, b: a + b, better, monotone=False, inflationary=False, mean=True)
 
     @staticmethod
-    def vertex_load(column: str = "load") -> Metric:
-        """Sum of the loads of all vertices of the path, both ends included."""
-        return Metric(f"load({column})", lambda: F.col("__load"), lambda a, b: a + b, load=column)
+    def vertex_load(column: str = "load", ends: str = "both") -> Metric:
+        """Sum of the loads of all vertices of the path; ``ends`` inner leaves out the first and the last."""
+        return Metric(f"load({column})", lambda: F.col("__load"), lambda a, b: a + b, load=column, inner=ends == "inner")
 
     def require(self, selection: bool, max_hops: int | None, bounded: bool) -> None:
         if selection and not self.monotone:

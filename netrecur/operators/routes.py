@@ -6,7 +6,8 @@
   one exploration serves every asker;
 * ``left``: facts are held by their current end and grow forwards, so only what the
   askers need is explored, once per asker;
-* ``square``: facts join facts, doubling the length each round.
+* ``square``: facts join facts, doubling the length each round;
+* ``auto`` (paths): whichever of these is expected to ship least.
 
 Links to themselves and with null ends are left out; negative costs are refused.
 Frames of ids (``sources``, ``dests``) may be lists or frames with a column id.
@@ -21,7 +22,8 @@ from pyspark.sql import functions as F
 
 from netrecur.functions.metrics import Metric
 from netrecur.functions.vectors import append_link, in_path, prepend_link, shown
-from netrecur.plans.fixpoint import RecursivePlan, fixpoint, partitions_for, settled
+from netrecur.plans.chooser import choose_plan, graph_stats
+from netrecur.plans.fixpoint import RecursivePlan, Salts, fixpoint, partitions_for, settled
 from netrecur.plans.ledger import Ledger
 from netrecur.plans.storage import loop_settings, materialize
 from netrecur.sources.graphs import clean
@@ -57,16 +59,16 @@ def _timed(extra: list[str], one: str, other: str) -> list[Column]:
     return [F.least(F.col(f"{one}{c}"), F.col(f"{other}{c}")).alias(c) for c in extra]
 
 
-def extend_right(delta: DataFrame, links: DataFrame, combine, vector: bool, extra: list[str]) -> DataFrame:
+def extend_right(delta: DataFrame, links: DataFrame, combine, vector: bool, extra: list[str], on: Column | None = None) -> DataFrame:
     """Prepend an incoming link: facts meet links at the fact's source."""
-    joined = delta.join(links, F.col("e_dst") == F.col("src"))
+    joined = delta.join(links, F.col("e_dst") == F.col("src") if on is None else on)
     path = [(F.col("hops") + 1).alias("hops"), prepend_link(F.col("e_src"), F.col("path")).alias("path")] if vector else []
     return joined.select(F.col("e_src").alias("src"), "dst", combine(F.col("e_w"), F.col("cost")).alias("cost"), *path, *_timed(extra, "", "e_"))
 
 
-def extend_left(delta: DataFrame, links: DataFrame, combine, vector: bool, extra: list[str]) -> DataFrame:
+def extend_left(delta: DataFrame, links: DataFrame, combine, vector: bool, extra: list[str], on: Column | None = None) -> DataFrame:
     """Append an outgoing link: facts meet links at the fact's end."""
-    joined = delta.join(links, F.col("e_src") == F.col("dst"))
+    joined = delta.join(links, F.col("e_src") == F.col("dst") if on is None else on)
     path = [(F.col("hops") + 1).alias("hops"), append_link(F.col("path"), F.col("e_dst")).alias("path")] if vector else []
     return joined.select("src", F.col("e_dst").alias("dst"), combine(F.col("cost"), F.col("e_w")).alias("cost"), *path, *_timed(extra, "", "e_"))
 
@@ -87,9 +89,17 @@ def _square(delta: DataFrame, state: DataFrame, combine, vector: bool, extra: li
 def magic(edges: DataFrame, seeds: DataFrame, forward: bool = True) -> DataFrame:
     """(id): the seeds and every vertex they reach (or, backwards, that reaches them)."""
     near, far = ("src", "dst") if forward else ("dst", "src")
-    links = edges.select(F.col(near).alias("near"), F.col(far).alias("far"))
+    links, p = _placed(edges.select(F.col(near).alias("near"), F.col(far).alias("far")).distinct(), "near")
     plan = RecursivePlan("magic", seeds.select("id").distinct(), lambda delta, _: delta.join(links, F.col("near") == F.col("id")).select(F.col("far").alias("id")), ["id"], "id")
-    return fixpoint(plan)[0]
+    return fixpoint(plan, partitions=p)[0]
+
+
+def _placed(links: DataFrame, column: str) -> tuple[DataFrame, int]:
+    """``links`` shipped once to the vertex in ``column``, and the partitions they are on."""
+    links = materialize(links)
+    p = partitions_for(links, links.count())
+    with loop_settings(links.sparkSession, p):
+        return settled(links.repartition(p, column))[0], p
 
 
 def routes(
@@ -107,9 +117,17 @@ def routes(
     vector: bool = True,
     vertices: DataFrame | None = None,
     name: str | None = None,
+    known: DataFrame | None = None,
+    tally: str | None = None,
+    execution: str = "distributed",
 ) -> tuple[DataFrame, Ledger]:
     """Paths and the ledger of how they were found.
 
+    ``recursion`` auto takes the plan that the chooser expects to ship least for this
+    many sources on this graph.  ``known`` are routes of earlier queries over the same
+    links (src, dst, cost, path), which need not be found again.  ``tally`` makes the
+    ledger count shipped facts by src or dst.  ``execution`` central gathers all links at
+    one server, which answers alone: one task, one shipped fact per link, none later.
     ``restrict`` is the magic restriction: source, dest or both.  ``bound`` keeps costs
     strictly under it, inside the recursion where the metric never falls along a path.
     ``admit`` filters candidates before they are shipped, so before selection.
@@ -122,6 +140,11 @@ def routes(
     if metric.inflationary and edges.agg(F.min("w")).first()[0] is not None and edges.agg(F.min("w")).first()[0] < 0:
         raise ValueError("costs must not be negative")
     seeds, goals = id_frame(spark, sources), id_frame(spark, dests)
+    if recursion == "auto":
+        stats = graph_stats(edges)
+        choice = choose_plan(stats, seeds.distinct().count() if seeds is not None else stats.vertices, goals.distinct().count() if goals is not None else None)
+        recursion, restrict = choice.recursion, restrict or (choice.restrict if seeds is not None else None)
+        restrict = "dest" if restrict == "both" and goals is None else restrict
     if restrict in ("source", "both") and seeds is not None:
         edges = only(edges, "src", magic(edges, seeds))
     if restrict in ("dest", "both") and goals is not None:
@@ -129,15 +152,22 @@ def routes(
     extra = [c for c in ("oldest_at", "expires_at") if c in edges.columns]
     location = "dst" if recursion == "left" else "src"
     rows = edges.count()
-    p = partitions_for(edges, rows)
+    p = 1 if execution == "central" else partitions_for(edges, rows)
+    meet, held = ("e_src", "dst") if recursion == "left" else ("e_dst", "src")
     with loop_settings(spark, p):
         links = edges.select(F.col("src").alias("e_src"), F.col("dst").alias("e_dst"), F.col("w").alias("e_w"), *[F.col(c).alias(f"e_{c}") for c in extra])
-        links, _ = settled(links.repartition(p, "e_src" if recursion == "left" else "e_dst"))
+        # Squaring joins facts with facts, so links are placed for the two linear orders only.
+        salts = Salts(links, meet, rows, p) if recursion != "square" else None
+        if salts:
+            links = salts.repeated(links, meet, "e_salt")
+        links, _ = settled(links.repartition(p, meet, *(["e_salt"] if salts else [])))
     guard = vector and (not selection or keep > 1 or not metric.inflationary)
     if not vector and (not selection or max_hops is not None or keep > 1 or metric.mean):
         raise ValueError("only plain selection works without vectors")
 
     def step(delta: DataFrame, state: DataFrame) -> DataFrame:
+        if salts:
+            delta = delta.withColumnRenamed("salt", "__salt")
         if recursion == "square":
             found = _square(delta, state, metric.combine, vector, extra)
             if guard:
@@ -148,36 +178,54 @@ def routes(
                 # The new end must not be on the old vector, checked before the vector is built.
                 end = "e_dst" if recursion == "left" else "e_src"
                 delta = delta.withColumn("__old", F.col("path"))
-                joined = delta.join(links, F.col("e_src" if recursion == "left" else "e_dst") == F.col("dst" if recursion == "left" else "src")).where(~in_path(F.col("__old"), F.col(end)))
+                joined = delta.join(links, matched(meet, held)).where(~in_path(F.col("__old"), F.col(end)))
                 path = append_link(F.col("path"), F.col("e_dst")) if recursion == "left" else prepend_link(F.col("e_src"), F.col("path"))
                 ends = ["src", F.col("e_dst").alias("dst")] if recursion == "left" else [F.col("e_src").alias("src"), "dst"]
                 found = joined.select(*ends, metric.combine(F.col("cost"), F.col("e_w")).alias("cost"), (F.col("hops") + 1).alias("hops"), path.alias("path"), *_timed(extra, "", "e_"))
             else:
-                found = grow(delta, links, metric.combine, vector, extra)
+                found = grow(delta, links, metric.combine, vector, extra, matched(meet, held))
         found = found.where("src != dst")
         if max_hops is not None:
             found = found.where(F.col("hops") <= max_hops)
         if bound is not None and metric.inflationary:
             found = found.where(F.col("cost") < bound)
-        return admit(found) if admit else found
+        return salted(admit(found) if admit else found)
+
+    def matched(link: str, fact: str) -> Column:
+        return (F.col(link) == F.col(fact)) & (F.col("e_salt") == F.col("__salt")) if salts else F.col(link) == F.col(fact)
+
+    def salted(facts: DataFrame) -> DataFrame:
+        return facts.withColumn("salt", salts.salt(F.col(held), F.col("src" if held == "dst" else "dst"))) if salts else facts
 
     base = base_routes(edges, vector)
     if recursion == "left":
         base = only(base, "src", seeds)
     if recursion == "right":
         base = only(base, "dst", goals)
+    if known is not None:
+        base = base.unionByName(known.select("src", "dst", "cost", *([(F.size("path") - 1).alias("hops"), "path"] if vector else []))) if not extra else base
     if bound is not None and metric.inflationary:
         base = base.where(F.col("cost") < bound)
     if admit:
         base = admit(base)
+    base = salted(base)
     signed = metric.signed(F.col("cost"))
     rank = [signed, F.col("hops"), F.col("path")] if vector else [signed]
-    keys = ["src", "dst"] if selection else ["src", "dst", "path"]
-    plan = RecursivePlan(name or recursion, base, step, keys, location, rank if selection else None, signed if selection else None, keep, metric.better == "max")
-    found, ledger = fixpoint(plan, rows=rows)
+    keys = [*(["src", "dst"] if selection else ["src", "dst", "path"]), *(["salt"] if salts else [])]
+    width = 8 * (F.lit(3) + F.size("path")) if vector else F.lit(24)
+    plan = RecursivePlan(name or recursion, base, step, keys, [location, "salt"] if salts else location, rank if selection else None, signed if selection else None, keep, metric.better == "max", width, tally)
+    found, ledger = fixpoint(plan, rows=rows, partitions=p)
+    found = found.drop("salt")
+    if execution == "central":
+        # What the server does on its own travels nowhere; what travels is every link, once.
+        ledger.rows = [(n, joined, rows if n == 1 else 0, kept, 8 * 3 * rows if n == 1 else 0) for n, joined, _, kept, _ in ledger.rows]
     if metric.load:
         loads = vertices.select(F.col("id").alias("dst"), F.col(metric.load).cast("bigint").alias("__end"))
-        found = found.join(loads, "dst").withColumn("cost", F.col("cost") + F.col("__end")).drop("__end")
+        if metric.inner:
+            starts = loads.select(F.col("dst").alias("src"), F.col("__end"))
+            found = found.join(starts, "src").withColumn("cost", F.col("cost") - F.col("__end")).drop("__end")
+        else:
+            found = found.join(loads, "dst").withColumn("cost", F.col("cost") + F.col("__end")).drop("__end")
     if bound is not None:
         found = found.where(F.col("cost") < bound)
     if metric.mean:
@@ -205,23 +253,52 @@ def all_paths(edges: DataFrame, metric: Metric | None = None, max_hops: int | No
     return routes(edges, metric, selection=False, max_hops=max_hops, **options)[0]
 
 
-def best_k_paths(edges: DataFrame, k: int, metric: Metric | None = None, max_hops: int | None = None, **options) -> DataFrame:
-    """The k best simple paths of each pair: src, dst, rank, path, cost.
+def best_k_paths(edges: DataFrame, k: int, metric: Metric | None = None, max_hops: int | None = None, simple: bool = True, **options) -> DataFrame:
+    """The k best paths of each pair: src, dst, rank, path, cost.
 
-    With ``max_hops`` exact among the paths of that length, by enumeration.  Without it
-    every pair holds only its k best while the recursion runs, which may miss a path:
-    all k of a vertex may lead through the vertex that asks.
+    With ``max_hops`` the k best simple paths of at most that length, by enumeration.
+    ``simple=False`` lets a path pass a vertex again; then every pair needs to hold only
+    its k best while the recursion runs, and the answer is exact without a bound.  For
+    simple paths that selection loses answers (all k of a vertex may lead through the
+    vertex that asks), so it is refused.
     """
     from pyspark.sql import Window
 
     metric = metric or Metric.sum()
-    held = {"selection": False, "max_hops": max_hops} if max_hops is not None else {"keep": k}
-    found, _ = routes(edges, metric, **held, **options)
+    if simple and max_hops is None:
+        raise ValueError("simple paths need max_hops: the k best of a neighbour may all lead through the vertex that asks")
+    found, _ = routes(edges, metric, selection=False, max_hops=max_hops, **options) if simple else _best_walks(edges, k, metric, **options)
     order = Window.partitionBy("src", "dst").orderBy(metric.signed(F.col("cost")), "hops", "path")
     ranked = found.withColumn("rank", F.row_number().over(order).cast("bigint")).where(F.col("rank") <= k)
     return ranked.select("src", "dst", "rank", shown(F.col("path")).alias("path"), "cost")
 
 
+def _best_walks(edges: DataFrame, k: int, metric: Metric) -> tuple[DataFrame, Ledger]:
+    """Right recursion where a pair holds its k best walks; costs must grow along a walk."""
+    edges = metric.weighted(clean(edges), None)
+    if not metric.inflationary or (edges.agg(F.min("w")).first()[0] or 1) <= 0:
+        raise ValueError("walks need costs over zero")
+    links, _ = _placed(edges.select(F.col("src").alias("e_src"), F.col("dst").alias("e_dst"), F.col("w").alias("e_w")), "e_dst")
+
+    def step(delta: DataFrame, _: DataFrame) -> DataFrame:
+        return extend_right(delta, links, metric.combine, True, [])
+
+    return fixpoint(RecursivePlan("walks", base_routes(edges), step, ["src", "dst"], "src", [F.col("cost"), F.col("hops"), F.col("path")], F.col("cost"), k))
+
+
+def source_routing(edges: DataFrame, metric: Metric | None = None, sources: Ids = None, ship_results: bool = True) -> tuple[DataFrame, Ledger]:
+    """Every source explores forwards for itself and, with ``ship_results``, gets each route back as one message.
+
+    Left recursion without magic restriction: what is explored for one source is of no
+    use to another.
+    """
+    found, ledger = routes(edges, metric, sources=sources, recursion="left", name="source routing")
+    if ship_results:
+        found = materialize(found)
+        ledger.results = found.count()
+    return found, ledger
+
+
 def any_path(edges: DataFrame, **options) -> DataFrame:
     """Some path per pair: the first found, so one of fewest hops, the least vector of those."""
     return best_path(edges, Metric.hops(), **options).select("src", "dst", "path", F.col("hops").cast("bigint").alias("hops"))
@@ -236,7 +313,7 @@ def closure(edges: DataFrame, sources: Ids = None, dests: Ids = None, max_hops:
     if restrict in ("dest", "both") and goals is not None:
         edges = only(edges, "dst", magic(edges, goals, forward=False))
     edges = materialize(edges)
-    links = edges.select(F.col("src").alias("e_src"), F.col("dst").alias("e_dst"))
+    links, p = _placed(edges.select(F.col("src").alias("e_src"), F.col("dst").alias("e_dst")), "e_src" if recursion == "left" else "e_dst")
 
     def step(delta: DataFrame, state: DataFrame) -> DataFrame:
         if recursion == "left":
@@ -253,14 +330,21 @@ def closure(edges: DataFrame, sources: Ids = None, dests: Ids = None, max_hops:
         base = only(base, "src", seeds)
     if recursion == "right":
         base = only(base, "dst", goals)
-    if max_hops is not None:
-        state, ledger = base, Ledger("bounded")
-        delta = base
-        for _ in range(max_hops - 1):
-            delta = step(delta, base).distinct().join(state, ["src", "dst"], "left_anti")
-            state = state.unionByName(delta)
-    else:
-        state, ledger = fixpoint(RecursivePlan(f"closure {recursion}", base, step, ["src", "dst"], "dst" if recursion == "left" else "src"))
+    if max_hops is None:
+        place = "dst" if recursion == "left" else "src"
+        state, ledger = fixpoint(RecursivePlan(f"closure {recursion}", base, step, ["src", "dst"], place), partitions=p)
+        return only(only(state, "src", seeds), "dst", goals), ledger
+    # A bounded closure grows by single links, whichever side they are added on.
+    ledger, grow = Ledger("bounded"), step if recursion != "square" else (lambda delta, _: delta.join(links, F.col("e_dst") == F.col("src")).select(F.col("e_src").alias("src"), "dst"))
+    state = delta = materialize(base)
+    ledger.add(1, delta.count(), delta.count(), delta.count())
+    for number in range(2, max_hops + 1):
+        delta = materialize(grow(delta, state).distinct().join(state, ["src", "dst"], "left_anti"))
+        new = delta.count()
+        ledger.add(number, new, new, new)
+        if not new:
+            break
+        state = state.unionByName(delta)
     return only(only(state, "src", seeds), "dst", goals), ledger
 
 

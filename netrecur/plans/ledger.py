@@ -22,6 +22,8 @@ class Ledger:
     #: Result facts returned to their askers, one message each.
     results: int = 0
     links: int = 0
+    #: Where asked for, shipped facts by a column.
+    tally: DataFrame | None = None
 
     def add(self, number: int, joined: int, shipped: int, kept: int, size: int = 0) -> None:
         self.rows.append((number, joined, shipped, kept, size))

@@ -28,6 +28,38 @@ def materialize(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def _files(spark: SparkSession, path: str):
+    """The file system of a path and the path in its terms."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    """Remove a folder of the shared storage, if it is there."""
+    files, at = _files(spark, path)
+    files.delete(at, True)
+
+
+def versions(spark: SparkSession, folder: str) -> list[int]:
+    """Numbers n of the completely written folders ``version=n``, ascending."""
+    files, at = _files(spark, folder)
+    if not files.exists(at):
+        return []
+    named = [str(s.getPath().getName()) for s in files.listStatus(at)]
+    return sorted(int(n[8:]) for n in named if n.startswith("version=") and files.exists(_files(spark, f"{folder}/{n}/_SUCCESS")[1]))
+
+
+def release(*frames: DataFrame) -> None:
+    """Delete the checkpoints of frames that nothing reads any more; other frames are left alone."""
+    for frame in frames:
+        plan = frame._jdf.queryExecution().logical()
+        if plan.getClass().getSimpleName() != "LogicalRDD":
+            continue
+        file = plan.rdd().getCheckpointFile()
+        if file.isDefined():
+            delete(frame.sparkSession, file.get())
+
+
 def new_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 

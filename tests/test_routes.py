@@ -1,13 +1,17 @@
 """Worked example, equivalence of plans, traps, and the shape of the round's plan."""
 
 import heapq
+import os
 
 import pytest
 from pyspark.sql import functions as F
 
 from netrecur.functions.metrics import Metric, NotMonotone
 from netrecur.operators import routes as R
+from netrecur.operators.sharing import RouteCache
+from netrecur.plans import fixpoint as engine_module
 from netrecur.plans.fixpoint import Diverges, RecursivePlan, fixpoint, naive
+from netrecur.plans.storage import release
 from netrecur.sources.graphs import mirror, overlay, worked_example
 
 
@@ -57,7 +61,9 @@ def test_counts_of_the_worked_example(spark, skewed):
     assert R.distance_vector(tie, tie="canonical").count() == 14
     assert R.best_path(skewed, bound=3).count() == 10
     assert sorted(r.id for r in R.magic(skewed, R.id_frame(spark, [2, 5])).collect()) == [2, 4, 5, 6, 7]
-    assert R.best_k_paths(skewed, 2).count() == 18 == R.best_k_paths(skewed, 2, max_hops=6).count()
+    assert R.best_k_paths(skewed, 2, max_hops=6).count() == 18 == R.best_k_paths(skewed, 2, simple=False).count()
+    with pytest.raises(ValueError):
+        R.best_k_paths(skewed, 2)
 
 
 def test_cycles_end_and_costs_are_least(spark):
@@ -101,6 +107,49 @@ def test_widest_path_and_empty_graph(spark):
     assert R.closure(g.limit(0))[0].count() == 0
 
 
+@pytest.mark.parametrize("options", [{}, {"recursion": "left"}, {"vector": False}, {"recursion": "left", "vector": False, "sources": [0, 3]}])
+def test_hubs_are_spread_over_salts(spark, monkeypatch, options):
+    """A star's centre holds most links: its facts go to several places, and nothing changes in the answer."""
+    rows = [(0, i, i % 5 + 1) for i in range(1, 60)] + [(i, 0, i % 7 + 1) for i in range(1, 60)] + [(i, i + 1, 1) for i in range(1, 59)]
+    g = spark.createDataFrame(rows, "src bigint, dst bigint, cost bigint").persist()
+    plain = {tuple(r) for r in R.routes(g, **options)[0].select("src", "dst", "cost").collect()}
+    monkeypatch.setattr(engine_module, "LEAST_HUB", 20)
+    salts = engine_module.Salts(g.withColumnRenamed("dst", "e_dst"), "e_dst", 175, 8)
+    assert list(salts.of) == [0] and salts.of[0] > 1
+    salted, ledger = R.routes(g, **options)
+    assert {tuple(r) for r in salted.select("src", "dst", "cost").collect()} == plain and "salt" not in salted.columns
+    assert ledger.total("shipped") > 0
+
+
+def test_known_routes_need_not_be_found_again(spark, skewed):
+    whole, ledger = R.routes(skewed)
+    cache = RouteCache(spark, skewed, Metric.sum())
+    cache.put(R.routes(skewed, sources=[1], recursion="left")[0])
+    assert {(r.src, r.dst): r.cost for r in cache.table.collect()}[2, 7] == 3
+    again, less = R.routes(skewed, known=cache.table)
+    assert pairs(again) == pairs(whole) and less.rounds < ledger.rounds
+
+
+def test_central_ships_links_alone(skewed):
+    found, ledger = R.routes(skewed, execution="central")
+    assert pairs(found) == pairs(R.routes(skewed)[0]) and ledger.total("shipped", 1) == 6 and ledger.total("shipped") == 0
+
+
+def test_auto_takes_the_cheaper_order(spark, sf):
+    g = overlay(spark, sf).persist()
+    few, ledger = R.routes(g, Metric.hops(), sources=[0, 1], recursion="auto", vector=False)
+    assert ledger.plan == "left" and R.routes(g, Metric.hops(), recursion="auto", vector=False)[1].plan == "right"
+    assert few.select("src").distinct().count() == 2
+
+
+def test_rounds_leave_no_old_checkpoints(spark, monkeypatch):
+    gone = []
+    monkeypatch.setattr(engine_module, "release", lambda *frames: gone.extend(frames) or release(*frames))
+    chain = spark.createDataFrame([(i, i + 1, 1) for i in range(10)], "src bigint, dst bigint, cost bigint")
+    found, _ = R.routes(chain)
+    assert found.count() == 55 and gone and all(not os.path.exists(f._jdf.queryExecution().logical().rdd().getCheckpointFile().get().removeprefix("file:")) for f in gone)
+
+
 def test_squaring_needs_few_rounds(spark):
     chain = spark.createDataFrame([(i, i + 1, 1) for i in range(32)], "src bigint, dst bigint, cost bigint")
     found, square = R.routes(chain, Metric.hops(), recursion="square", vector=False)
