@@ -9,7 +9,7 @@ from netrecur.functions.metrics import Metric
 from netrecur.functions.vectors import hops_of
 from netrecur.operators.routes import routes
 from netrecur.plans.fixpoint import RecursivePlan, fixpoint
-from netrecur.plans.storage import materialize
+from netrecur.plans.storage import materialize, release
 from netrecur.sources.graphs import clean
 
 COLUMNS = ["src", "dst", "cost", "hops", "path"]
@@ -130,6 +130,17 @@ class IncrementalRoutes:
         return routes(self.edges, self.metric)[0].select(*COLUMNS)
 
     def close(self) -> None:
-        """Release the state at the end of the query."""
-        self.state.unpersist()
+        """Release the state at the end of the query, its files included."""
+        release(self.state, self.edges)
         self.state = self.edges = None
+
+
+def route_validity(found: DataFrame, links: DataFrame) -> DataFrame:
+    """How many of the routes still run over live links only: routes, valid, share (rounded to 6)."""
+    routes_of = found.select("src", "dst", "path")
+    steps = routes_of.select("src", "dst", "path", F.explode(hops_of(F.col("path"))).alias("h"))
+    alive = links.select(F.col("src").alias("l_src"), F.col("dst").alias("l_dst")).distinct()
+    broken = steps.join(alive, (F.col("h.src") == F.col("l_src")) & (F.col("h.dst") == F.col("l_dst")), "left_anti").select("src", "dst", "path").distinct()
+    marked = routes_of.join(broken.withColumn("broken", F.lit(1)), ["src", "dst", "path"], "left")
+    row = marked.agg(F.count(F.lit(1)).alias("routes"), F.count(F.when(F.col("broken").isNull(), 1)).alias("valid"))
+    return row.select("routes", "valid", F.round(F.coalesce(F.try_divide("valid", "routes"), F.lit(1.0)), 6).alias("share"))

@@ -10,6 +10,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from netrecur.plans.storage import delete, versions
+
+REPORT = "src bigint, dst bigint, cost bigint, up boolean, ts timestamp, event_id bigint"
 FEED = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 CHANGE = "src bigint, dst bigint, change string, cost bigint, at timestamp"
 
@@ -45,13 +48,15 @@ def _lifetime(ttl: dt.timedelta) -> Callable:
                 if up and at > last + ttl.total_seconds() * 1e6:
                     changes.append((src, dst, "expired", cost, pd.Timestamp(last, unit="us", tz="UTC") + ttl))
                     up = False
+                # A report without a value leaves the cost as it was.
+                told = cost if pd.isna(row.cost) else int(row.cost)
                 if row.up and not up:
-                    changes.append((src, dst, "up", int(row.cost), row.ts))
-                elif row.up and int(row.cost) != cost:
-                    changes.append((src, dst, "cost", int(row.cost), row.ts))
+                    changes.append((src, dst, "up", told, row.ts))
+                elif row.up and told != cost:
+                    changes.append((src, dst, "cost", told, row.ts))
                 elif up and not row.up:
-                    changes.append((src, dst, "down", int(row.cost), row.ts))
-                cost, last, up = int(row.cost), at, bool(row.up)
+                    changes.append((src, dst, "down", told, row.ts))
+                cost, last, up = told, at, bool(row.up)
             state.update((cost, last, up))
             expires = last // 1000 + int(ttl.total_seconds() * 1000)
             state.setTimeoutTimestamp(max(expires, state.getCurrentWatermarkMs() + 1))
@@ -92,34 +97,43 @@ def _folded(new: DataFrame, held: str | None, path: str) -> DataFrame:
     return spark.read.parquet(path)
 
 
-def last_reports(reports: DataFrame, checkpoint: str) -> DataFrame:
-    """Run a stream of reports to its present end and give the last report of every link."""
-    held: dict = {"path": None}
+def _stored(spark: SparkSession, checkpoint: str, below: int | None = None) -> str | None:
+    """The newest complete table of last reports, or the newest before a batch: found on storage, so it outlives the driver."""
+    known = [n for n in versions(spark, f"{checkpoint}/reports") if below is None or n < below]
+    return f"{checkpoint}/reports/version={known[-1]}" if known else None
+
+
+def _fold(batch: DataFrame, number: int, checkpoint: str) -> DataFrame:
+    """The batch folded into what was stored before it; a batch that is run again writes the same version again."""
+    spark = batch.sparkSession
+    stored = _folded(batch, _stored(spark, checkpoint, number), f"{checkpoint}/reports/version={number}")
+    for old in versions(spark, f"{checkpoint}/reports")[:-2]:
+        delete(spark, f"{checkpoint}/reports/version={old}")
+    return stored
 
-    def fold(batch: DataFrame, number: int) -> None:
-        path = f"{checkpoint}/reports/version={number}"
-        _folded(batch, held["path"], path)
-        held["path"] = path
 
-    reports.writeStream.foreachBatch(fold).option("checkpointLocation", f"{checkpoint}/offsets").trigger(availableNow=True).start().awaitTermination()
-    return reports.sparkSession.read.parquet(held["path"])
+def last_reports(reports: DataFrame, checkpoint: str) -> DataFrame:
+    """Run a stream of reports to its present end and give the last report of every link, of earlier runs too."""
+    spark = reports.sparkSession
+    reports.writeStream.foreachBatch(lambda batch, number: _fold(batch, number, checkpoint) and None).option("checkpointLocation", f"{checkpoint}/offsets").trigger(availableNow=True).start().awaitTermination()
+    path = _stored(spark, checkpoint)
+    return spark.read.parquet(path) if path else spark.createDataFrame([], REPORT)
 
 
 def stream_routes(reports: DataFrame, on_routes: Callable[[DataFrame, int], None], checkpoint: str, ttl: str = "3 DAYS"):
     """Long-running query: after every batch, bring best routes up to date and hand them over.
 
-    A batch's reports are folded into the table of last reports, which is rewritten
-    under the batch's own number: a batch that is run again gives the same version.
+    The table of last reports is kept on storage under the number of its batch.  A query
+    that starts again from the same checkpoint finds it there, so nothing reported
+    before is lost; its routes are derived anew from the table, then kept up to date.
     """
     from netrecur.functions.metrics import Metric
     from netrecur.operators.dynamics import IncrementalRoutes
 
-    held: dict = {"routes": None, "version": None}
+    held: dict = {"routes": None}
 
     def fold(batch: DataFrame, number: int) -> None:
-        path = f"{checkpoint}/reports/version={number}"
-        stored = _folded(batch, held["version"], path)
-        held["version"] = path
+        stored = _fold(batch, number, checkpoint)
         now = stored.agg(F.max("ts")).first()[0]
         links = stored.where(F.col("up") & (F.col("ts") + F.expr(f"INTERVAL {ttl}") > F.lit(now))).select("src", "dst", "cost")
         if held["routes"] is None:
@@ -129,3 +143,16 @@ def stream_routes(reports: DataFrame, on_routes: Callable[[DataFrame, int], None
         on_routes(held["routes"].state, number)
 
     return reports.writeStream.foreachBatch(fold).option("checkpointLocation", f"{checkpoint}/offsets").trigger(availableNow=True).start()
+
+
+def with_owners(reports: DataFrame, owners: DataFrame) -> DataFrame:
+    """Stream against table: each report with what is known of its source (src, ...)."""
+    return reports.join(owners, "src", "left")
+
+
+def answered(downs: DataFrame, ups: DataFrame, within: str = "1 hour") -> DataFrame:
+    """Stream against stream: a link's down reports with the up reports that follow ``within`` that time: src, dst, down_at, up_at."""
+    down = downs.where(~F.col("up")).select("src", "dst", F.col("ts").alias("down_at"))
+    up = ups.where("up").select(F.col("src").alias("u_src"), F.col("dst").alias("u_dst"), F.col("ts").alias("up_at"))
+    soon = (F.col("up_at") > F.col("down_at")) & (F.col("up_at") <= F.col("down_at") + F.expr(f"INTERVAL {within}"))
+    return down.join(up, (F.col("src") == F.col("u_src")) & (F.col("dst") == F.col("u_dst")) & soon).select("src", "dst", "down_at", "up_at")
