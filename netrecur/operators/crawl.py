@@ -5,12 +5,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from netrecur.functions.hashing import scattered
+from netrecur.operators.routes import BROADCAST_IDS
 from netrecur.plans.storage import materialize
 
 
 def worker_by_host(host: Column, workers: int) -> Column:
-    """Partition by address: CRC of the host, modulo the workers."""
-    return (F.crc32(host.cast("binary")) % workers).cast("bigint")
+    """Partition by address: hash of the host, modulo the workers."""
+    return scattered(host) % workers
 
 
 def _beyond(fetched: DataFrame, links: DataFrame) -> DataFrame:
@@ -57,8 +59,20 @@ def crawl(links: DataFrame, pages: DataFrame, seeds: DataFrame, max_depth: int |
     return done if done is not None else frontier.select("page_id", F.lit(0).cast("bigint").alias("depth"), "worker")
 
 
+def centroids_of(places: DataFrame) -> DataFrame:
+    """(worker, centre) from (worker, vector) rows: the mean of each component, rounded to 4."""
+    parts = places.select("worker", F.posexplode("vector").alias("pos", "x")).groupBy("worker", "pos").agg(F.round(F.avg(F.col("x").cast("double")), 4).alias("x"))
+    return parts.groupBy("worker").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "x"))), lambda s: s["x"]).alias("centre"))
+
+
 def workers_by_proximity(places: DataFrame, centroids: DataFrame) -> DataFrame:
-    """Partition by nearness: (page_id, vector) to the nearest of a stated, small set of centroids (worker, centre)."""
+    """Partition by nearness: (page_id, vector) to the nearest centroid (worker, centre).
+
+    One centroid per worker: a stated, small set, which is counted before it is broadcast.
+    """
+    centroids = materialize(centroids)
+    if centroids.count() > BROADCAST_IDS // 1000:
+        raise ValueError("more centroids than a broadcast should hold")
     near = places.join(F.broadcast(centroids)).withColumn("distance", F.aggregate(F.zip_with("vector", "centre", lambda a, b: (a - b) * (a - b)), F.lit(0.0).cast("double"), lambda s, x: s + x))
     return near.groupBy("page_id").agg(F.min_by("worker", F.struct("distance", "worker")).alias("worker"))
 

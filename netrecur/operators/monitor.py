@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from netrecur.functions.metrics import Metric
 from netrecur.operators.routes import Ids, all_paths, id_frame, routes
+from netrecur.plans.fixpoint import RecursivePlan, fixpoint
 from netrecur.plans.ledger import Ledger
 from netrecur.plans.storage import materialize
 from netrecur.sources.graphs import clean
@@ -31,9 +32,30 @@ def vertices_of(edges: DataFrame) -> DataFrame:
     return edges.select(F.col("src").alias("id")).union(edges.select("dst")).distinct()
 
 
+def components(edges: DataFrame, vertices: DataFrame | None = None) -> DataFrame:
+    """(id, component): the least id reachable over links read both ways."""
+    ids = vertices_of(edges) if vertices is None else vertices.select("id").union(vertices_of(edges)).distinct()
+    both = clean(edges).select("src", "dst")
+    links = materialize(both.union(both.select("dst", "src")).distinct())
+
+    def step(delta: DataFrame, _: DataFrame) -> DataFrame:
+        return delta.join(links, F.col("id") == F.col("src")).select(F.col("dst").alias("id"), "component")
+
+    plan = RecursivePlan("components", ids.select("id", F.col("id").alias("component")), step, ["id"], "id", [F.col("component")], F.col("component"))
+    return fixpoint(plan)[0]
+
+
 def path_count(edges: DataFrame, start: int, end: int, max_hops: int, kind: str = "simple") -> DataFrame:
-    """How many paths join a pair: simple paths or walks of at most ``max_hops``, or shortest paths."""
+    """How many paths join a pair: simple paths or walks of at most ``max_hops``, shortest paths, or disjoint ones.
+
+    disjoint counts the paths without a common inner vertex that the greedy search finds,
+    at most ``max_hops`` of them.
+    """
     edges = clean(edges)
+    if kind == "disjoint":
+        from netrecur.operators.policy import disjoint_paths
+
+        return disjoint_paths(edges, start, end, max_hops).agg(F.count(F.lit(1)).alias("paths"))
     if kind == "simple":
         return all_paths(edges, Metric.hops(), max_hops=max_hops, sources=[start], dests=[end], recursion="left", restrict="dest").agg(F.count(F.lit(1)).alias("paths"))
     links = edges.select("src", "dst").distinct()
@@ -82,20 +104,36 @@ def popular_files(within: DataFrame, files: DataFrame, k: int) -> DataFrame:
     return counted.withColumn("rank", F.row_number().over(order).cast("bigint")).where(F.col("rank") <= k).select("src", "rank", "item", "peers")
 
 
-def degree_walk(edges: DataFrame, start: int, fanout: int, ttl: int) -> DataFrame:
-    """Search by degree: each reached vertex forwards to its ``fanout`` unvisited neighbours of highest degree: id, hop."""
+def degree_walk(edges: DataFrame, start: int, fanout: int, ttl: int) -> tuple[DataFrame, Ledger]:
+    """Search by degree: each reached vertex forwards to its ``fanout`` unvisited neighbours of highest degree.
+
+    Reached vertices (id, hop), and messages per hop: one for each neighbour forwarded to.
+    """
     edges = materialize(clean(edges).select("src", "dst").distinct())
     degree = edges.groupBy(F.col("dst").alias("d_id")).agg(F.count(F.lit(1)).alias("degree"))
     ranked = materialize(edges.join(degree, F.col("dst") == F.col("d_id")).select("src", "dst", "degree"))
     seen = edges.sparkSession.createDataFrame([(start, 0)], "id bigint, hop bigint")
-    front = seen
+    front, ledger = seen, Ledger("by degree")
     for hop in range(1, ttl + 1):
         ahead = front.select(F.col("id").alias("src")).join(ranked, "src").join(seen.select(F.col("id").alias("dst")), "dst", "left_anti")
         order = Window.partitionBy("src").orderBy(F.desc("degree"), "dst")
-        chosen = ahead.withColumn("r", F.row_number().over(order)).where(F.col("r") <= fanout)
+        chosen = materialize(ahead.withColumn("r", F.row_number().over(order)).where(F.col("r") <= fanout))
         front = materialize(chosen.select(F.col("dst").alias("id")).distinct().withColumn("hop", F.lit(hop).cast("bigint")))
+        messages, new = chosen.count(), front.count()
+        ledger.add(hop, messages, messages, new)
         seen = seen.unionByName(front)
-    return seen
+        if not new:
+            break
+    return seen, ledger
+
+
+def flood_against_degree(edges: DataFrame, start: int, ttl: int, fanout: int, files: DataFrame, wanted: DataFrame) -> DataFrame:
+    """Two ways of passing a query on: design, messages, reached, items (of ``wanted``), recall of these."""
+    total, out = wanted.select("item").distinct().count(), []
+    for design, (reached, ledger) in (("flood", flood(edges, start, ttl)), ("degree", degree_walk(edges, start, fanout, ttl))):
+        items = reached.join(files, "id").join(wanted.select("item").distinct(), "item").agg(F.count_distinct("item")).first()[0]
+        out.append((design, ledger.total("shipped", 1), reached.count(), items, round(items / max(total, 1), 6)))
+    return edges.sparkSession.createDataFrame(out, "design string, messages bigint, reached bigint, items bigint, recall double")
 
 
 def flood(edges: DataFrame, start: int, ttl: int) -> tuple[DataFrame, Ledger]:

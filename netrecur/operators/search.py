@@ -5,7 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from netrecur.functions.hashing import scattered
 from netrecur.operators.monitor import flood
+from netrecur.plans.storage import materialize
 
 #: Terms are runs of ASCII letters after lower-casing; equal in both engines.
 TERM = "[^a-z]+"
@@ -38,28 +40,77 @@ def keyword_search(posting: DataFrame, queries: DataFrame, cap: int | None = Non
     return held.join(need, "query").where("has = need").select("query", "item")
 
 
-def shipped_postings(posting: DataFrame, queries: DataFrame, order: str = "smallest", bloom: bool = False, bits_per_item: int = 10) -> DataFrame:
+def _sites(posting: DataFrame, queries: DataFrame, order: str) -> DataFrame:
+    """query, term, site (1, 2, ...), sites: the sites of a query's lists in the order in which they are visited."""
+    df = posting.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+    sized = queries.select("query", "term").distinct().join(df, "term", "left").withColumn("df", F.coalesce("df", F.lit(0)))
+    by = Window.partitionBy("query")
+    along = by.orderBy(F.col("df") if order == "smallest" else F.desc("df"), "term")
+    return sized.select("query", "term", F.row_number().over(along).alias("site"), F.count(F.lit(1)).over(by).alias("sites"))
+
+
+def shipped_postings(posting: DataFrame, queries: DataFrame, order: str = "smallest") -> DataFrame:
     """Postings that travel per query: query, shipped.
 
-    The first list travels to the site of the next and the running intersection goes
-    on; ``smallest`` starts with the shortest list.  ``bloom`` sends a filter of
-    ``bits_per_item`` bits of the first list instead of the list (in 64-bit postings).
+    The first site's list travels to the second, and from each site the intersection so
+    far to the next; ``smallest`` visits the shortest list first, ``largest`` the longest.
+    The last intersection is the answer and is not counted.
     """
-    df = posting.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
-    sized = queries.select("query", "term").distinct().join(df, "term", "left").withColumn("df", F.coalesce("df", F.lit(0)))
-    first = F.min("df") if order == "smallest" else F.max("df")
-    cost = sized.groupBy("query").agg(first.alias("first"), F.count(F.lit(1)).alias("terms"))
-    found = keyword_search(posting, queries).groupBy("query").agg(F.count(F.lit(1)).alias("hits"))
-    joined = cost.join(found, "query", "left").withColumn("hits", F.coalesce("hits", F.lit(0)))
-    sent = F.ceil(F.col("first") * bits_per_item / 64) + F.col("hits") if bloom else F.col("first")
-    return joined.select("query", F.when(F.col("terms") > 1, sent).otherwise(F.lit(0)).cast("bigint").alias("shipped"))
+    sites = _sites(posting, queries, order)
+    held = sites.join(posting, "term").groupBy("query", "item", "sites").agg(F.array_sort(F.collect_set("site")).alias("at"))
+    # An item travels on as long as it is on every list so far: as many places as the sites run on from 1.
+    passed = F.size(F.filter("at", lambda site, i: site == i + 1))
+    sent = held.groupBy("query").agg(F.sum(F.least(passed, F.col("sites") - 1)).cast("bigint").alias("sent"))
+    return queries.select("query").distinct().join(sent, "query", "left").select("query", F.coalesce("sent", F.lit(0)).cast("bigint").alias("shipped"))
+
+
+def bloom_search(posting: DataFrame, queries: DataFrame, bits_per_item: int = 10, probes: int = 3) -> DataFrame:
+    """Intersection by Bloom filters that travel instead of lists: query, bits, candidates, hits.
+
+    Each site sends the next one a filter of ``bits_per_item`` bits for each of its
+    candidates; a site's candidates are its items that pass the filter it was sent.  The
+    last site's candidates come back as postings and are checked against all lists.
+    """
+    sites = _sites(posting, queries, "smallest").join(posting, "term").select("query", "item", "site", "sites")
+    longest = queries.distinct().groupBy("query").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    here, bits, last = sites.where("site = 1"), None, None
+    for site in range(1, longest + 1):
+        here = materialize(here)
+        ended = here.where(F.col("sites") == site).select("query", "item")
+        last = ended if last is None else last.unionByName(ended)
+        onward = here.where(F.col("sites") > site)
+        size = onward.groupBy("query").agg((F.count(F.lit(1)) * bits_per_item).alias("bits"))
+        bits = size if bits is None else bits.unionByName(size)
+        places = F.explode(F.array(*[scattered(F.col("item"), i) for i in range(probes)]))
+        filters = onward.join(size, "query").select("query", "bits", places.alias("h")).select("query", F.pmod("h", "bits").alias("place")).distinct()
+        asked = sites.where(F.col("site") == site + 1).join(size, "query").select("query", "item", "site", "sites", "bits", F.posexplode(F.array(*[scattered(F.col("item"), i) for i in range(probes)])).alias("probe", "h"))
+        passing = asked.withColumn("place", F.pmod("h", "bits")).join(filters, ["query", "place"], "left_semi")
+        here = passing.groupBy("query", "item", "site", "sites").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == probes).drop("n")
+    found = keyword_search(posting, queries)
+    cost = bits.groupBy("query").agg(F.sum("bits").cast("bigint").alias("bits"))
+    back = last.groupBy("query").agg(F.count(F.lit(1)).alias("candidates"))
+    hits = last.join(found, ["query", "item"], "left_semi").groupBy("query").agg(F.count(F.lit(1)).alias("hits"))
+    joined = queries.select("query").distinct().join(cost, "query", "left").join(back, "query", "left").join(hits, "query", "left")
+    return joined.select("query", *[F.coalesce(c, F.lit(0)).cast("bigint").alias(c) for c in ("bits", "candidates", "hits")])
+
+
+#: Items of one list that one array may hold.
+LIST_ITEMS = 100_000
 
 
 def search_by_arrays(posting: DataFrame, queries: DataFrame) -> DataFrame:
-    """The same answers with posting lists as arrays, folded by intersection: query, item."""
-    lists = posting.join(queries.select("term").distinct(), "term", "left_semi").groupBy("term").agg(F.collect_list("item").alias("items"))
-    joined = queries.select("query", "term").distinct().join(lists, "term", "left").withColumn("items", F.coalesce("items", F.array().cast("array<string>")))
-    folded = joined.groupBy("query").agg(F.collect_list("items").alias("lists"))
+    """The same answers with posting lists as arrays, folded by intersection: query, item.
+
+    Lists are cut in slices by hash of the item, so many that the longest list fits
+    arrays of about ``LIST_ITEMS``; slices of one number are intersected.
+    """
+    wanted = posting.join(queries.select("term").distinct(), "term", "left_semi")
+    longest = wanted.groupBy("term").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    slices = max(1, -(-longest // LIST_ITEMS))
+    lists = wanted.groupBy("term", F.pmod(F.xxhash64("item"), F.lit(slices)).alias("slice")).agg(F.collect_list("item").alias("items"))
+    asked = queries.select("query", "term").distinct()
+    need = asked.groupBy("query").agg(F.count(F.lit(1)).alias("need"))
+    folded = asked.join(lists, "term").groupBy("query", "slice").agg(F.collect_list("items").alias("lists")).join(need, "query").where(F.size("lists") == F.col("need"))
     both = F.aggregate(F.slice("lists", 2, F.size("lists")), F.element_at("lists", 1), F.array_intersect)
     return folded.select("query", F.explode(both).alias("item"))
 
@@ -97,8 +148,7 @@ def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame
 
     copies: at most ``theta`` peers hold it.  term: its least frequent term is in at most
     ``theta`` items.  pair: its least frequent pair of terms is, of all pairs of its terms.
-    sample: at most ``theta`` copies on a fixed tenth (``share`` percent by hash) of the
-    peers.  results: a past query that returned it returned at most ``theta`` items.
+    sample: at most ``theta`` copies on a fixed ``share`` percent of the peers, by hash.  results: a past query that returned it returned at most ``theta`` items.
     random: ``share`` percent of the items by hash.
     """
     items = replicas.select("item").distinct()
@@ -110,14 +160,14 @@ def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame
     elif scheme == "pair":
         marked = _rare_pairs(posting, theta)
     elif scheme == "sample":
-        seen = replicas.where(F.crc32(F.col("peer").cast("binary")) % 100 < share * 3)
+        seen = replicas.where(scattered(F.col("peer")) % 100 < share)
         marked = replica_counts(seen).select("item", (F.col("copies") <= theta).alias("rare"))
         marked = items.join(marked, "item", "left").select("item", F.coalesce("rare", F.lit(True)).alias("rare"))
     elif scheme == "results":
         size = past_results.groupBy("query").agg(F.count_distinct("item").alias("n"))
         marked = past_results.join(size, "query").groupBy("item").agg((F.min("n") <= theta).alias("rare"))
     elif scheme == "random":
-        marked = items.select("item", (F.crc32(F.col("item").cast("binary")) % 100 < share).alias("rare"))
+        marked = items.select("item", (scattered(F.col("item")) % 100 < share).alias("rare"))
     else:
         raise ValueError(f"no scheme {scheme}")
     return items.join(marked, "item", "left").select("item", F.coalesce("rare", F.lit(False)).alias("rare"))
@@ -143,6 +193,50 @@ def recall(found: DataFrame, truth: DataFrame) -> DataFrame:
     return there.join(got, "query", "left").select("query", F.coalesce("found", F.lit(0)).alias("found"), "items", F.round(F.coalesce("found", F.lit(0)) / F.col("items"), 6).alias("recall"))
 
 
+def partial_deployment(replicas: DataFrame, posting: DataFrame, queries: DataFrame, near: DataFrame, theta: int, percents: list[int]) -> DataFrame:
+    """Recall when only some peers publish to the index: percent, answers, found, recall, published.
+
+    Peers publish the items they hold of which there are at most ``theta`` copies;
+    ``percent`` of the peers, by hash, take part.  ``near`` (item) is what flooding meets.
+    """
+    truth = materialize(keyword_search(posting, queries))
+    rare = replica_counts(replicas).where(F.col("copies") <= theta).select("item")
+    held = replicas.join(rare, "item").select("item", "peer", (scattered(F.col("peer")) % 100).alias("lot"))
+    first = held.groupBy("item").agg(F.min("lot").alias("lot"))
+    met = near.select("item", F.lit(True).alias("near")).distinct()
+    seen = truth.join(first, "item", "left").join(met, "item", "left")
+    # A stated, short list of percentages.
+    steps = F.explode(F.array(*[F.lit(p).cast("bigint") for p in percents])).alias("percent")
+    swept = seen.select("query", "item", "lot", "near", steps)
+    hit = F.coalesce(F.col("near"), F.lit(False)) | F.coalesce(F.col("lot") < F.col("percent"), F.lit(False))
+    out = swept.groupBy("percent").agg(F.count(F.lit(1)).alias("answers"), F.sum(hit.cast("bigint")).alias("found"))
+    terms = posting.groupBy("item").agg(F.count(F.lit(1)).alias("terms"))
+    sent = held.join(terms, "item").select("lot", "terms", steps).where(F.col("lot") < F.col("percent")).groupBy("percent").agg(F.sum("terms").alias("published"))
+    return out.join(sent, "percent", "left").select("percent", "answers", "found", F.round(F.col("found") / F.col("answers"), 6).alias("recall"), F.coalesce("published", F.lit(0)).cast("bigint").alias("published"))
+
+
+def recall_of_designs(edges: DataFrame, start: int, ttl: int, files: DataFrame, posting: DataFrame, queries: DataFrame, rare: DataFrame) -> DataFrame:
+    """Flooding alone, the index for rare items alone, both, and a full index: design, queries, found, recall (mean per query), latency (hops to the first result).
+
+    An index answers a query in two hops (ask, answer) of the structured overlay's
+    service; flooding at the depth of the nearest holder.  Latency is the mean over the
+    queries that get any result.
+    """
+    truth = materialize(keyword_search(posting, queries))
+    reached, _ = flood(edges, start, ttl)
+    depth = materialize(reached.join(files, "id").groupBy("item").agg(F.min("hop").alias("hop")))
+    flooded = truth.join(depth, "item").select("query", "item", "hop")
+    indexed = truth.join(rare.where("rare").select("item"), "item", "left_semi").withColumn("hop", F.lit(2).cast("bigint"))
+    out = None
+    for name, found in (("flood", flooded), ("index of rare", indexed), ("hybrid", flooded.unionByName(indexed)), ("full index", truth.withColumn("hop", F.lit(2).cast("bigint")))):
+        each = recall(found, truth)
+        first = found.groupBy("query").agg(F.min("hop").alias("hop"))
+        row = each.join(first, "query", "left").agg(F.count(F.lit(1)).alias("queries"), F.sum("found").cast("bigint").alias("found"), F.round(F.avg(F.col("found") / F.col("items")), 6).alias("recall"), F.round(F.avg("hop"), 6).alias("latency"))
+        row = row.select(F.lit(name).alias("design"), "queries", "found", "recall", "latency")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def hybrid_model(histogram: DataFrame, peers: int, reached: int, thetas: list[int]) -> DataFrame:
     """Expected recall and publish overhead over thresholds: theta, recall, published.
 

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from netrecur.functions.metrics import Metric
-from netrecur.functions.vectors import sub_paths, suffixes
+from netrecur.functions.vectors import hops_of, sub_paths, suffixes
+from netrecur.operators.routes import Ids, id_frame, only, routes
 from netrecur.plans.ledger import Ledger
+from netrecur.plans.fixpoint import partitions_for
 from netrecur.plans.storage import loop_settings, materialize
 from netrecur.sources.graphs import clean
 
@@ -15,17 +17,31 @@ ROUTE = "src bigint, dst bigint, cost bigint, path array<bigint>"
 
 
 class RouteCache:
-    """Best known routes by (src, dst), as answers leave them on the way back."""
+    """Best known routes by (src, dst), as answers leave them on the way back.
 
-    def __init__(self, spark):
-        self.spark = spark
+    With ``edges`` and a metric the cost of every kept part is that of its own links;
+    without, links.
+    """
+
+    def __init__(self, spark, edges: DataFrame | None = None, metric: Metric | None = None):
+        self.spark, self.metric = spark, metric or Metric.hops()
+        self.links = None if edges is None else materialize(self.metric.weighted(clean(edges), None).groupBy("src", "dst").agg(F.min(self.metric.signed(F.col("w"))).alias("w")))
         self.table = spark.createDataFrame([], ROUTE)
 
     def put(self, answers: DataFrame, parts: str = "suffix") -> None:
-        """Keep each answer and its suffixes, or all its parts, with their own cost (``prefix costs`` from hop counts)."""
-        pieces = answers.select(F.explode(suffixes(F.col("path")) if parts == "suffix" else sub_paths(F.col("path"))).alias("path"))
-        new = pieces.select(F.element_at("path", 1).alias("src"), F.element_at("path", -1).alias("dst"), (F.size("path") - 1).cast("bigint").alias("cost"), "path")
-        merged = self.table.unionByName(new).groupBy("src", "dst").agg(F.min(F.struct("cost", "path")).alias("b")).select("src", "dst", "b.cost", "b.path")
+        """Keep each answer and its suffixes, or all its parts, with their own cost."""
+        pieces = answers.select(F.explode(suffixes(F.col("path")) if parts == "suffix" else sub_paths(F.col("path"))).alias("path")).distinct()
+        if self.links is None:
+            priced = pieces.withColumn("cost", (F.size("path") - 1).cast("bigint"))
+        else:
+            # A path's links are as many as its length: small groups, folded in order of position.
+            steps = pieces.select("path", F.explode(hops_of(F.col("path"))).alias("h")).select("path", F.col("h.pos").alias("pos"), F.col("h.src").alias("src"), F.col("h.dst").alias("dst"))
+            found = steps.join(self.links, ["src", "dst"]).groupBy("path").agg(F.array_sort(F.collect_list(F.struct("pos", "w"))).alias("ws"))
+            first = self.metric.signed(F.element_at("ws", 1)["w"])
+            priced = found.select("path", F.aggregate(F.slice("ws", 2, F.size("ws")), first, lambda total, x: self.metric.combine(total, self.metric.signed(x["w"]))).alias("cost"))
+        new = priced.select(F.element_at("path", 1).alias("src"), F.element_at("path", -1).alias("dst"), "cost", "path")
+        rank = F.struct(self.metric.signed(F.col("cost")).alias("rank"), "path", "cost")
+        merged = self.table.unionByName(new).groupBy("src", "dst").agg(F.min(rank).alias("b")).select("src", "dst", "b.cost", "b.path")
         self.table = materialize(merged)
 
     def get(self, ids: DataFrame) -> DataFrame:
@@ -60,7 +76,7 @@ def answer_pairs(edges: DataFrame, pairs: DataFrame, share: bool = True, batch:
         done = spark.createDataFrame([], "query_id bigint, path array<bigint>")
         open_ids = asked.select("query_id")
         messages = probes = hits = 0
-        with loop_settings(spark, min(8, int(spark.conf.get("spark.sql.shuffle.partitions")))):
+        with loop_settings(spark, partitions_for(links, links.count())):
             front, depth = materialize(front), 0
             while front.head(1):
                 if share:
@@ -92,6 +108,56 @@ def answer_pairs(edges: DataFrame, pairs: DataFrame, share: bool = True, batch:
     return answers, spark.createDataFrame(costs, "batch int, queries bigint, messages bigint, probes bigint, hits bigint")
 
 
+def sequential_costs(edges: DataFrame, queries: DataFrame) -> DataFrame:
+    """What pair queries cost if they are asked one after another: run, queries, messages, hits.
+
+    ``queries`` is (run, query_id, src, dst, share).  A query walks forward from its source
+    until no shorter route can be left; each improvement it ships is a message, and the
+    answer one more.  With ``share`` every answer leaves its suffixes on the way back, and
+    a walk goes no further where an earlier answer of its run left a route to its goal; a
+    query that meets one is a hit.
+
+    An answer is the route of fewest links and least vector, however it was found.  So the
+    answers alone tell which vertices know a route when a query starts, and all queries of
+    all runs are walked in one loop, without waiting for each other.
+    """
+    links = materialize(clean(edges).select(F.col("src").alias("e_src"), F.col("dst").alias("e_dst")).distinct())
+    asked = materialize(queries.where("src != dst"))
+    answers, _ = routes(edges, Metric.hops(), dests=asked.select(F.col("dst").alias("id")).distinct(), recursion="right")
+    found = materialize(asked.join(answers.select("src", "dst", F.col("cost").alias("n"), "path"), ["src", "dst"]))
+    steps = found.where("share").select("run", F.col("dst").alias("goal"), "query_id", "n", F.posexplode("path").alias("pos", "at")).where("pos < n")
+    # Suffixes of such routes are such routes, so every vertex has one, from the first answer that passed it on.
+    known = materialize(steps.groupBy("run", "goal", "at").agg(F.min("query_id").alias("since"), F.min(F.col("n") - F.col("pos")).alias("left")))
+    p = partitions_for(links, asked.count())
+    messages, met = None, None
+    with loop_settings(edges.sparkSession, p):
+        placed = materialize(links.repartition(p, "e_src"))
+        known = materialize(known.repartition(p, "at").withColumnsRenamed({"run": "k_run", "goal": "k_goal", "at": "k_at"}))
+        front = materialize(found.select("run", "query_id", F.col("dst").alias("goal"), F.col("src").alias("at"), "n", "share", F.lit(False).alias("helped")).repartition(p, "at"))
+        seen, depth = front.select("run", "query_id", "at"), 0
+        while front.head(1):
+            probe = (F.col("run") == F.col("k_run")) & (F.col("goal") == F.col("k_goal")) & (F.col("at") == F.col("k_at")) & (F.col("since") < F.col("query_id"))
+            probed = materialize(front.join(known, probe, "left").select(*front.columns, "left"))
+            stopped = probed.where("left is not null")
+            met = stopped.select("run", "query_id") if met is None else met.unionByName(stopped.select("run", "query_id"))
+            # A route of n links is known once a stop lies on one; the last step is then not taken.
+            helped = stopped.where(F.col("left") + depth == F.col("n")).select(F.col("run").alias("h_run"), F.col("query_id").alias("h_query")).distinct()
+            open_ends = probed.where("left is null").drop("left").join(helped, (F.col("run") == F.col("h_run")) & (F.col("query_id") == F.col("h_query")), "left")
+            active = open_ends.withColumn("helped", F.col("helped") | F.col("h_run").isNotNull()).drop("h_run", "h_query").where((F.col("n") > depth + 1) | (F.col("n") == depth + 1) & ~F.col("helped"))
+            moved = active.join(placed, F.col("at") == F.col("e_src")).select("run", "query_id", "goal", F.col("e_dst").alias("at"), "n", "share", "helped").repartition(p, "at")
+            shipped = materialize(moved.join(seen, ["run", "query_id", "at"], "left_anti"))
+            counted = materialize(shipped.groupBy("run").agg(F.count(F.lit(1)).alias("m")))
+            messages = counted if messages is None else messages.unionByName(counted)
+            # A walk ends where its goal is: nothing as far away is looked at.
+            front = materialize(shipped.where((F.col("at") != F.col("goal")) & (F.col("n") > depth + 1)).distinct())
+            seen = materialize(seen.unionByName(shipped.select("run", "query_id", "at").distinct()))
+            depth += 1
+    base = found.groupBy("run").agg(F.count(F.lit(1)).alias("queries"))
+    sent = messages.groupBy("run").agg(F.sum("m").alias("m")) if messages is not None else base.select("run", F.lit(0).alias("m"))
+    hits = met.distinct().groupBy("run").agg(F.count(F.lit(1)).alias("hits")) if met is not None else base.select("run", F.lit(0).alias("hits"))
+    return base.join(sent, "run", "left").join(hits, "run", "left").select("run", "queries", (F.coalesce("m", F.lit(0)) + F.col("queries")).cast("bigint").alias("messages"), F.coalesce("hits", F.lit(0)).cast("bigint").alias("hits"))
+
+
 def merged_best_paths(edges: DataFrame, metrics: list[Metric], sources=None, recursion: str = "right") -> tuple[DataFrame, Ledger]:
     """One exploration for several metrics: src, dst, metric, cost.
 
@@ -161,11 +227,37 @@ def _undominated(frame: DataFrame, values: list[str]) -> DataFrame:
     return packed.select("src", "dst", F.explode(F.filter("facts", lambda f: ~beaten(f))).alias("f")).select("src", "dst", *[F.col(f"f.{v}").alias(v) for v in values])
 
 
-def metric_correlation(edges: DataFrame, columns: list[str]) -> DataFrame:
-    """Pearson correlation of every two metric columns over the links: a, b, corr (rounded to 6)."""
-    pairs = [(a, b) for i, a in enumerate(columns) for b in columns[i + 1 :]]
-    row = edges.agg(*[F.round(F.corr(a, b), 6).alias(f"c{i}") for i, (a, b) in enumerate(pairs)])
-    return row.select(F.explode(F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b"), F.col(f"c{i}").alias("corr")) for i, (a, b) in enumerate(pairs)])).alias("r")).select("r.*")
+def _ranks(frame: DataFrame, column: str) -> DataFrame:
+    """``frame`` with the mean rank of its value; only the distinct values are sorted, with their counts."""
+    counts = frame.groupBy(F.col(column).alias("__v")).agg(F.count(F.lit(1)).alias("__n"))
+    before = F.sum("__n").over(Window.orderBy("__v").rowsBetween(Window.unboundedPreceding, -1))
+    ranked = counts.select("__v", (F.coalesce(before, F.lit(0)) + (F.col("__n") + 1) / 2).alias(f"__r_{column}"))
+    return frame.join(ranked, F.col(column) == F.col("__v")).drop("__v")
+
+
+def metric_correlation(rows: DataFrame, columns: list[str], method: str = "value") -> DataFrame:
+    """Correlation of every two metric columns over links or paths: a, b, corr (rounded to 6).
+
+    ``method`` value is Pearson's, rank that of the ranks (equal values share their mean rank).
+    """
+    names = columns
+    if method == "rank":
+        for c in columns:
+            rows = _ranks(rows, c)
+        names = [f"__r_{c}" for c in columns]
+    pairs = [(i, j) for i in range(len(columns)) for j in range(i + 1, len(columns))]
+    row = rows.agg(*[F.round(F.corr(names[i], names[j]), 6).alias(f"c{k}") for k, (i, j) in enumerate(pairs)])
+    return row.select(F.explode(F.array(*[F.struct(F.lit(columns[i]).alias("a"), F.lit(columns[j]).alias("b"), F.col(f"c{k}").alias("corr")) for k, (i, j) in enumerate(pairs)])).alias("r")).select("r.*")
+
+
+def path_correlation(edges: DataFrame, metrics: list[Metric], method: str = "value") -> DataFrame:
+    """Correlation over pairs of ends of the best values by different metrics: a, b, corr."""
+    joined = None
+    for i, m in enumerate(metrics):
+        best = routes(edges, m, vector=False)[0].select("src", "dst", F.col("cost").alias(f"m{i}"))
+        joined = best if joined is None else joined.join(best, ["src", "dst"])
+    names = F.create_map(*[F.lit(x) for i, m in enumerate(metrics) for x in (f"m{i}", m.name)])
+    return metric_correlation(materialize(joined), [f"m{i}" for i in range(len(metrics))], method).select(names[F.col("a")].alias("a"), names[F.col("b")].alias("b"), "corr")
 
 
 def should_merge(edges: DataFrame, a: str, b: str, least: float = 0.5) -> bool:
@@ -174,9 +266,17 @@ def should_merge(edges: DataFrame, a: str, b: str, least: float = 0.5) -> bool:
     return value is not None and value["corr"] is not None and abs(value["corr"]) >= least
 
 
-def share_ratio(ledger: Ledger, askers: int, vertices: int) -> float:
-    """Facts of a right recursion that more than one asker uses: with every vertex asking, all of them."""
-    return min(1.0, askers / max(vertices, 1)) if ledger.plan.startswith("right") else 0.0
+def share_ratio(found: DataFrame, askers: Ids) -> DataFrame:
+    """How far the routes of the askers rest on common facts: used, shared, ratio.
+
+    A route rests on the best route of each vertex it passes to the same end.  ``used``
+    are the facts that any asker's routes rest on, ``shared`` those of two askers or more.
+    """
+    own = only(found, "src", id_frame(found.sparkSession, askers))
+    facts = own.select(F.col("src").alias("asker"), "dst", F.posexplode("path").alias("pos", "at"), F.size("path").alias("n")).where("pos < n - 1")
+    by = facts.groupBy("at", "dst").agg(F.count_distinct("asker").alias("askers"))
+    row = by.agg(F.count(F.lit(1)).alias("used"), F.coalesce(F.sum((F.col("askers") > 1).cast("bigint")), F.lit(0)).alias("shared"))
+    return row.select("used", "shared", F.round(F.coalesce(F.try_divide("shared", "used"), F.lit(0.0)), 6).alias("ratio"))
 
 
 def reach_count(edges: DataFrame) -> DataFrame:

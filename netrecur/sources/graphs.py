@@ -143,21 +143,6 @@ def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pages.select("page_id", host.alias("host"), F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit('href="(/[^"]+)"'), 1))).alias("anchor"))
 
 
-def page_graph(spark: SparkSession, sf_dir: str, max_df: int = 8) -> DataFrame:
-    """Pages that share an anchor used by at most ``max_df`` pages; on larger tables no anchor is that rare (see ``page_links``)."""
-    links = page_links(spark, sf_dir)
-    rare = links.groupBy("anchor").agg(F.count(F.lit(1)).alias("df")).where(F.col("df") <= max_df)
-    kept = links.join(rare, "anchor").select("page_id", "anchor")
-    both = kept.select(F.col("page_id").alias("src"), "anchor").join(kept.select(F.col("page_id").alias("dst"), "anchor"), "anchor")
-    return both.where("src != dst").select("src", "dst").distinct().withColumn("cost", F.lit(1).cast("bigint"))
-
-
-PAGE_SQL = """
-links AS (SELECT DISTINCT page_id, regexp_extract(url, '://([^/?#]*)', 1) AS host, unnest(regexp_extract_all(html, 'href="(/[^"]+)"', 1)) AS anchor FROM pages),
-rare AS (SELECT anchor FROM links GROUP BY anchor HAVING count(*) <= 8),
-kept AS (SELECT DISTINCT page_id, anchor FROM links JOIN rare USING (anchor)),
-edge AS (SELECT DISTINCT x.page_id AS src, y.page_id AS dst, CAST(1 AS BIGINT) AS cost FROM kept x JOIN kept y ON x.anchor = y.anchor AND x.page_id <> y.page_id)"""
-
 #: The page-anchor graph over all anchors: pages are linked by any anchor they share.
 ANCHOR_SQL = """
 links AS (SELECT DISTINCT page_id, regexp_extract(url, '://([^/?#]*)', 1) AS host, unnest(regexp_extract_all(html, 'href="(/[^"]+)"', 1)) AS anchor FROM pages)"""
@@ -181,8 +166,32 @@ def peer_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 FILES_SQL = "replica AS (SELECT DISTINCT source AS peer, md5(coalesce(text, '')) AS item FROM documents)"
 
 
-def asking(edges: DataFrame, count: int) -> list[int]:
-    """The first ``count`` vertices of a scattered order: the askers of an experiment, a stated small list."""
+def placed(ids: DataFrame, order: list) -> DataFrame:
+    """``ids`` with ``place`` (from 0) in the stated order: sorted by ranges, each range counted on its own."""
+    parts = ids.repartitionByRange(*order).select("*", F.spark_partition_id().alias("__part"))
+    parts = parts.withColumn("__at", F.row_number().over(Window.partitionBy("__part").orderBy(*order)))
+    sizes = parts.groupBy("__part").agg(F.max("__at").alias("n"))
+    # One row per range: as many as shuffle partitions.
+    before = sizes.select(F.col("__part").alias("__b"), F.coalesce(F.sum("n").over(Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("__before"))
+    return parts.join(F.broadcast(before), F.col("__part") == F.col("__b")).select(*ids.columns, (F.col("__at") - 1 + F.col("__before")).alias("place"))
+
+
+def askers(edges: DataFrame, count: int | None = None, by: int = 7919) -> DataFrame:
+    """(id, place): vertices in a scattered order; the first ``count`` are the askers of an experiment."""
     ids = edges.select(F.col("src").alias("id")).union(edges.select("dst")).distinct()
-    n = ids.count()
-    return [r["id"] for r in ids.orderBy(F.col("id") * 7919 % n, "id").limit(count).collect()]
+    order = placed(ids, [F.col("id") * by % F.lit(ids.count()), F.col("id")])
+    return order if count is None else order.where(F.col("place") < count)
+
+
+def asking(edges: DataFrame, count: int) -> list[int]:
+    """The ids of ``askers`` as a list, for a stated small number."""
+    return [r["id"] for r in askers(edges, count).orderBy("place").collect()]
+
+
+CONNECTED_SQL = OVERLAY_SQL.replace("edge AS", "loose AS") + """,
+every AS (SELECT CAST(unnest(range(least(1000, count(*)))) AS BIGINT) AS id FROM part),
+label(id, least) USING KEY (id) AS (SELECT id, id FROM every
+  UNION SELECT e.dst, min(x.least) FROM label x JOIN loose e ON e.src = x.id JOIN recurring.label r ON r.id = e.dst WHERE x.least < r.least GROUP BY e.dst),
+giant AS (SELECT least FROM label GROUP BY least ORDER BY count(*) DESC, least LIMIT 1),
+repair AS (SELECT DISTINCT l.least AS a, g.least AS b FROM label l, giant g WHERE l.least <> g.least),
+edge AS (SELECT src, dst, cost FROM loose UNION ALL SELECT a, b, CAST(1 AS BIGINT) FROM repair UNION ALL SELECT b, a, CAST(1 AS BIGINT) FROM repair)"""
