@@ -15,12 +15,12 @@ from pyspark.sql import functions as F
 from netrecur.functions.metrics import Metric
 from netrecur.operators import monitor, routes, workloads
 from netrecur.plans.storage import materialize
-from netrecur.queries import QUERIES
+from netrecur.catalog import QUERIES
 from netrecur.sources import graphs
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-TIMED = ("reach_square_nation", "best_sum", "best_left", "best_delay", "dv_next_hop", "policy_best", "merged_short_wide", "live_links_asof", "horizon_stats", "posting_index", "keyword_and", "replica_histogram", "crawl_depth_all", "datalog_best")
+TIMED = ("reach_square_nation", "best_sum", "best_left", "best_delay", "dv_next_hop", "policy_best", "merged_short_wide", "live_links_asof", "horizon_stats", "posting_index", "keyword_and", "replica_histogram", "crawl_depth", "datalog_best")
 
 
 def main() -> None:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from netrecur.functions.hashing import scattered_sql
 from netrecur.functions.metrics import Metric
 from netrecur.functions.vectors import shown
 from netrecur.operators import crawl, dynamics, monitor, overlay, policy, routes, search, sharing, workloads
@@ -72,8 +73,8 @@ PAIR = ("src", "dst")
 for _name, _options, _where in (
     ("reach_pairs", {}, ""),
     ("reach_bound_source", {"sources": [3], "recursion": "left"}, "WHERE src = 3"),
-    ("reach_bound_dest", {"dests": [5]}, "WHERE dst = 5"),
-    ("reach_both", {"sources": [3], "dests": [5], "restrict": "both"}, "WHERE src = 3 AND dst = 5"),
+    ("reach_bound_dest", {"dests": [12]}, "WHERE dst = 12"),
+    ("reach_both", {"sources": [3], "dests": [12], "restrict": "both"}, "WHERE src = 3 AND dst = 12"),
     ("reach_magic", {"sources": [3, 7], "restrict": "source"}, "WHERE src IN (3, 7)"),
     ("reach_square_nation", {"recursion": "square"}, ""),
 ):
@@ -81,9 +82,7 @@ for _name, _options, _where in (
 
 ORDERS = graphs.ORDER_SQL
 query("reach_right", recursive(ORDERS, REACH, "SELECT * FROM reach"))(lambda spark, sf: routes.closure(graphs.order_chain(spark, sf))[0])
-query("reach_left", recursive(ORDERS, askers(20), REACH, "SELECT * FROM reach WHERE src IN (SELECT id FROM askers)"))(
-    lambda spark, sf: (lambda g: routes.closure(g, sources=graphs.asking(g, 20), recursion="left")[0])(graphs.order_chain(spark, sf).persist())
-)
+query("reach_left", recursive(ORDERS, REACH, "SELECT * FROM reach"))(lambda spark, sf: routes.closure(graphs.order_chain(spark, sf), recursion="left")[0])
 query("reach_square", recursive(graphs.EVENT_SQL, REACH, "SELECT * FROM reach"))(lambda spark, sf: routes.closure(graphs.event_chain(spark, sf), recursion="square")[0])
 
 # Paths.
@@ -102,15 +101,13 @@ query("best_left", _VECTOR_SQL)(lambda spark, sf: _vectors(routes.best_path(nati
 query("best_square", _VECTOR_SQL)(lambda spark, sf: _vectors(routes.best_path(nation(spark, sf), recursion="square")))
 for _name, _options, _where in (
     ("best_magic_source", {"sources": [3, 7], "restrict": "source"}, "src IN (3, 7)"),
-    ("best_magic_dest", {"dests": [5, 8], "restrict": "dest"}, "dst IN (5, 8)"),
-    ("best_magic_both", {"sources": [3, 7], "dests": [5, 8], "restrict": "both", "recursion": "left"}, "src IN (3, 7) AND dst IN (5, 8)"),
+    ("best_magic_dest", {"dests": [9, 12], "restrict": "dest"}, "dst IN (9, 12)"),
+    ("best_magic_both", {"sources": [3, 7], "dests": [9, 12], "restrict": "both", "recursion": "left"}, "src IN (3, 7) AND dst IN (9, 12)"),
 ):
     query(_name, f"{_VECTOR_SQL} WHERE {_where}")(lambda spark, sf, o=_options: _vectors(routes.best_path(nation(spark, sf), **o)))
 query("qos_bound", f"{_VECTOR_SQL} WHERE b.c < 400000")(lambda spark, sf: _vectors(routes.best_path(nation(spark, sf), bound=400000)))
 query("best_hops", recursive(O, keyed("CAST(1 AS BIGINT)"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.routes(graphs.overlay(spark, sf), Metric.hops(), vector=False)[0])
-query("best_delay", recursive(O, askers(20), keyed("@delay"), "SELECT src, dst, cost FROM best WHERE src IN (SELECT id FROM askers)"))(
-    lambda spark, sf: (lambda g: routes.routes(g, Metric.sum("delay"), sources=graphs.asking(g, 20), recursion="left", vector=False)[0])(graphs.overlay(spark, sf).persist())
-)
+query("best_delay", recursive(O, keyed("@delay"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.routes(graphs.overlay(spark, sf), Metric.sum("delay"), recursion="left", vector=False)[0])
 query("best_loss", recursive(N, keyed("@loss_pct"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.routes(nation(spark, sf), Metric.sum("loss_pct"), vector=False)[0])
 query("best_bottleneck", recursive(N, keyed("@bandwidth", "least({w}, {c})", ">", "max"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.routes(nation(spark, sf), Metric.bottleneck(), vector=False)[0])
 query("best_bottleneck_vector", recursive(N, keyed("@bandwidth", "least({w}, {c})", ">", "max"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.best_path(nation(spark, sf), Metric.bottleneck()).select("src", "dst", "cost"))
@@ -133,7 +130,7 @@ _HOPS_SQL = recursive(
 )
 query("dv_next_hop", _HOPS_SQL)(lambda spark, sf: routes.distance_vector(nation(spark, sf)))
 query("dv_batched", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.distance_vector_batched(nation(spark, sf))[0])
-query("dv_central", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.routes(nation(spark, sf).coalesce(1), vector=False)[0])
+query("dv_central", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: routes.routes(nation(spark, sf), vector=False, execution="central")[0])
 
 # Policies: nation n excludes (n * 7 + 3) % 25.
 _BANNED = "banned AS (SELECT CAST(n_nationkey AS BIGINT) AS src, CAST((n_nationkey * 7 + 3) % 25 AS BIGINT) AS excluded FROM nation WHERE n_nationkey <> (n_nationkey * 7 + 3) % 25)"
@@ -168,7 +165,6 @@ query(
 )(lambda spark, sf: policy.best_permitted(nation(spark, sf), exclusions(spark, sf)).select("src", "dst", "cost"))
 query("must_pass_any", recursive(N, enumerated(), f"SELECT {_PATH_ROW} FROM paths WHERE list_has_any(path, [3, 7])"))(lambda spark, sf: _rows(policy.must_pass(_listed(spark, sf), [3, 7])))
 query("must_pass_all", recursive(N, enumerated(), f"SELECT {_PATH_ROW} FROM paths WHERE list_has_all(path, [3, 7])"))(lambda spark, sf: _rows(policy.must_pass(_listed(spark, sf), [3, 7], "all")))
-query("distrust")(lambda spark, sf: policy.best_trusted(nation(spark, sf), exclusions(spark, sf).withColumnsRenamed({"src": "by", "excluded": "reporter"})).select("src", "dst", "path", "cost"))
 
 
 def _ends(g: DataFrame) -> tuple[int, int]:
@@ -176,33 +172,31 @@ def _ends(g: DataFrame) -> tuple[int, int]:
     return row["a"], row["b"]
 
 
-query("disjoint_node_k3")(lambda spark, sf: (lambda g: policy.disjoint_paths(g, *_ends(g), 3))(nation(spark, sf)))
-query("disjoint_edge_k3")(lambda spark, sf: (lambda g: policy.disjoint_paths(g, *_ends(g), 3, kind="edge"))(nation(spark, sf)))
 
 # Sharing.
 query("merged_short_wide", recursive(N, keyed("@cost", name="short"), keyed("@bandwidth", "least({w}, {c})", ">", "max", "wide"), "SELECT src, dst, 'sum(cost)' AS metric, cost FROM short UNION ALL SELECT src, dst, 'bottleneck(bandwidth)', cost FROM wide"))(
     lambda spark, sf: sharing.merged_best_paths(nation(spark, sf), [Metric.sum(), Metric.bottleneck()])[0]
 )
 query("metric_corr", recursive(graphs.HANDOFF_SQL, "SELECT 'delay' AS a, 'bandwidth' AS b, round(corr(delay, bandwidth), 6) AS corr FROM edge"))(lambda spark, sf: sharing.metric_correlation(graphs.supplier_handoff(spark, sf), ["delay", "bandwidth"]))
-_LAYERS = "layers AS (SELECT y.cost AS round, x.dst AS goal, y.src AS origin FROM best x JOIN edge e ON e.dst = x.src JOIN best y ON y.src = e.src AND y.dst = x.dst AND y.cost = x.cost + 1)"
-query("ledger_right", recursive(O, keyed("CAST(1 AS BIGINT)"), _LAYERS, "SELECT round, count(*) AS shipped FROM layers GROUP BY round"))(
+LAYERS = "layers AS (SELECT y.cost AS round, x.dst AS goal, y.src AS origin FROM best x JOIN edge e ON e.dst = x.src JOIN best y ON y.src = e.src AND y.dst = x.dst AND y.cost = x.cost + 1)"
+query("ledger_right", recursive(O, keyed("CAST(1 AS BIGINT)"), LAYERS, "SELECT round, count(*) AS shipped FROM layers GROUP BY round"))(
     lambda spark, sf: routes.routes(graphs.overlay(spark, sf), Metric.hops(), vector=False)[1].frame(spark).where("round > 1 and shipped > 0").select(F.col("round").cast("bigint").alias("round"), "shipped")
 )
 # The overlay is undirected, so left messages of an asker are the right messages towards it.
 query(
     "askers_overhead",
     recursive(
-        O, askers(20), keyed("CAST(1 AS BIGINT)"), _LAYERS,
+        O, askers(20), keyed("CAST(1 AS BIGINT)"), LAYERS,
         """few AS (SELECT count(*) AS shipped FROM layers WHERE goal IN (SELECT id FROM askers)), found AS (SELECT count(*) AS n FROM best WHERE src IN (SELECT id FROM askers)), whole AS (SELECT count(*) AS shipped FROM layers)""",
         "SELECT 'right' AS plan, whole.shipped AS messages FROM whole UNION ALL SELECT 'left_none', few.shipped FROM few UNION ALL SELECT 'left_all', few.shipped + found.n FROM few, found",
     ),
 )(lambda spark, sf: workloads.overhead_by_askers(graphs.overlay(spark, sf), [20])[0].select("plan", "messages"))
-query("sharing_one_percent")(lambda spark, sf: workloads.benefit_of_sharing(graphs.overlay(spark, sf).persist(), 64, 0.01).select("mode", "queries", "messages"))
-query("reach_sketch")(lambda spark, sf: sharing.reach_count(graphs.order_chain(spark, sf)).agg(F.sum("reach").alias("reach"), F.count(F.lit(1)).alias("ids")))
+# Sketches of few ids count exactly: no vertex of this graph reaches more than a few dozen.
+query("reach_sketch", recursive(ORDERS, REACH, "SELECT src AS id, count(*) AS reach FROM reach GROUP BY src"))(lambda spark, sf: sharing.reach_count(graphs.order_chain(spark, sf)))
 
 # Dynamic networks.
 _AS_OF = "2024-01-20"
-_LAST = f"last AS (SELECT src, dst, cost, up, ts FROM feed WHERE ts <= TIMESTAMP '{_AS_OF}' QUALIFY row_number() OVER (PARTITION BY src, dst ORDER BY ts DESC, event_id DESC) = 1)"
+LAST_SQL = _LAST = f"last AS (SELECT src, dst, cost, up, ts FROM feed WHERE ts <= TIMESTAMP '{_AS_OF}' QUALIFY row_number() OVER (PARTITION BY src, dst ORDER BY ts DESC, event_id DESC) = 1)"
 _LIVE = f"live AS (SELECT src, dst, cost, ts AS seen_at, ts + INTERVAL 5 DAYS AS expires_at FROM last WHERE up AND ts + INTERVAL 5 DAYS > TIMESTAMP '{_AS_OF}')"
 query("live_links_asof", recursive(graphs.FEED_SQL, _LAST, _LIVE, "SELECT * FROM live"))(lambda spark, sf: dynamics.live_links(graphs.event_feed(spark, sf), _AS_OF, "5 DAYS"))
 _HELD = f"held AS (SELECT src, dst, max(ts) AS up_ts FROM feed WHERE up AND ts <= TIMESTAMP '{_AS_OF}' GROUP BY src, dst), both_ends AS (SELECT h.*, l.up FROM held h JOIN last l USING (src, dst))"
@@ -222,6 +216,10 @@ def _incremental(g: DataFrame) -> DataFrame:
     back = g.select(F.col("dst").alias("src"), F.col("src").alias("dst"), (F.col("cost") * 2).alias("cost"))
     kept = dynamics.IncrementalRoutes(g)
     kept.apply_inserts(back)
+    # A back link that has a forward twin is one link with it; only the others go.
+    kept.remove(back.join(g.select("src", "dst"), ["src", "dst"], "left_anti"))
+    kept.update(g.select("src", "dst", "cost"))
+    kept.apply_inserts(back)
     return kept.state.select("src", "dst", "cost")
 
 
@@ -234,9 +232,9 @@ query("stream_last_reports", recursive(graphs.FEED_SQL, _LAST_ALL))(
 query("diameter", recursive(N, keyed("CAST(1 AS BIGINT)"), "SELECT max(cost) AS diameter FROM best"))(lambda spark, sf: monitor.diameter(nation(spark, sf)))
 query("avg_path_length", recursive(N, keyed("CAST(1 AS BIGINT)"), "SELECT round(avg(cost), 6) AS avg_hops, count(*) AS pairs FROM best"))(lambda spark, sf: monitor.average_path_length(nation(spark, sf)))
 query("path_count_h5", recursive(N, enumerated(), "SELECT count(*) AS paths FROM paths WHERE src = (SELECT min(src) FROM edge) AND dst = (SELECT max(dst) FROM edge)"))(lambda spark, sf: (lambda g: monitor.path_count(g, *_ends(g), STEPS))(nation(spark, sf)))
-_WITHIN = "steps AS (SELECT id AS src, id, CAST(0 AS BIGINT) AS hops FROM ids UNION SELECT s.src, e.dst, s.hops + 1 FROM steps s JOIN edge e ON e.src = s.id WHERE s.hops < 2), within2 AS (SELECT src, id, min(hops) AS hops FROM steps GROUP BY src, id)"
-query("horizon_h2", recursive(O, VERTICES, _WITHIN, "SELECT * FROM within2"))(lambda spark, sf: monitor.horizon(graphs.overlay(spark, sf), 2))
-_PEERS = "files AS (SELECT CAST(i.id AS BIGINT) AS id, r.item FROM ids i JOIN replica r ON r.peer = 'src' || (i.id % 25))"
+WITHIN = "steps AS (SELECT id AS src, id, CAST(0 AS BIGINT) AS hops FROM ids UNION SELECT s.src, e.dst, s.hops + 1 FROM steps s JOIN edge e ON e.src = s.id WHERE s.hops < 2), within2 AS (SELECT src, id, min(hops) AS hops FROM steps GROUP BY src, id)"
+query("horizon_h2", recursive(O, VERTICES, WITHIN, "SELECT * FROM within2"))(lambda spark, sf: monitor.horizon(graphs.overlay(spark, sf), 2))
+PEERS = "files AS (SELECT CAST(i.id AS BIGINT) AS id, r.item FROM ids i JOIN replica r ON r.peer = 'src' || (i.id % 25))"
 
 
 def peer_vertices(spark: SparkSession, sf: str, g: DataFrame) -> DataFrame:
@@ -252,7 +250,7 @@ def _horizon_stats(spark, sf):
 query(
     "horizon_stats",
     recursive(
-        O, VERTICES, _WITHIN, graphs.FILES_SQL, _PEERS, "held AS (SELECT id, count(*) AS n FROM files GROUP BY id)",
+        O, VERTICES, WITHIN, graphs.FILES_SQL, PEERS, "held AS (SELECT id, count(*) AS n FROM files GROUP BY id)",
         "SELECT src, count(*) AS peers, CAST(sum(coalesce(n, 0)) AS BIGINT) AS files, count(*) FILTER (coalesce(n, 0) = 0) AS free_loaders, round(avg(coalesce(n, 0)), 6) AS avg_files FROM within2 LEFT JOIN held USING (id) GROUP BY src",
     ),
 )(_horizon_stats)
@@ -260,18 +258,17 @@ query(
 
 def _popular(spark, sf):
     g = graphs.overlay(spark, sf).persist()
-    return monitor.popular_files(monitor.horizon(g, 1, graphs.asking(g, 20)), peer_vertices(spark, sf, g), 3)
+    return monitor.popular_files(monitor.horizon(g, 1), peer_vertices(spark, sf, g), 3)
 
 
 query(
     "popular_files",
     recursive(
-        O, askers(20), graphs.FILES_SQL, _PEERS,
-        "near AS (SELECT id AS src, id FROM askers UNION SELECT a.id, e.dst FROM askers a JOIN edge e ON e.src = a.id), counted AS (SELECT src, item, count(DISTINCT n.id) AS peers FROM near n JOIN files f ON f.id = n.id GROUP BY src, item)",
+        O, VERTICES, graphs.FILES_SQL, PEERS,
+        "near AS (SELECT id AS src, id FROM ids UNION SELECT src, dst FROM edge), counted AS (SELECT src, item, count(DISTINCT n.id) AS peers FROM near n JOIN files f ON f.id = n.id GROUP BY src, item)",
         "SELECT src, row_number() OVER (PARTITION BY src ORDER BY peers DESC, item) AS rank, item, peers FROM counted QUALIFY rank <= 3",
     ),
 )(_popular)
-query("degree_walk")(lambda spark, sf: monitor.degree_walk(graphs.overlay(spark, sf), 0, 2, 5))
 query("flood_ttl3", recursive(O, "reached AS (SELECT CAST(0 AS BIGINT) AS id, CAST(0 AS BIGINT) AS hop UNION SELECT e.dst, r.hop + 1 FROM reached r JOIN edge e ON e.src = r.id WHERE r.hop < 3)", "SELECT id, min(hop) AS hop FROM reached GROUP BY id"))(lambda spark, sf: monitor.flood(graphs.overlay(spark, sf), 0, 3)[0])
 
 # Structured overlay.
@@ -284,8 +281,27 @@ def _asked(ring: DataFrame) -> DataFrame:
 
 
 query("dht_owner", recursive(graphs.RING_SQL, _KEYS, _OWNED, "SELECT start, key, owner FROM owned"))(lambda spark, sf: (lambda r: overlay.owner_of(_asked(r), r).select("start", "key", "owner"))(graphs.ring(spark, sf).persist()))
-query("dht_lookup_hops")(lambda spark, sf: (lambda r: overlay.ring_lookup(r, overlay.fingers(r), _asked(r)))(graphs.ring(spark, sf).persist()))
-query("dht_rebalance")(lambda spark, sf: (lambda r: overlay.rebalance(r, overlay.survivors(r, 20), _asked(r)))(graphs.ring(spark, sf).persist()))
+
+
+def _owner(ring: str) -> str:
+    return f"coalesce((SELECT min({{'p': position, 'id': id}}) FROM {ring} WHERE position >= a.key), (SELECT min({{'p': position, 'id': id}}) FROM {ring})).id"
+
+
+_FINGERS = f"reach AS (SELECT id, (position + CAST(1 << j AS BIGINT)) % 65536 AS key FROM ring, (SELECT unnest(range(16)) AS j)), pointed AS (SELECT DISTINCT a.id AS src, {_owner('ring')} AS dst FROM reach a), finger AS (SELECT p.src, p.dst, r.position AS place FROM pointed p JOIN ring r ON r.id = p.dst WHERE p.src <> p.dst)"
+query(
+    "dht_lookup_hops",
+    recursive(
+        graphs.RING_SQL, _KEYS, _OWNED, _FINGERS,
+        """look AS (SELECT o.start, o.key, o.owner, r.position AS goal, o.start AS spot, CAST(0 AS BIGINT) AS hops FROM owned o JOIN ring r ON r.id = o.owner
+  UNION ALL SELECT l.start, l.key, l.owner, l.goal, arg_min(f.dst, (l.goal - f.place + 65536) % 65536), l.hops + 1 FROM look l JOIN ring h ON h.id = l.spot JOIN finger f ON f.src = l.spot
+  WHERE l.spot <> l.owner AND (f.place - h.position + 65536) % 65536 <= (l.goal - h.position + 65536) % 65536 GROUP BY l.start, l.key, l.owner, l.goal, l.hops)""",
+        "SELECT start, key, owner, hops FROM look WHERE spot = owner",
+    ),
+)(lambda spark, sf: (lambda r: overlay.ring_lookup(r, overlay.fingers(r), _asked(r)))(graphs.ring(spark, sf).persist()))
+query(
+    "dht_rebalance",
+    recursive(graphs.RING_SQL, _KEYS, "later AS (SELECT * FROM ring WHERE NOT id * 31 % 100 < 20)", f"both_owners AS (SELECT key, {_owner('ring')} AS old, {_owner('later')} AS new FROM (SELECT DISTINCT key FROM asked) a)", "SELECT key, old, new FROM both_owners WHERE old <> new"),
+)(lambda spark, sf: (lambda r: overlay.rebalance(r, overlay.survivors(r, 20), _asked(r)))(graphs.ring(spark, sf).persist()))
 
 
 def _resilience(spark, sf):
@@ -296,23 +312,30 @@ def _resilience(spark, sf):
     return monitor.resilience(links, gone, pairs, 4)
 
 
-query("dht_resilience")(_resilience)
+query(
+    "dht_resilience",
+    recursive(
+        graphs.RING_SQL, _FINGERS, "lost AS (SELECT id FROM ring WHERE id * 31 % 100 < 20)", "live AS (SELECT src, dst FROM finger WHERE src NOT IN (SELECT id FROM lost) AND dst NOT IN (SELECT id FROM lost))",
+        "wanted AS (SELECT id AS src, id * 7 % (SELECT count(*) FROM ring) + 1 AS dst FROM ring), pairs AS (SELECT DISTINCT src, dst FROM wanted WHERE src <> dst AND src NOT IN (SELECT id FROM lost) AND dst NOT IN (SELECT id FROM lost))",
+        "w1 AS (SELECT p.src, l.dst AS spot, count(*) AS n FROM (SELECT DISTINCT src FROM pairs) p JOIN live l ON l.src = p.src GROUP BY p.src, l.dst)",
+        *(f"w{k} AS (SELECT w.src, l.dst AS spot, sum(n) AS n FROM w{k - 1} w JOIN live l ON l.src = w.spot GROUP BY w.src, l.dst)" for k in (2, 3, 4)),
+        "walks AS (SELECT src, spot, sum(n) AS n FROM (SELECT * FROM w1 UNION ALL SELECT * FROM w2 UNION ALL SELECT * FROM w3 UNION ALL SELECT * FROM w4) GROUP BY src, spot)",
+        "SELECT p.src, p.dst, CAST(coalesce(w.n, 0) AS BIGINT) AS live_paths, coalesce(w.n, 0) > 0 AS routable FROM pairs p LEFT JOIN walks w ON w.src = p.src AND w.spot = p.dst",
+    ),
+)(_resilience)
 
 # Crawl.
 _SEEDS = "seeds AS (SELECT min(page_id) AS page_id FROM links GROUP BY host)"
-query("crawl_depth", recursive(graphs.PAGE_SQL, _SEEDS, "fetched AS (SELECT page_id, CAST(0 AS BIGINT) AS depth FROM seeds UNION SELECT e.dst, f.depth + 1 FROM fetched f JOIN edge e ON e.src = f.page_id WHERE f.depth < 12)", "SELECT page_id, min(depth) AS depth FROM fetched GROUP BY page_id"))(
-    lambda spark, sf: _crawl(spark, sf, graphs.page_graph(spark, sf).persist()).select("page_id", "depth")
-)
 
 
-def _crawl(spark, sf, graph=None, **options):
+def _crawl(spark, sf, **options):
     links = graphs.page_links(spark, sf).persist()
     pages = links.select("page_id", "host").distinct().persist()
-    return crawl.crawl(links.select("page_id", "anchor") if graph is None else graph, pages, pages.groupBy("host").agg(F.min("page_id").alias("page_id")), **options)
+    return crawl.crawl(links.select("page_id", "anchor"), pages, pages.groupBy("host").agg(F.min("page_id").alias("page_id")), **options)
 
 
 query(
-    "crawl_depth_all",
+    "crawl_depth",
     recursive(
         graphs.ANCHOR_SQL, _SEEDS,
         "fetched AS (SELECT page_id, CAST(0 AS BIGINT) AS depth FROM seeds UNION SELECT DISTINCT y.page_id, f.depth + 1 FROM fetched f JOIN links x ON x.page_id = f.page_id JOIN links y ON y.anchor = x.anchor WHERE f.depth < 12)",
@@ -320,41 +343,54 @@ query(
     ),
 )(lambda spark, sf: _crawl(spark, sf).select("page_id", "depth"))
 query("crawl_rate_limited")(lambda spark, sf: _crawl(spark, sf, per_host_limit=2))
-query("crawl_partition_load")(lambda spark, sf: crawl.partition_load(_crawl(spark, sf)))
 
 # Search.
-_POSTING = "posting AS (SELECT DISTINCT unnest(list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^a-z]+'), lambda t: t <> '')) AS term, md5(coalesce(text, '')) AS item FROM documents)"
-_ASK = "asks AS (SELECT item_id AS query, unnest(list_distinct_ordered) AS term FROM (SELECT item_id, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^a-z]+'), lambda t: t <> '') AS w, list_slice(list_filter(w, lambda t, i: list_position(w, t) = i), 1, 3) AS list_distinct_ordered FROM benchmark))"
+POSTING = "posting AS (SELECT DISTINCT unnest(list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^a-z]+'), lambda t: t <> '')) AS term, md5(coalesce(text, '')) AS item FROM documents)"
+_TEXTS = "texts AS (SELECT 'b' || item_id AS query, text FROM benchmark UNION ALL SELECT 'd' || doc_id, text FROM documents WHERE doc_id % 100 = 0)"
+ASK = _TEXTS + ", asks AS (SELECT query, unnest(first) AS term FROM (SELECT query, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^a-z]+'), lambda t: t <> '') AS w, list_slice(list_filter(w, lambda t, i: list_position(w, t) = i), 1, 3) AS first FROM texts))"
 
 
-def _posting(spark, sf):
+def posting(spark, sf):
     return search.publish(read(spark, sf, "documents", F.md5(F.coalesce("text", F.lit(""))).alias("item"), "text"))
 
 
-def _asks(spark, sf):
-    return search.keyword_queries(read(spark, sf, "benchmark", F.col("item_id").alias("query"), "text"))
-
-
-_ANSWER = "answer AS (SELECT a.query, p.item FROM asks a JOIN posting p USING (term) GROUP BY a.query, p.item HAVING count(*) = (SELECT count(*) FROM asks b WHERE b.query = a.query))"
-query("posting_index", recursive(_POSTING, "SELECT term, count(*) AS items FROM posting GROUP BY term"))(lambda spark, sf: _posting(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("items")))
-query("keyword_and", recursive(_POSTING, _ASK, _ANSWER, "SELECT query, item FROM answer"))(lambda spark, sf: search.keyword_search(_posting(spark, sf), _asks(spark, sf)))
-query("keyword_arrays", recursive(_POSTING, _ASK, _ANSWER, "SELECT query, item FROM answer"))(lambda spark, sf: search.search_by_arrays(_posting(spark, sf), _asks(spark, sf)))
-query("index_shipped", recursive(_POSTING, _ASK, "dfs AS (SELECT term, count(*) AS df FROM posting GROUP BY term)", "SELECT query, CAST(CASE WHEN count(*) > 1 THEN min(coalesce(df, 0)) ELSE 0 END AS BIGINT) AS shipped FROM asks LEFT JOIN dfs USING (term) GROUP BY query"))(
-    lambda spark, sf: search.shipped_postings(_posting(spark, sf), _asks(spark, sf))
-)
-_COPIES = "counts AS (SELECT item, count(DISTINCT peer) AS copies FROM replica GROUP BY item)"
-query("replica_histogram", recursive(graphs.FILES_SQL, _COPIES, "SELECT copies, count(*) AS items FROM counts GROUP BY copies"))(lambda spark, sf: search.replica_histogram(graphs.peer_files(spark, sf)))
-query("rare_items_copies", recursive(graphs.FILES_SQL, _COPIES, "SELECT item, copies <= 1 AS rare FROM counts"))(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "copies", 1))
-query("rare_items_term", recursive(graphs.FILES_SQL, _POSTING, "dfs AS (SELECT term, count(*) AS df FROM posting GROUP BY term), low AS (SELECT item, min(df) <= 2 AS rare FROM posting JOIN dfs USING (term) GROUP BY item)", "SELECT DISTINCT item, coalesce(rare, false) AS rare FROM replica LEFT JOIN low USING (item)"))(
-    lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "term", 2, _posting(spark, sf))
+def asks(spark, sf):
+    """The first three terms of every benchmark item, and of the documents whose id a hundred divides."""
+    items = read(spark, sf, "benchmark", F.concat(F.lit("b"), "item_id").alias("query"), "text")
+    docs = read(spark, sf, "documents", "doc_id", "text").where("doc_id % 100 = 0").select(F.concat(F.lit("d"), "doc_id").alias("query"), "text")
+    return search.keyword_queries(items.unionByName(docs))
+
+
+ANSWER = "answer AS (SELECT a.query, p.item FROM asks a JOIN posting p USING (term) GROUP BY a.query, p.item HAVING count(*) = (SELECT count(*) FROM asks b WHERE b.query = a.query))"
+query("posting_index", recursive(POSTING, "SELECT term, count(*) AS items FROM posting GROUP BY term"))(lambda spark, sf: posting(spark, sf).groupBy("term").agg(F.count(F.lit(1)).alias("items")))
+query("keyword_and", recursive(POSTING, ASK, ANSWER, "SELECT query, item FROM answer"))(lambda spark, sf: search.keyword_search(posting(spark, sf), asks(spark, sf)))
+query("keyword_arrays", recursive(POSTING, ASK, ANSWER, "SELECT query, item FROM answer"))(lambda spark, sf: search.search_by_arrays(posting(spark, sf), asks(spark, sf)))
+# Lists by site; of the first j of them the intersection travels on, if there is another site.
+SITED = "dfs AS (SELECT term, count(*) AS df FROM posting GROUP BY term), sited AS (SELECT a.query, a.term, row_number() OVER (PARTITION BY a.query ORDER BY coalesce(df, 0), a.term) AS site, count(*) OVER (PARTITION BY a.query) AS sites FROM asks a LEFT JOIN dfs USING (term))"
+SHIPPED = "runs AS (SELECT s.query, j, p.item FROM sited s JOIN (SELECT unnest([1, 2]) AS j) ON s.site <= j AND j < s.sites JOIN posting p USING (term) GROUP BY s.query, j, p.item HAVING count(*) = j), shipped AS (SELECT q.query, count(r.item) AS shipped FROM (SELECT DISTINCT query FROM asks) q LEFT JOIN runs r USING (query) GROUP BY q.query)"
+query("index_shipped", recursive(POSTING, ASK, SITED, SHIPPED, "SELECT query, shipped FROM shipped"))(lambda spark, sf: search.shipped_postings(posting(spark, sf), asks(spark, sf)))
+COPIES = "counts AS (SELECT item, count(DISTINCT peer) AS copies FROM replica GROUP BY item)"
+query("replica_histogram", recursive(graphs.FILES_SQL, COPIES, "SELECT copies, count(*) AS items FROM counts GROUP BY copies"))(lambda spark, sf: search.replica_histogram(graphs.peer_files(spark, sf)))
+query("rare_items_copies", recursive(graphs.FILES_SQL, COPIES, "SELECT item, copies <= 1 AS rare FROM counts"))(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "copies", 1))
+query("rare_items_term", recursive(graphs.FILES_SQL, POSTING, "dfs AS (SELECT term, count(*) AS df FROM posting GROUP BY term), low AS (SELECT item, min(df) <= 2 AS rare FROM posting JOIN dfs USING (term) GROUP BY item)", "SELECT DISTINCT item, coalesce(rare, false) AS rare FROM replica LEFT JOIN low USING (item)"))(
+    lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "term", 2, posting(spark, sf))
 )
-query("rare_items_pair")(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "pair", 2, _posting(spark, sf)))
-query("rare_items_sample")(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "sample", 1))
-query("rare_items_random")(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "random", 0))
-query("rare_items_results", recursive(graphs.FILES_SQL, _POSTING, _ASK, _ANSWER, "sizes AS (SELECT query, count(*) AS n FROM answer GROUP BY query), low AS (SELECT item, min(n) <= 5 AS rare FROM answer JOIN sizes USING (query) GROUP BY item)", "SELECT DISTINCT item, coalesce(rare, false) AS rare FROM replica LEFT JOIN low USING (item)"))(
-    lambda spark, sf: (lambda p: search.rare_items(graphs.peer_files(spark, sf), "results", 5, past_results=search.keyword_search(p, _asks(spark, sf))))(_posting(spark, sf))
+query(
+    "rare_items_pair",
+    recursive(
+        graphs.FILES_SQL, POSTING, "dfs AS (SELECT term, count(*) AS df FROM posting GROUP BY term), sized AS (SELECT item, min(df) AS least, count(*) AS terms FROM posting JOIN dfs USING (term) GROUP BY item)",
+        "open AS (SELECT item FROM sized WHERE terms > 1 AND least > 2), pairs AS (SELECT a.item, a.term AS t, b.term AS u FROM posting a JOIN posting b ON a.item = b.item AND a.term < b.term WHERE a.item IN (SELECT item FROM open))",
+        "kinds AS (SELECT DISTINCT t, u FROM pairs), together AS (SELECT k.t, k.u, count(*) AS n FROM kinds k JOIN posting x ON x.term = k.t JOIN posting y ON y.term = k.u AND y.item = x.item GROUP BY k.t, k.u)",
+        "low AS (SELECT item, terms > 1 AS rare FROM sized WHERE item NOT IN (SELECT item FROM open) UNION ALL SELECT item, min(n) <= 2 FROM pairs JOIN together USING (t, u) GROUP BY item)",
+        "SELECT DISTINCT item, coalesce(rare, false) AS rare FROM replica LEFT JOIN low USING (item)",
+    ),
+)(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "pair", 2, posting(spark, sf)))
+query("rare_items_sample", recursive(graphs.FILES_SQL, f"seen AS (SELECT item, count(DISTINCT peer) AS copies FROM replica WHERE {scattered_sql('peer')} % 100 < 10 GROUP BY item)", "SELECT DISTINCT item, coalesce(copies, 0) <= 1 AS rare FROM replica LEFT JOIN seen USING (item)"))(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "sample", 1))
+query("rare_items_random", recursive(graphs.FILES_SQL, f"SELECT DISTINCT item, {scattered_sql('item')} % 100 < 10 AS rare FROM replica"))(lambda spark, sf: search.rare_items(graphs.peer_files(spark, sf), "random", 0))
+query("rare_items_results", recursive(graphs.FILES_SQL, POSTING, ASK, ANSWER, "sizes AS (SELECT query, count(*) AS n FROM answer GROUP BY query), low AS (SELECT item, min(n) <= 5 AS rare FROM answer JOIN sizes USING (query) GROUP BY item)", "SELECT DISTINCT item, coalesce(rare, false) AS rare FROM replica LEFT JOIN low USING (item)"))(
+    lambda spark, sf: (lambda p: search.rare_items(graphs.peer_files(spark, sf), "results", 5, past_results=search.keyword_search(p, asks(spark, sf))))(posting(spark, sf))
 )
-query("hybrid_model", recursive(graphs.FILES_SQL, _COPIES, "SELECT theta, round(sum(CASE WHEN copies <= theta THEN 1.0::DOUBLE ELSE 1 - pow(0.75::DOUBLE, copies) END) / count(*), 6) AS recall, CAST(coalesce(sum(copies) FILTER (copies <= theta), 0) AS BIGINT) AS published FROM counts, (SELECT CAST(unnest([0, 1, 2, 5]) AS BIGINT) AS theta) GROUP BY theta"))(
+query("hybrid_model", recursive(graphs.FILES_SQL, COPIES, "SELECT theta, round(sum(CASE WHEN copies <= theta THEN 1.0::DOUBLE ELSE 1 - pow(0.75::DOUBLE, copies) END) / count(*), 6) AS recall, CAST(coalesce(sum(copies) FILTER (copies <= theta), 0) AS BIGINT) AS published FROM counts, (SELECT CAST(unnest([0, 1, 2, 5]) AS BIGINT) AS theta) GROUP BY theta"))(
     lambda spark, sf: search.hybrid_model(search.replica_histogram(graphs.peer_files(spark, sf)), 20, 5, [0, 1, 2, 5])
 )
 
@@ -362,18 +398,18 @@ query("hybrid_model", recursive(graphs.FILES_SQL, _COPIES, "SELECT theta, round(
 def _hybrid(spark, sf):
     g = graphs.overlay(spark, sf).persist()
     rare = search.rare_items(graphs.peer_files(spark, sf), "copies", 1)
-    return search.hybrid_search(g, 0, 2, peer_vertices(spark, sf, g), _posting(spark, sf), _asks(spark, sf), rare)
+    return search.hybrid_search(g, 0, 2, peer_vertices(spark, sf, g), posting(spark, sf), asks(spark, sf), rare)
 
 
 query(
     "hybrid_search",
     recursive(
-        O, VERTICES, _WITHIN, graphs.FILES_SQL, _PEERS, _COPIES, _POSTING, _ASK, _ANSWER,
+        O, VERTICES, WITHIN, graphs.FILES_SQL, PEERS, COPIES, POSTING, ASK, ANSWER,
         "near AS (SELECT DISTINCT item FROM within2 JOIN files USING (id) WHERE within2.src = 0)",
         "SELECT query, item, CASE WHEN n.item IS NOT NULL AND copies <= 1 THEN 'both' WHEN n.item IS NOT NULL THEN 'flood' ELSE 'index' END AS via FROM answer LEFT JOIN near n USING (item) LEFT JOIN counts USING (item) WHERE n.item IS NOT NULL OR copies <= 1",
     ),
 )(_hybrid)
-query("flood_vs_index_bytes")(lambda spark, sf: search.feasibility(_posting(spark, sf), _asks(spark, sf), 1000))
+query("flood_vs_index_bytes", recursive(POSTING, ASK, SITED, SHIPPED, "SELECT 'index' AS design, round(avg(shipped) * 20, 6) AS bytes FROM shipped UNION ALL SELECT 'flood', CAST(1000 * 6 * 100 AS DOUBLE)"))(lambda spark, sf: search.feasibility(posting(spark, sf), asks(spark, sf), 1000))
 
 
 # Datalog: the same answers as the operators.
@@ -383,16 +419,14 @@ def engine(spark: SparkSession, sf: str) -> Engine:
     return Engine(spark).register("edge", nation(spark, sf).select("src", "dst", "cost"), "src").register("seed", seeds).register("banned", banned)
 
 
-LEAST = {"route": ([0, 1], 3, "min")}
-
-
 def _named(found: DataFrame) -> DataFrame:
     return found.select(F.col("A").alias("src"), F.col("B").alias("dst"), *([F.col("C").alias("cost")] if "C" in found.columns else []))
 
 
+_CHEAPEST = "#include routes #include cheapest ?- cheapest(A, B, C, P)."
+_KEYED_SEEDS = recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best WHERE src IN (3, 7)")
 query("datalog_reach", ORACLE_SQL["reach_pairs"])(lambda spark, sf: _named(engine(spark, sf).run("#include reach ?- linked(A, B).")))
-query("datalog_best", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: _named(engine(spark, sf).run("#include routes #include cheapest ?- cheapest(A, B, P, C).", selection=LEAST)).distinct())
-query("datalog_left", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best WHERE src IN (3, 7)"))(lambda spark, sf: _named(engine(spark, sf).run("#include forward #include cheapest ?- cheapest(A, B, P, C).", selection=LEAST)).distinct().where("src != dst"))
-query("datalog_magic", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best WHERE src IN (3, 7)"))(
-    lambda spark, sf: _named(engine(spark, sf).run("#include magic #include cheapest answer(A, B, C) :- seed(A), cheapest(A, B, P, C). ?- answer(A, B, C).", selection=LEAST)).where("src != dst")
-)
+query("datalog_best", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: _named(engine(spark, sf).run(_CHEAPEST)))
+query("datalog_square", recursive(N, keyed("@cost"), "SELECT src, dst, cost FROM best"))(lambda spark, sf: _named(engine(spark, sf).run(_CHEAPEST, plan="square")))
+query("datalog_left", _KEYED_SEEDS)(lambda spark, sf: _named(engine(spark, sf).run(_CHEAPEST, plan="left", seeds="seed")))
+query("datalog_magic", _KEYED_SEEDS)(lambda spark, sf: _named(engine(spark, sf).run(_CHEAPEST, plan="right", seeds="seed")))

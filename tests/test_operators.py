@@ -2,11 +2,11 @@
 
 from pyspark.sql import functions as F
 
+from netrecur.catalog import QUERIES
 from netrecur.functions.metrics import Metric
-from netrecur.operators import crawl, dynamics, monitor, overlay, policy, routes, search, sharing
+from netrecur.operators import crawl, dynamics, monitor, overlay, policy, routes, search, sharing, workloads
 from netrecur.plans.chooser import GraphStats, choose_plan
 from netrecur.plans.ledger import crossover
-from netrecur.queries import QUERIES
 from netrecur.sources import graphs
 
 
@@ -45,6 +45,75 @@ def test_sharing_never_costs_more_and_answers_alike(spark):
     assert cost.agg(F.sum("hits")).first()[0] == 2
 
 
+def in_sequence(links, asked, share):
+    """Pair queries one after another in plain Python: messages and hits."""
+    known, messages, hits = {}, 0, 0
+    for _, start, goal in sorted(asked):
+        # The route of fewest links and least vector.
+        paths = {start: (start,)}
+        front = [start]
+        while goal not in paths and front:
+            found = {}
+            for v in front:
+                for w in links.get(v, ()):
+                    if w not in paths:
+                        found[w] = min(found.get(w, paths[v] + (w,)), paths[v] + (w,))
+            paths |= found
+            front = list(found)
+        if goal not in paths:
+            continue
+        route, n = paths[goal], len(paths[goal]) - 1
+        seen, front, depth, helped, hit = {start}, [start], 0, False, False
+        while front and depth < n:
+            stops = [v for v in front if share and (v, goal) in known]
+            hit |= bool(stops)
+            helped |= any(known[v, goal] + depth == n for v in stops)
+            front = [v for v in front if v not in stops]
+            if helped and depth == n - 1:
+                break
+            sent = [w for v in front for w in links.get(v, ()) if w not in seen]
+            messages += len(sent)
+            seen |= set(sent)
+            front = [w for w in sorted(set(sent)) if w != goal]
+            depth += 1
+        messages, hits = messages + 1, hits + hit
+        for i, v in enumerate(route[:-1]):
+            known[v, goal] = n - i
+    return messages, hits
+
+
+def test_sequential_costs_are_those_of_a_sequence(spark, sf):
+    """All queries in one loop count what the queries cost one after another; sharing pays more for few destinations."""
+    g = workloads.overlay_connected(spark, sf)
+    links = {}
+    for r in g.collect():
+        links.setdefault(r.src, set()).add(r.dst)
+    rates = []
+    for percent in (0.01, 0.1, 0.5):
+        asked = [tuple(r) for r in workloads.pair_queries(g, percent).select("query_id", "src", "dst").collect()]
+        frame = spark.createDataFrame(asked, "query_id bigint, src bigint, dst bigint")
+        runs = frame.withColumn("run", F.lit(0)).withColumn("share", F.lit(False)).unionByName(frame.withColumn("run", F.lit(1)).withColumn("share", F.lit(True)))
+        got = {r.run: (r.messages, r.hits) for r in sharing.sequential_costs(g, runs).collect()}
+        assert got == {0: in_sequence(links, asked, False), 1: in_sequence(links, asked, True)}
+        assert got[1][0] <= got[0][0]
+        rates.append(got[1][1] / len(asked))
+    assert rates[0] > 0.9 > rates[2] and rates == sorted(rates, reverse=True)
+
+
+def test_overlay_is_connected(spark, sf):
+    g = workloads.overlay_connected(spark, sf)
+    found = monitor.components(g)
+    assert found.count() == 200 and found.select("component").distinct().count() == 1
+
+
+def test_share_ratio_is_counted(spark):
+    g = graphs.worked_example(spark, "skewed")
+    found = routes.routes(g)[0].persist()
+    one, two = (sharing.share_ratio(found, ids).first() for ids in ([2], [1, 2]))
+    # Vertex 2's routes rest on its own and those of 4, 5 and 6; vertex 1's on all of these and its own five.
+    assert one.shared == 0 and one.ratio == 0.0 and two.shared == one.used and two.used == one.used + 5
+
+
 def test_merged_equals_separate(spark):
     g = graphs.worked_example(spark, "skewed").withColumn("bandwidth", F.col("src") * 7 % 5 + 1).persist()
     merged, _ = sharing.merged_best_paths(g, [Metric.sum(), Metric.bottleneck()])
@@ -143,7 +212,7 @@ def test_crawl_follows_anchors_of_many_pages(spark, tmp_path):
     limited = {r.page_id: r.depth for r in QUERIES["crawl_rate_limited"](spark, str(tmp_path)).collect()}
     # Both seeds first, then two pages of a host in each round.
     assert limited == {i: (i - (0 if i < 12 else 12) + 1) // 2 for i in range(20)}
-    assert sorted(r.depth for r in QUERIES["crawl_depth_all"](spark, str(tmp_path)).collect()) == [0] * 2 + [1] * 18
+    assert sorted(r.depth for r in QUERIES["crawl_depth"](spark, str(tmp_path)).collect()) == [0] * 2 + [1] * 18
     assert sum(r.pages for r in QUERIES["crawl_partition_load"](spark, str(tmp_path)).collect()) == 20
 
 
@@ -152,3 +221,54 @@ def test_chooser_crosses_where_it_should():
     assert choose_plan(stats, 500, 1000).recursion == "left" and choose_plan(stats, 700, 1000).recursion == "right"
     assert choose_plan(stats, 850, 0).recursion == "left" and choose_plan(stats, 950, 0).recursion == "right"
     assert crossover([(0, 0.0), (10, 20.0)], 15.0) == 7.5
+
+
+def test_merging_by_correlation():
+    stats = GraphStats(1000, 6000)
+    assert choose_plan(stats, 1000, correlation=0.8).merge and not choose_plan(stats, 1000, correlation=0.1).merge
+    # Denser graphs ship more for each asker, so fewer askers make the shared exploration pay.
+    assert choose_plan(GraphStats(1000, 24000), 750).recursion == "left" and choose_plan(stats, 750).recursion == "right"
+
+
+def test_bloom_search_finds_all_hits(spark):
+    docs = spark.createDataFrame([(str(i), " ".join(w for w, m in (("a", 2), ("b", 3), ("c", 5)) if i % m == 0)) for i in range(300)], "item string, text string")
+    posting = search.publish(docs)
+    asked = spark.createDataFrame([(1, "a"), (1, "b"), (1, "c"), (2, "c"), (3, "none"), (3, "a")], "query bigint, term string")
+    got = {r["query"]: r for r in search.bloom_search(posting, asked).collect()}
+    assert got[1].hits == 10 and got[1].candidates >= 10 and got[2].hits == 60 == got[2].candidates and got[2].bits == 0 and got[3].hits == 0
+    shipped = dict(rows(search.shipped_postings(posting, asked), "query", "shipped"))
+    # c (60) travels to b, c and b (20) to a; a single list and an empty first one travel nowhere.
+    assert shipped == {1: 80, 2: 0, 3: 0}
+
+
+def test_arrays_in_slices_give_the_same(spark, monkeypatch):
+    docs = spark.createDataFrame([(str(i), " ".join(w for w, m in (("a", 2), ("b", 3)) if i % m == 0)) for i in range(100)], "item string, text string")
+    posting = search.publish(docs)
+    asked = spark.createDataFrame([(1, "a"), (1, "b"), (2, "a"), (3, "a"), (3, "none")], "query bigint, term string")
+    monkeypatch.setattr(search, "LIST_ITEMS", 7)
+    assert rows(search.search_by_arrays(posting, asked), "query", "item") == rows(search.keyword_search(posting, asked), "query", "item")
+
+
+def test_merged_exploration_ships_less_than_two(spark, sf):
+    found = {r.plan: r for r in QUERIES["merged_against_separate"](spark, sf).collect()}
+    assert found["merged"].shipped <= found["separate"].shipped and found["merged"].joined <= found["separate"].joined
+
+
+def test_rate_limited_crawl_against_brute_force(spark, sf):
+    """Two pages of a host a round, least page first, over the anchors that pages share."""
+    links = [tuple(r) for r in graphs.page_links(spark, sf).select("page_id", "host", "anchor").collect()]
+    host = {p: h for p, h, _ in links}
+    anchors, pages = {}, {}
+    for p, _, a in links:
+        anchors.setdefault(p, set()).add(a)
+        pages.setdefault(a, set()).add(p)
+    waiting = {min(p for p in host if host[p] == h) for h in set(host.values())}
+    depth, number = {}, 0
+    while waiting:
+        taken = set()
+        for h in set(host.values()):
+            taken |= set(sorted(p for p in waiting if host[p] == h)[:2])
+        depth |= dict.fromkeys(taken, number)
+        waiting = (waiting | {q for p in taken for a in anchors[p] for q in pages[a]}) - set(depth)
+        number += 1
+    assert {r.page_id: r.depth for r in QUERIES["crawl_rate_limited"](spark, sf).collect()} == depth
