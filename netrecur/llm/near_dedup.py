@@ -4,8 +4,8 @@
    MinHash signature.  Texts with equal sets form one class; only the class
    representative (smallest doc_id) goes on, so copies cost nothing further.
 2. Signatures are cut in bands; a bucket is what shares a band.  In every bucket
-   each member is first paired with one member, a different one from bucket to
-   bucket: as many pairs as members.
+   each member is first paired with one member, the first by one of ``PIVOT_ORDERS``
+   orders, so that a group of copies has a few pairs per member and no member has all.
 3. A candidate pair compares its signatures batch by batch.  With a flat prior,
    after m agreements in n the similarity is at least the threshold with
    probability P(Binomial(n + 1, threshold) <= m); the pair is dropped once that is
@@ -42,6 +42,7 @@ BANDS, ROWS = 40, 5
 HASHES = BANDS * ROWS
 BATCH = 40
 BLOCK = 256
+PIVOT_ORDERS = 4
 
 _RANDOM = mix64(np.arange(1, 2 * HASHES + 1, dtype=np.uint64))
 _SCALE = (_RANDOM[:HASHES] >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
@@ -264,7 +265,8 @@ class NearDuplicates:
         chosen = reps.where("id is not null").select(F.col("id").alias("doc_id"), "print_a", "print_b", "n_shingles")
         signatures = stage(self.signed.join(chosen, ["doc_id", "print_a", "print_b", "n_shingles"], "left_semi").select(F.col("doc_id").alias("id"), "signature").dropDuplicates(["id"]), "signatures")
         banded = signatures.mapInArrow(_bands, "bucket long, id long")
-        turn = F.xxhash64("bucket", "id")
+        # A few orders of the ids: members of a tight group meet the same few pivots in all their bands, not one per band.
+        turn = F.xxhash64("id", F.pmod("bucket", F.lit(PIVOT_ORDERS)))
         shared = banded.groupBy("bucket").agg(F.count(F.lit(1)).alias("members"), F.min_by("id", turn).alias("pivot")).where("members > 1")
         live = stage(banded.join(shared, "bucket"), "live")
         pairs = live.where("id != pivot").select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")).distinct()
