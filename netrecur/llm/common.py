@@ -15,20 +15,32 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from netrecur.plans.storage import shared_dir
+from netrecur.plans.storage import delete, shared_dir
 
 #: One run of ASCII white space, as the data contract spells it.
 SPACE_RUN = r"[\x20\x09-\x0D]+"
 
 
+#: Names the staged tables of this driver process.
+_RUN = uuid.uuid4().hex
+
+
 def stage(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost executors."""
+    """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost executors.
+
+    The tables stay until ``clear_staged``, as results that have not been read yet rest on them.
+    """
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/staged/{label}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/staged-{_RUN}/{label}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def clear_staged(spark: SparkSession) -> None:
+    """Delete all that this driver process has staged: to be called once the results have been written."""
+    delete(spark, f"{shared_dir(spark)}/staged-{_RUN}")
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

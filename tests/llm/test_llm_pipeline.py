@@ -1,7 +1,9 @@
 """The pipeline's stages: what each drops is what its rule says, clean documents stay."""
 
+import os
+
 import corpus_pipeline
-from netrecur.llm.common import stage
+from netrecur.llm.common import clear_staged, stage
 from netrecur.llm.near_dedup import near_duplicates
 
 WORDS = [f"word{i}" for i in range(300)]
@@ -75,3 +77,11 @@ def test_near_copies_are_those_of_the_query(spark, tmp_path):
     docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
     left = {r.doc_id for r in corpus_pipeline.near_dedup(spark, docs, "").select("doc_id").collect()}
     assert left == {r.doc_id for r in near_duplicates(docs, size=2).where("kept").collect()}
+
+
+def test_staged_tables_can_be_cleared(spark):
+    kept = stage(spark.range(3), "some")
+    path = kept.inputFiles()[0].removeprefix("file://").removeprefix("file:")
+    assert kept.count() == 3 and os.path.exists(path)
+    clear_staged(spark)
+    assert not os.path.exists(path)
