@@ -14,7 +14,6 @@ from pyspark.sql import functions as F
 
 from netrecur.functions.metrics import Metric
 from netrecur.operators import monitor, routes, workloads
-from netrecur.plans.storage import materialize
 from netrecur.catalog import QUERIES
 from netrecur.sources import graphs
 
@@ -38,7 +37,7 @@ def main() -> None:
         spark.catalog.clearCache()
         return out
 
-    graph = materialize(graphs.overlay(spark, SF_DIR))
+    graph = workloads.overlay_connected(spark, SF_DIR)
     n = monitor.vertices_of(graph).count()
 
     def all_pairs():
@@ -47,13 +46,11 @@ def main() -> None:
 
     pairs, right = timed("all_pairs_right", all_pairs)
     figures |= {"vertices": n, "pairs": pairs, "rounds": right.rounds, "right_per_vertex": round(right.total("shipped") / n, 1), "right_joined_per_vertex": round(right.total("joined") / n, 1), "right_kept_per_vertex": round(right.total("kept") / n, 1), "published_right_per_vertex": 1800}
-    counts = [max(1, n * s // 10) for s in (3, 6, 9, 10)]
-    sweep, crossings = timed("askers_sweep", lambda: workloads.overhead_by_askers(graph, counts, Metric.hops()))
+    sweep, crossings = timed("askers_sweep", lambda: workloads.overhead_by_askers(graph, workloads.sweep_points(n), Metric.hops()))
     figures |= {"crossing_with_results": crossings["left_all"] and round(crossings["left_all"]), "crossing_without_results": crossings["left_none"] and round(crossings["left_none"]), "published_crossings": [600, 900]}
     figures["sweep"] = [[r["plan"], r["sources"], round(r["per_vertex"], 1)] for r in sweep.collect()]
-    for share in (0.01, 0.5):
-        rows = timed(f"sharing_{share}", lambda s=share: workloads.benefit_of_sharing(graph, 128, s, batch=32)).collect()
-        figures[f"sharing_{share}"] = {r["mode"]: {"per_vertex": round(r["per_vertex"], 2), "hit_rate": round(r["hit_rate"], 4)} for r in rows}
+    shared = timed("sharing_sweep", lambda: workloads.benefit_of_sharing(graph, [0.01, 0.5]).collect())
+    figures["sharing"] = [[r["destinations"], r["mode"], round(r["per_vertex"], 1), round(r["hit_rate"], 3)] for r in shared]
     for name in TIMED:
         timed(name, lambda q=name: QUERIES[q](spark, SF_DIR).agg(F.count(F.lit(1))).first())
     print(json.dumps({"metric": "network queries, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rsplit("sf", 1)[-1], "figures": figures}))

@@ -10,6 +10,7 @@ from netrecur.operators import monitor, routes, search, sharing, workloads
 from netrecur.plans.chooser import GraphStats, choose_plan
 from netrecur.queries import ANSWER, ASK, COPIES, LAYERS, N, O, PEERS, POSTING, REACH, SITED, VERTICES, WITHIN, asks, keyed, nation, peer_vertices, posting, query, recursive
 from netrecur.sources import graphs
+from netrecur.sources.tables import read
 from netrecur.variants import by_degree
 
 HOPS = keyed("CAST(1 AS BIGINT)")
@@ -131,6 +132,17 @@ def _returned(spark, sf):
 query("source_routing_messages", recursive(N, HOPS, "steps AS (SELECT x.src, x.dst FROM best x JOIN edge e ON e.src = x.dst JOIN best y ON y.src = x.src AND y.dst = e.dst AND y.cost = x.cost + 1)", "SELECT (SELECT count(*) FROM steps) AS shipped, (SELECT count(*) FROM best) AS results, (SELECT count(*) FROM steps) + (SELECT count(*) FROM best) AS messages"))(_returned)
 
 
+def _rolled(spark, sf):
+    """Messages by the vertex that receives them, summed over nations, regions and all."""
+    ledger = routes.routes(nation(spark, sf), Metric.hops(), vector=False, tally="src")[1]
+    names = read(spark, sf, "nation", "n_nationkey", "n_name", "n_regionkey").join(read(spark, sf, "region", "r_regionkey", "r_name"), F.col("n_regionkey") == F.col("r_regionkey"))
+    joined = ledger.tally.join(names, F.col("src") == F.col("n_nationkey"))
+    return joined.rollup("r_name", "n_name").agg(F.sum("shipped").alias("messages")).select(F.coalesce("r_name", F.lit("all")).alias("region"), F.coalesce("n_name", F.lit("all")).alias("nation"), "messages")
+
+
+query("messages_rollup", recursive(N, HOPS, LAYERS, "SELECT coalesce(r_name, 'all') AS region, coalesce(n_name, 'all') AS nation, count(*) AS messages FROM layers JOIN nation ON n_nationkey = origin JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)"))(_rolled)
+
+
 def _retained(spark, sf):
     """What stays in the network when a query has run: facts and links, by plan."""
     g, out = nation(spark, sf), []
@@ -221,6 +233,9 @@ query(
         "SELECT percent, count(*) AS answers, count(*) FILTER (hit) AS found, round(count(*) FILTER (hit) / count(*), 6) AS recall, CAST(coalesce(any_value(published), 0) AS BIGINT) AS published FROM seen LEFT JOIN sent USING (percent) GROUP BY percent",
     ),
 )(lambda spark, sf: (lambda gf: search.partial_deployment(graphs.peer_files(spark, sf), posting(spark, sf), asks(spark, sf), monitor.flood(gf[0], 0, 2)[0].join(gf[1], "id"), 1, [10, 25, 50, 75, 100]))(_files(spark, sf)))
+query("hybrid_model_exact", recursive(graphs.FILES_SQL, COPIES, "SELECT theta, round(sum(CASE WHEN copies <= theta THEN 1.0::DOUBLE ELSE 1 - list_reduce(list_transform(range(copies), lambda i: greatest(0.0::DOUBLE, (15.0::DOUBLE - i) / (20.0::DOUBLE - i))), lambda a, b: a * b) END) / count(*), 6) AS recall, CAST(coalesce(sum(copies) FILTER (copies <= theta), 0) AS BIGINT) AS published FROM counts, (SELECT CAST(unnest([0, 1, 2, 5]) AS BIGINT) AS theta) GROUP BY theta"))(
+    lambda spark, sf: search.hybrid_model(search.replica_histogram(graphs.peer_files(spark, sf)), 20, 5, [0, 1, 2, 5], exact=True)
+)
 query("keyword_capped", recursive(POSTING, ASK, "short AS (SELECT term, item FROM posting QUALIFY row_number() OVER (PARTITION BY term ORDER BY item) <= 20)", "SELECT a.query, p.item FROM asks a JOIN short p USING (term) GROUP BY a.query, p.item HAVING count(*) = (SELECT count(*) FROM asks b WHERE b.query = a.query)"))(
     lambda spark, sf: search.keyword_search(posting(spark, sf), asks(spark, sf), cap=20)
 )

@@ -15,6 +15,7 @@ Frames of ids (``sources``, ``dests``) may be lists or frames with a column id.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -348,6 +349,19 @@ def closure(edges: DataFrame, sources: Ids = None, dests: Ids = None, max_hops:
     return only(only(state, "src", seeds), "dst", goals), ledger
 
 
+def closure_sql(edges: DataFrame, max_hops: int) -> DataFrame:
+    """Pairs within ``max_hops`` by a recursive common table expression of Spark SQL.
+
+    A second backend for small graphs: the engine allows neither duplicate removal
+    inside the recursion nor, by default, more than a hundred rounds or a million rows.
+    """
+    name = f"links_{uuid.uuid4().hex}"
+    clean(edges).select("src", "dst").distinct().createOrReplaceTempView(name)
+    return edges.sparkSession.sql(
+        f"WITH RECURSIVE reach AS (SELECT src, dst, 1 AS hops FROM {name} UNION ALL SELECT r.src, l.dst, r.hops + 1 FROM reach r JOIN {name} l ON l.src = r.dst WHERE r.hops < {int(max_hops)}) SELECT DISTINCT src, dst FROM reach"
+    )
+
+
 def distance_vector(edges: DataFrame, metric: Metric | None = None, tie: str = "all", sources: Ids = None, dests: Ids = None) -> DataFrame:
     """src, dst, next_hop, cost without vectors: least costs first, then the neighbours that attain them.
 

@@ -237,15 +237,20 @@ def recall_of_designs(edges: DataFrame, start: int, ttl: int, files: DataFrame,
     return out
 
 
-def hybrid_model(histogram: DataFrame, peers: int, reached: int, thetas: list[int]) -> DataFrame:
+def hybrid_model(histogram: DataFrame, peers: int, reached: int, thetas: list[int], exact: bool = False) -> DataFrame:
     """Expected recall and publish overhead over thresholds: theta, recall, published.
 
     An item with r copies is met by a flood over h of N peers with probability
-    1 - (1 - h/N)^r; items with at most theta copies are indexed and always found.
+    1 - (1 - h/N)^r, or ``exact``, as a peer holds one copy at most, 1 less the product of
+    (N - h - i) / (N - i) for i under r; items with at most theta copies are indexed and
+    always found.
     """
     spark = histogram.sparkSession
     sweep = spark.createDataFrame([(t,) for t in thetas], "theta bigint")
     met = 1 - F.pow(F.lit(1 - reached / peers), F.col("copies"))
+    if exact:
+        missed = F.transform(F.sequence(F.lit(0), (F.col("copies") - 1).cast("int")), lambda i: F.greatest(F.lit(0.0), (F.lit(float(peers - reached)) - i) / (F.lit(float(peers)) - i)))
+        met = 1 - F.aggregate(missed, F.lit(1.0), lambda a, b: a * b)
     # A stated, short list of thresholds against the histogram, which has at most one row per peer count.
     joined = histogram.withColumn("theta", F.explode(F.array(*[F.lit(t).cast("bigint") for t in thetas])))
     row = joined.groupBy("theta").agg(

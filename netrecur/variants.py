@@ -26,6 +26,7 @@ def _naive(spark, sf):
 
 query("reach_naive", recursive(N, REACH, "SELECT * FROM reach"))(_naive)
 query("reach_bounded_h3", recursive(N, "steps AS (SELECT src, dst, 1 AS n FROM edge UNION SELECT s.src, e.dst, n + 1 FROM steps s JOIN edge e ON e.src = s.dst WHERE n < 3)", "SELECT DISTINCT src, dst FROM steps"))(lambda spark, sf: routes.closure(nation(spark, sf), max_hops=3)[0])
+query("reach_sql_h3", recursive(N, "steps AS (SELECT src, dst, 1 AS n FROM edge UNION SELECT s.src, e.dst, n + 1 FROM steps s JOIN edge e ON e.src = s.dst WHERE n < 3)", "SELECT DISTINCT src, dst FROM steps"))(lambda spark, sf: routes.closure_sql(nation(spark, sf), 3))
 query("best_auto", VECTOR)(lambda spark, sf: _vectors(routes.best_path(nation(spark, sf), recursion="auto")))
 query("best_auto_few", f"{VECTOR} WHERE src IN (3, 7)")(lambda spark, sf: _vectors(routes.best_path(nation(spark, sf), sources=[3, 7], recursion="auto")))
 query("source_routes", VECTOR)(lambda spark, sf: _vectors(routes.source_routing(nation(spark, sf))[0].withColumn("path", shown(F.col("path")))))
