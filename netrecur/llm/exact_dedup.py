@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import SPACE_RUN, stage, table, thin, with_ids
+from netrecur.llm.common import SPACE_RUN, free_names, stage, table, thin, with_ids
 
 #: Bits that one bitmap row of the built-in bitmap functions holds.
 BUCKET_BITS = 32768
@@ -92,16 +92,18 @@ def drop_copies(docs: DataFrame, **options) -> DataFrame:
     Rows that repeat both doc_id and text are one document: one of them stays.
     """
     groups = stage(duplicate_groups(docs, **options).where("group_size > 1"), "verdicts")
-    gone = groups.where(~F.col("kept")).select(F.col("doc_id").alias("gone_id"), F.col("text_sha256").alias("gone_digest")).distinct()
+    # Columns of ours under names that no column of the documents has.
+    gone_id, gone_digest, again_id, own = free_names(docs.columns, ["gone_id", "gone_digest", "again_id", "own_digest"])
+    gone = groups.where(~F.col("kept")).select(F.col("doc_id").alias(gone_id), F.col("text_sha256").alias(gone_digest)).distinct()
     digest = F.sha2(normalised(docs["text"]).cast("binary"), 256)
     # Not an equality on purpose: the digest is computed only where the ids agree.
-    rest = with_ids(docs, docs["doc_id"].eqNullSafe(F.col("gone_id")) & ~(digest != F.col("gone_digest")), gone, "left_anti")
-    again = stage(groups.where("kept").groupBy("doc_id", "text_sha256").count().where("count > 1").select(F.col("doc_id").alias("again_id")).distinct(), "again")
+    rest = with_ids(docs, docs["doc_id"].eqNullSafe(F.col(gone_id)) & ~(digest != F.col(gone_digest)), gone, "left_anti")
+    again = stage(groups.where("kept").groupBy("doc_id", "text_sha256").count().where("count > 1").select(F.col("doc_id").alias(again_id)).distinct(), "again")
     if not again.head(1):
         return rest
-    repeated = rest.join(again, rest["doc_id"].eqNullSafe(again["again_id"]), "left_semi")
-    once = repeated.withColumn("__digest", F.sha2(normalised(F.col("text")).cast("binary"), 256)).dropDuplicates(["doc_id", "__digest"]).drop("__digest")
-    return rest.join(again, rest["doc_id"].eqNullSafe(again["again_id"]), "left_anti").unionByName(once)
+    repeated = rest.join(again, rest["doc_id"].eqNullSafe(again[again_id]), "left_semi")
+    once = repeated.withColumn(own, F.sha2(normalised(F.col("text")).cast("binary"), 256)).dropDuplicates(["doc_id", own]).drop(own)
+    return rest.join(again, rest["doc_id"].eqNullSafe(again[again_id]), "left_anti").unionByName(once)
 
 
 def op1_exact_dedup(spark, sf_dir: str) -> DataFrame:

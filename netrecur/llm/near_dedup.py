@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import FOLD, NOT_SPACE, hashed_words, mix64, slices, stage, table, text_bytes, thin, with_ids
+from netrecur.llm.common import FOLD, NOT_SPACE, free_names, hashed_words, mix64, slices, stage, table, text_bytes, thin, with_ids
 
 BANDS, ROWS = 40, 5
 HASHES = BANDS * ROWS
@@ -295,8 +295,9 @@ def near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, miss: flo
 def drop_near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, miss: float = 1e-6) -> DataFrame:
     """``docs`` with the document of the smallest doc_id of every group; all columns as they were."""
     verdicts = NearDuplicates(docs, size, percent, miss).verdicts()
-    gone = stage(verdicts.where(~F.col("kept")).select(F.col("doc_id").alias("gone_id"), F.col("row_hash").alias("gone_hash")).distinct(), "gone")
-    return with_ids(docs, docs["doc_id"].eqNullSafe(F.col("gone_id")) & ~(F.xxhash64(docs["text"]) != F.col("gone_hash")), gone, "left_anti")
+    gone_id, gone_hash = free_names(docs.columns, ["gone_id", "gone_hash"])
+    gone = stage(verdicts.where(~F.col("kept")).select(F.col("doc_id").alias(gone_id), F.col("row_hash").alias(gone_hash)).distinct(), "gone")
+    return with_ids(docs, docs["doc_id"].eqNullSafe(F.col(gone_id)) & ~(F.xxhash64(docs["text"]) != F.col(gone_hash)), gone, "left_anti")
 
 
 def op7_near_dedup(spark, sf_dir: str) -> DataFrame:
