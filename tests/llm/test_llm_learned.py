@@ -166,12 +166,12 @@ def test_toxicity_is_kneser_ney(spark, monkeypatch):
     vocab = sorted(set(uni[0]) | set(uni[1]))
     kinds = {w: len({p for c in big for p in c if p[1] == w}) for w in vocab}
 
-    def cut(own, pooled):
-        return min(own, max(1.0, pooled + 0.5 * pooled**0.5))
+    def cut(own, both, share):
+        return min(own, max(1.0, both * share + 0.5 * (both * share * (1 - share)) ** 0.5))
 
     def conditional(c):
         n = [sum(u.values()) for u in uni]
-        used = {w: cut(uni[c].get(w, 0), (uni[0].get(w, 0) + uni[1].get(w, 0)) * n[c] / sum(n)) for w in vocab}
+        used = {w: cut(uni[c].get(w, 0), uni[0].get(w, 0) + uni[1].get(w, 0), n[c] / sum(n)) for w in vocab}
         types = sum(kinds.values()) + 1
         low = {w: (uni[c].get(w, 0) - used[w]) / n[c] + sum(used.values()) / n[c] * kinds[w] / types for w in vocab}
         low["?"] = sum(used.values()) / n[c] / types
@@ -179,7 +179,7 @@ def test_toxicity_is_kneser_ney(spark, monkeypatch):
         out = {}
         for v in ["^", "?", *vocab]:
             size = [sum(k for p, k in b.items() if p[0] == v) for b in big]
-            gone = {w: cut(big[c].get((v, w), 0), (big[0].get((v, w), 0) + big[1].get((v, w), 0)) * size[c] / max(sum(size), 1)) for w in vocab}
+            gone = {w: cut(big[c].get((v, w), 0), big[0].get((v, w), 0) + big[1].get((v, w), 0), size[c] / max(sum(size), 1)) for w in vocab}
             weight = sum(gone.values()) / size[c] if size[c] else 1
             for w in [*vocab, "?"]:
                 out[v, w] = (big[c].get((v, w), 0) - gone.get(w, 0)) / max(size[c], 1) + weight * low[w]
