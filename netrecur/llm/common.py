@@ -172,13 +172,55 @@ def annotate(docs: DataFrame, compute, fields: str) -> tuple[DataFrame, list[str
     return docs.mapInArrow(run, schema), names
 
 
-#: Ids that may be broadcast: 8 bytes each, so 32 MB of values.
-BROADCAST_IDS = 4_000_000
+#: Ids that may be broadcast: as a hash table some 100 bytes each, so 10 MB on the driver and on every executor.
+BROADCAST_IDS = 100_000
+#: More ids are broadcast as a bit table only: bits for each, and the most bits (16 MB).
+ID_BITS, MOST_ID_BITS = 16, 1 << 27
+#: Bits that one bitmap row of the built-in bitmap functions holds.
+BUCKET_BITS = 32768
 
 
-def with_ids(frame: DataFrame, on: F.Column, ids: DataFrame, how: str) -> DataFrame:
-    """Semi or anti join with a staged table of ids, broadcast only after its rows have been counted."""
-    return frame.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, on, how)
+def bit_set(bitmap: str, position: str) -> F.Column:
+    bit = F.expr(f"{position} % {BUCKET_BITS}")
+    byte = F.conv(F.hex(F.substring(F.col(bitmap), F.expr(f"cast(({position} % {BUCKET_BITS}) div 8 + 1 as int)"), F.lit(1))), 16, 10).cast("int")
+    return F.coalesce(F.getbit(byte, (bit % 8).cast("int")) == 1, F.lit(False))
+
+
+def maybe_in(frame: DataFrame, key: str, ids: DataFrame, count: int) -> tuple[DataFrame, str]:
+    """``frame`` with a boolean column (its name is returned): false only where ``key`` is none of the ``count`` ids.
+
+    One bit by hash for every id, in a table of at most ``MOST_ID_BITS`` bits however many there are.
+    """
+    name, kind = ids.columns[0], ids.schema[0].dataType
+    bits = min(MOST_ID_BITS, max(BUCKET_BITS, 1 << (max(count, 1) * ID_BITS - 1).bit_length()))
+    place, bucket, bitmap, maybe = free_names(frame.columns, ["id_place", "id_bucket", "id_bitmap", "id_maybe"])
+    at = lambda c: F.pmod(F.xxhash64(c.cast(kind)), F.lit(bits))
+    table = ids.select(at(F.col(name)).alias(place)).groupBy(F.expr(f"{place} div {BUCKET_BITS}").alias(bucket)).agg(F.expr(f"bitmap_construct_agg({place} % {BUCKET_BITS})").alias(bitmap))
+    placed = frame.withColumn(place, at(F.col(f"`{key}`")))
+    probed = placed.join(F.broadcast(table), F.expr(f"{place} div {BUCKET_BITS}") == F.col(bucket), "left")
+    return probed.select(*[F.col(f"`{c}`") for c in frame.columns], bit_set(bitmap, place).alias(maybe)), maybe
+
+
+def near_ids(frame: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """The rows whose ``key`` is one of a staged table of ids; many ids let some others through, so a join must follow."""
+    count = ids.count()
+    if count <= BROADCAST_IDS:
+        return frame.join(F.broadcast(ids), F.col(f"`{key}`") == F.col(ids.columns[0]), "left_semi")
+    probed, maybe = maybe_in(frame, key, ids, count)
+    return probed.where(F.col(maybe)).drop(maybe)
+
+
+def without(frame: DataFrame, key: str, ids: DataFrame, same) -> DataFrame:
+    """The rows that no row of a staged table of ids fits: its first column is ``key`` (null fits null) and ``same(frame)`` holds.
+
+    Few ids are broadcast.  Of many only a bit table is, and only the rows that it cannot rule out are shuffled.
+    """
+    count = ids.count()
+    if count <= BROADCAST_IDS:
+        return frame.join(F.broadcast(ids), frame[key].eqNullSafe(F.col(ids.columns[0])) & same(frame), "left_anti")
+    probed, maybe = maybe_in(frame, key, ids, count)
+    clear, rest = probed.where(~F.col(maybe)).drop(maybe), probed.where(F.col(maybe)).drop(maybe)
+    return clear.unionByName(rest.join(ids.hint("merge"), rest[key].eqNullSafe(F.col(ids.columns[0])) & same(rest), "left_anti"))
 
 
 def collected(frame: DataFrame) -> dict[str, np.ndarray]:

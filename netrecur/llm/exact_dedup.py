@@ -23,10 +23,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import SPACE_RUN, free_names, stage, table, thin, with_ids
+from netrecur.llm.common import BUCKET_BITS, SPACE_RUN, bit_set, free_names, stage, table, thin, without
 
-#: Bits that one bitmap row of the built-in bitmap functions holds.
-BUCKET_BITS = 32768
 MAX_BITS = 1 << 40
 BROADCAST_BYTES = 32 << 20
 #: No more groups than this can be hot, so they may be broadcast.
@@ -51,12 +49,6 @@ def repeated_positions(keyed: DataFrame, bits: int, probes: int) -> DataFrame:
     return hits.groupBy(F.expr(f"p div {BUCKET_BITS}").alias("bucket")).agg(F.expr(f"bitmap_construct_agg(p % {BUCKET_BITS})").alias("bitmap"))
 
 
-def _bit_set(bitmap: str, position: str) -> F.Column:
-    bit = F.expr(f"{position} % {BUCKET_BITS}")
-    byte = F.conv(F.hex(F.substring(F.col(bitmap), F.expr(f"cast(({position} % {BUCKET_BITS}) div 8 + 1 as int)"), F.lit(1))), 16, 10).cast("int")
-    return F.coalesce(F.getbit(byte, (bit % 8).cast("int")) == 1, F.lit(False))
-
-
 def duplicate_groups(docs: DataFrame, bits_per_row: int = 8, probes: int = 2) -> DataFrame:
     """Per document: doc_id, text_sha256, keep_id, group_size, kept."""
     base = thin(docs, "doc_id", "text").select("doc_id", F.sha2(normalised(F.col("text")).cast("binary"), 256).alias("digest"))
@@ -69,7 +61,7 @@ def duplicate_groups(docs: DataFrame, bits_per_row: int = 8, probes: int = 2) ->
     probed = keyed
     for i in range(probes):
         side = bitmaps.select(F.col("bucket").alias(f"b{i}"), F.col("bitmap").alias(f"m{i}"))
-        probed = probed.join(side, F.expr(f"p{i} div {BUCKET_BITS}") == F.col(f"b{i}"), "left").withColumn(f"h{i}", _bit_set(f"m{i}", f"p{i}")).drop(f"m{i}", f"b{i}")
+        probed = probed.join(side, F.expr(f"p{i} div {BUCKET_BITS}") == F.col(f"b{i}"), "left").withColumn(f"h{i}", bit_set(f"m{i}", f"p{i}")).drop(f"m{i}", f"b{i}")
     suspect = F.col("h0")
     for i in range(1, probes):
         suspect = suspect & F.col(f"h{i}")
@@ -95,9 +87,8 @@ def drop_copies(docs: DataFrame, **options) -> DataFrame:
     # Columns of ours under names that no column of the documents has.
     gone_id, gone_digest, again_id, own = free_names(docs.columns, ["gone_id", "gone_digest", "again_id", "own_digest"])
     gone = groups.where(~F.col("kept")).select(F.col("doc_id").alias(gone_id), F.col("text_sha256").alias(gone_digest)).distinct()
-    digest = F.sha2(normalised(docs["text"]).cast("binary"), 256)
     # Not an equality on purpose: the digest is computed only where the ids agree.
-    rest = with_ids(docs, docs["doc_id"].eqNullSafe(F.col(gone_id)) & ~(digest != F.col(gone_digest)), gone, "left_anti")
+    rest = without(docs, "doc_id", stage(gone, "gone"), lambda rows: ~(F.sha2(normalised(rows["text"]).cast("binary"), 256) != F.col(gone_digest)))
     again = stage(groups.where("kept").groupBy("doc_id", "text_sha256").count().where("count > 1").select(F.col("doc_id").alias(again_id)).distinct(), "again")
     if not again.head(1):
         return rest

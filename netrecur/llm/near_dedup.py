@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import FOLD, NOT_SPACE, free_names, hashed_words, mix64, slices, stage, table, text_bytes, thin, with_ids
+from netrecur.llm.common import FOLD, NOT_SPACE, free_names, hashed_words, mix64, near_ids, slices, stage, table, text_bytes, thin, without
 
 BANDS, ROWS = 40, 5
 HASHES = BANDS * ROWS
@@ -222,8 +222,9 @@ class NearDuplicates:
         self.signed = stage(with_hash.mapInArrow(lambda b: _signed(b, size), "doc_id long, row_hash long, n_shingles long, print_a long, print_b long, signature binary"), "signed")
 
     def sets_of(self, ids: DataFrame) -> DataFrame:
+        """(id, shingles) of all ``ids``, and where these are many of some others, which the joins that follow leave out."""
         size = self.size
-        chosen = with_ids(self.docs, F.col("doc_id") == F.col("wanted"), ids, "left_semi")
+        chosen = near_ids(self.docs, "doc_id", ids)
         return stage(chosen.mapInArrow(lambda b: _sets(b, size), "id long, shingles binary").dropDuplicates(["id"]), "sets")
 
     def confirm(self, pairs: DataFrame, signatures: DataFrame) -> DataFrame:
@@ -297,7 +298,7 @@ def drop_near_duplicates(docs: DataFrame, size: int = 5, percent: int = 80, miss
     verdicts = NearDuplicates(docs, size, percent, miss).verdicts()
     gone_id, gone_hash = free_names(docs.columns, ["gone_id", "gone_hash"])
     gone = stage(verdicts.where(~F.col("kept")).select(F.col("doc_id").alias(gone_id), F.col("row_hash").alias(gone_hash)).distinct(), "gone")
-    return with_ids(docs, docs["doc_id"].eqNullSafe(F.col(gone_id)) & ~(F.xxhash64(docs["text"]) != F.col(gone_hash)), gone, "left_anti")
+    return without(docs, "doc_id", gone, lambda rows: ~(F.xxhash64(rows["text"]) != F.col(gone_hash)))
 
 
 def op7_near_dedup(spark, sf_dir: str) -> DataFrame:

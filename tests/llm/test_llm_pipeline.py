@@ -3,8 +3,10 @@
 import os
 
 import corpus_pipeline
+from netrecur.llm import common
 from netrecur.llm.common import clear_staged, stage
-from netrecur.llm.near_dedup import near_duplicates
+from netrecur.llm.exact_dedup import drop_copies
+from netrecur.llm.near_dedup import drop_near_duplicates, near_duplicates
 
 WORDS = [f"word{i}" for i in range(300)]
 
@@ -79,6 +81,34 @@ def test_near_copies_are_those_of_the_query(spark, tmp_path):
     assert left == {r.doc_id for r in near_duplicates(docs, size=2).where("kept").collect()}
 
 
+def test_many_ids_are_not_broadcast(spark, monkeypatch):
+    """Ids over the limit reach the documents as a bit table, 16 bits each, and what is dropped stays the same."""
+    docs = spark.range(200_000).selectExpr("if(id = 7, null, id) as doc_id", "concat('text ', id div 2) as text")
+    gone = stage(docs.where("doc_id is null or doc_id % 3 = 0").selectExpr("doc_id as gone_id", "if(doc_id % 2 = 0, xxhash64(text), 0) as gone_hash"), "gone")
+
+    def fits(rows):
+        return ~(common.F.xxhash64(rows["text"]) != common.F.col("gone_hash"))
+
+    left = {}
+    for limit in (1 << 30, 1_000):
+        monkeypatch.setattr(common, "BROADCAST_IDS", limit)
+        rest = common.without(docs, "doc_id", gone, fits)
+        left[limit] = sorted(r.doc_id if r.doc_id is not None else -1 for r in rest.collect())
+    assert left[1_000] == left[1 << 30] and len(left[1_000]) == 200_000 - 33_334
+    plan = rest._jdf.queryExecution().optimizedPlan().toString()
+    assert "bitmap_construct_agg" in plan and 100 * 100_000 <= 16 << 20
+    near = common.near_ids(docs, "doc_id", stage(gone.where("gone_id is not null").select("gone_id"), "ids"))
+    held = {r.doc_id for r in near.collect()}
+    assert {r.gone_id for r in gone.where("gone_id is not null").collect()} <= held and len(held) < 90_000
+
+
+def test_stages_drop_the_same_however_ids_travel(spark, monkeypatch):
+    docs = stage(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"), "docs")
+    few = [sorted(r.doc_id for r in f(docs).collect()) for f in (drop_copies, drop_near_duplicates)]
+    monkeypatch.setattr(common, "BROADCAST_IDS", 0)
+    assert [sorted(r.doc_id for r in f(docs).collect()) for f in (drop_copies, drop_near_duplicates)] == few
+
+
 def test_staged_tables_can_be_cleared(spark):
     kept = stage(spark.range(3), "some")
     path = kept.inputFiles()[0].removeprefix("file://").removeprefix("file:")
