@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,6 +27,32 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int
     return w
 
 
+def fit_logistic_rows(rows: DataFrame, features, width: int, ridge: float = 1e-2, rounds: int = 30) -> np.ndarray:
+    """``fit_logistic`` over all rows of a staged table, however many: each step's sums are taken where the rows are.
+
+    ``features(batch)`` gives the ``width`` columns of an Arrow batch that has a ``label``.
+    """
+    w = np.zeros(width)
+
+    def sums(batches):
+        total = np.zeros(width + width * width)
+        for batch in batches:
+            x, y = features(batch), batch.column("label").to_numpy()
+            p = sigmoid(x @ w)
+            total[:width] += x.T @ (y - p)
+            total[width:] += ((x * (p * (1 - p))[:, None]).T @ x).ravel()
+        yield pa.RecordBatch.from_arrays([pa.array([total.tolist()], pa.list_(pa.float64()))], names=["sums"])
+
+    for _ in range(rounds):
+        # One row per task.
+        total = np.sum([r["sums"] for r in rows.mapInArrow(sums, "sums array<double>").collect()], axis=0)
+        step = np.linalg.solve(total[width:].reshape(width, width) + ridge * np.eye(width), total[:width] - ridge * w)
+        w = w + step
+        if np.abs(step).max() < 1e-6:
+            break
+    return w
+
+
 def share(key: F.Column, fraction: F.Column) -> F.Column:
     """A fixed pseudo-random share of the rows, chosen by hash of ``key``."""
     return F.pmod(F.xxhash64(key.cast("string"), F.lit("sample")), F.lit(1 << 30)) < fraction * (1 << 30)

@@ -7,18 +7,17 @@ numbers of documents, so a line repeated in one text counts once.
 
 What is discounted of a class's count goes to the shared lower level.  The discount is
 what chance may explain: the count that the pooled rate of both classes predicts,
-``LEAST_Z`` of its standard errors more, and at least ``DISCOUNT`` documents and
-``LEAST_SHARE`` of the class's counts.  So a rare expression is left to the shared
-counts on both sides and says nothing, every conditional sums to 1, and no more than
-1 / ``LEAST_SHARE`` words and as many bigrams of a class can rise above their
-discount: only these make the two models differ, and only these are broadcast.
+``LEAST_Z`` of its standard errors more, and at least ``DISCOUNT`` documents, at every
+size of the input.  So a rare expression is left to the shared counts on both sides and
+says nothing, and every conditional sums to 1.  Only the words and bigrams that rise
+above their discount make the two models differ, and only these are broadcast.
 
 The score compares the two log-likelihoods per word; a logistic curve fitted on a
 fold that the models have not seen turns it into a probability.
 
 The models count every toxic and ordinary labelled document outside the held-out
-fifth and the calibration fold; the curve is fitted on that fold, up to about
-``MOST_DOCS`` of each class over all folds (chosen by hash of doc_id, whole texts).
+fifth and the calibration fold; the curve is fitted on every labelled document of that
+fold, whose Newton steps are summed where the documents are.
 
 Defined results: null and empty texts and texts without letters have no evidence
 and get the score of a text whose two likelihoods are equal; without labels of
@@ -34,13 +33,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netrecur.llm.common import FOLD, annotate, collected, hashed_words, held_out, mix64, slices, stage, table, text_bytes, thin
-from netrecur.llm.fitting import all_labelled, fit_logistic, labelled, marked_share, sigmoid
+from netrecur.llm.common import FOLD, annotate, collected, hashed_words, held_out, mix64, near_ids, slices, stage, table, text_bytes, thin
+from netrecur.llm.fitting import all_labelled, fit_logistic_rows, labelled, marked_share, sigmoid
 
-MOST_DOCS = 20_000
-LEAST_Z = 4.0
+LEAST_Z = 5.0
 DISCOUNT = 3.0
-LEAST_SHARE = 4e-6
 CALIBRATION_FOLD = 4
 
 #: Letters: a-z, A-Z and all bytes over 0x7F.
@@ -121,9 +118,9 @@ def _sorted(keys: np.ndarray, ratios: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return keys[order], ratios[order]
 
 
-def _discount(own: F.Column, pooled: F.Column, least: float) -> F.Column:
+def _discount(own: F.Column, pooled: F.Column) -> F.Column:
     """The part of a class's count that goes to the shared lower level; ``pooled`` is what the common rate predicts."""
-    return F.least(own, F.greatest(F.lit(least), pooled + LEAST_Z * F.sqrt(pooled)))
+    return F.least(own, F.greatest(F.lit(DISCOUNT), pooled + LEAST_Z * F.sqrt(pooled)))
 
 
 def train(rows: DataFrame) -> Models:
@@ -135,24 +132,23 @@ def train(rows: DataFrame) -> Models:
         none = np.zeros(0, np.int64), np.zeros(0)
         return Models(0.0, none, none, none)
     total = {c: max(sums[True][c], 1.0) for c in "to"}
-    least = {of: {c: max(DISCOUNT, LEAST_SHARE * sums[of][c]) for c in "to"} for of in (True, False)}
     both = F.col("t") + F.col("o")
 
     # Bigrams with counts of their own in a class.  Only counts over the least discount can
-    # rise, a bounded number (see LEAST_SHARE), and only their contexts' totals are needed.
+    # rise, and only their contexts' totals are needed.
     bigrams = counted.where("before is not null")
-    frequent = stage(bigrams.where((F.col("t") > least[False]["t"]) | (F.col("o") > least[False]["o"])), "bigrams")
-    contexts = frequent.select(F.col("before").alias("context")).distinct()
-    sizes = bigrams.join(F.broadcast(contexts), F.col("before") == F.col("context")).groupBy("context").agg(F.sum("t").alias("n_t"), F.sum("o").alias("n_o"))
-    excess = {c: (F.col(c) - _discount(F.col(c), both * (F.col(f"n_{c}") / (F.col("n_t") + F.col("n_o"))), least[False][c])).alias(f"x_{c}") for c in "to"}
-    rising = stage(frequent.join(F.broadcast(sizes), F.col("before") == F.col("context")).select("before", "word", "n_t", "n_o", *excess.values()).where("x_t > 0 or x_o > 0"), "rising")
+    frequent = stage(bigrams.where((F.col("t") > DISCOUNT) | (F.col("o") > DISCOUNT)), "bigrams")
+    contexts = stage(frequent.select(F.col("before").alias("context")).distinct(), "contexts")
+    sizes = near_ids(bigrams, "before", contexts).groupBy(F.col("before").alias("context")).agg(F.sum("t").alias("n_t"), F.sum("o").alias("n_o"))
+    excess = {c: (F.col(c) - _discount(F.col(c), both * (F.col(f"n_{c}") / (F.col("n_t") + F.col("n_o"))))).alias(f"x_{c}") for c in "to"}
+    rising = stage(frequent.join(sizes, F.col("before") == F.col("context")).select("before", "word", "n_t", "n_o", *excess.values()).where("x_t > 0 or x_o > 0"), "rising")
 
     # Words that rise themselves or end a rising bigram, and how many words precede each of them, over both classes.
-    over = {c: (F.col(c) - _discount(F.col(c), both * (total[c] / (total["t"] + total["o"])), least[True][c])).alias(f"x_{c}") for c in "to"}
+    over = {c: (F.col(c) - _discount(F.col(c), both * (total[c] / (total["t"] + total["o"])))).alias(f"x_{c}") for c in "to"}
     singles = counted.where("before is null").select("word", *over.values())
     wanted = stage(singles.where("x_t > 0 or x_o > 0").select("word").unionByName(rising.select("word")).distinct().withColumnRenamed("word", "own"), "words")
-    kinds = bigrams.join(F.broadcast(wanted), F.col("word") == F.col("own")).groupBy("own").agg(F.count(F.lit(1)).alias("kinds"))
-    words = collected(singles.join(F.broadcast(kinds), F.col("word") == F.col("own")).select("word", "x_t", "x_o", "kinds"))
+    kinds = near_ids(bigrams, "word", wanted).groupBy("word").agg(F.count(F.lit(1)).alias("kinds"))
+    words = collected(near_ids(singles, "word", wanted).join(kinds, "word").select("word", "x_t", "x_o", "kinds"))
     pairs = collected(rising)
     rest = {c: 1 - words[f"x_{c}"].sum() / total[c] for c in "to"}
     shared = words["kinds"] / (sums[False]["kinds"] + 1)
@@ -181,9 +177,13 @@ def _evidence(total: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return np.column_stack([np.ones(len(n)), total / n, total / np.sqrt(n), np.where(counts > 0, np.log1p(counts), 0)])
 
 
-def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", most: int = MOST_DOCS):
-    """(models, curve) or, without both classes, (None, constant score)."""
-    rows = all_labelled(docs, labels, label).where(F.col("fold") != CALIBRATION_FOLD)
+def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", most: int | None = None):
+    """(models, curve) or, without both classes, (None, constant score).
+
+    The curve sees all of its fold, or with ``most`` a sample of about so many rows of each class over all folds.
+    """
+    marked = all_labelled(docs, labels, label)
+    rows = marked.where(F.col("fold") != CALIBRATION_FOLD)
     seen = {r["label"] for r in rows.select("label").distinct().collect()}
     marks = marked_share(labels, label)
     if seen != {0, 1}:
@@ -197,16 +197,14 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", most: int = MO
                 total, counts = shared.value.ratios(text_bytes(some.column("text")))
                 yield pa.RecordBatch.from_arrays([pa.array(total), pa.array(counts, pa.int64()), some.column("label")], names=["total", "n", "label"])
 
-    sample = labelled(docs, labels, label, most).where(F.col("fold") == CALIBRATION_FOLD)
-    seen = sample.select("text", "label").mapInArrow(measure, "total double, n long, label int")
-    seen = collected(seen)
-    # The sample may hold the classes in other shares than the labels do; weigh the curve's offset back.
-    y = seen["label"]
-    if len(set(y)) < 2:
+    known = marked if most is None else labelled(docs, labels, label, most)
+    measured = stage(known.where(F.col("fold") == CALIBRATION_FOLD).select("text", "label").mapInArrow(measure, "total double, n long, label int"), "measured")
+    # The fold may hold the classes in other shares than the labels do; weigh the curve's offset back.
+    mean = measured.agg(F.avg("label")).first()[0]
+    if mean is None or not 0 < mean < 1:
         return shared, np.array([np.log(max(marks, 1e-6) / max(1 - marks, 1e-6)), 1.0, 0, 0])
-    x = _evidence(seen["total"], seen["n"])
-    curve = fit_logistic(x, y, ridge=0.1)
-    curve[0] += np.log(marks / (1 - marks)) - np.log(y.mean() / (1 - y.mean()))
+    curve = fit_logistic_rows(measured, lambda batch: _evidence(batch.column("total").to_numpy(), batch.column("n").to_numpy()), 4, ridge=0.1)
+    curve[0] += np.log(marks / (1 - marks)) - np.log(mean / (1 - mean))
     return shared, curve
 
 

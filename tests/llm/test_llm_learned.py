@@ -135,6 +135,20 @@ def test_toxicity_counts_all_labelled(spark, monkeypatch):
         assert (a[0] == b[0]).all() and abs(a[1] - b[1]).max(initial=0) < 1e-9
 
 
+def test_toxicity_has_no_switch_by_size(spark, tmp_path):
+    """Ten copies of every labelled row weigh as ten rows: no least discount that grows with the input, no sample of the fold."""
+    rng = np.random.default_rng(5)
+    x = np.column_stack([np.ones(5_000), rng.normal(size=5_000)])
+    y = (rng.random(5_000) < fitting.sigmoid(x @ np.array([-1.0, 2.0]))).astype(int)
+    rows = spark.createDataFrame([(float(a), int(b)) for (_, a), b in zip(x, y, strict=True)], "a double, label int").repartition(7)
+    apart = fitting.fit_logistic_rows(rows, lambda b: np.column_stack([np.ones(b.num_rows), b.column("a").to_numpy()]), 2, ridge=0.1)
+    assert np.abs(apart - fitting.fit_logistic(x, y, ridge=0.1)).max() < 1e-6
+    # Counts that a share of all counts would have discounted away: 40 of a million documents of a class.
+    pooled, own = 2.0, 40.0
+    kept = spark.range(1).select(toxicity._discount(F.lit(own), F.lit(pooled)).alias("d")).first().d
+    assert kept == pooled + toxicity.LEAST_Z * pooled**0.5 and not hasattr(toxicity, "LEAST_SHARE") and not hasattr(toxicity, "MOST_DOCS")
+
+
 @pytest.mark.parametrize(("name", "label"), [("op8_quality", "quality"), ("op10_toxicity", "toxic")])
 def test_held_out_labels_change_nothing(spark, tmp_path, name, label):
     """Flipping, or removing, every held-out label leaves every score as it was, to the bit."""
