@@ -129,9 +129,10 @@ def degree_walk(edges: DataFrame, start: int, fanout: int, ttl: int) -> tuple[Da
 
 def flood_against_degree(edges: DataFrame, start: int, ttl: int, fanout: int, files: DataFrame, wanted: DataFrame) -> DataFrame:
     """Two ways of passing a query on: design, messages, reached, items (of ``wanted``), recall of these."""
-    total, out = wanted.select("item").distinct().count(), []
+    wanted = materialize(wanted.select("item").distinct())
+    total, out = wanted.count(), []
     for design, (reached, ledger) in (("flood", flood(edges, start, ttl)), ("degree", degree_walk(edges, start, fanout, ttl))):
-        items = reached.join(files, "id").join(wanted.select("item").distinct(), "item").agg(F.count_distinct("item")).first()[0]
+        items = F.broadcast(reached).join(files, "id").select("item").distinct().join(wanted.select("item"), "item").agg(F.count_distinct("item")).first()[0]
         out.append((design, ledger.total("shipped", 1), reached.count(), items, round(items / max(total, 1), 6)))
     return edges.sparkSession.createDataFrame(out, "design string, messages bigint, reached bigint, items bigint, recall double")
 
@@ -155,7 +156,8 @@ def flood(edges: DataFrame, start: int, ttl: int) -> tuple[DataFrame, Ledger]:
 def flood_search(edges: DataFrame, start: int, ttl: int, files: DataFrame, wanted: DataFrame) -> DataFrame:
     """Items of ``wanted`` found within ``ttl`` hops, and at how many: item, hop."""
     reached, _ = flood(edges, start, ttl)
-    return reached.join(files, "id").join(wanted.select("item").distinct(), "item").groupBy("item").agg(F.min("hop").alias("hop"))
+    met = F.broadcast(reached).join(files, "id").groupBy("item").agg(F.min("hop").alias("hop"))
+    return met.join(wanted.select("item").distinct(), "item").select("item", "hop")
 
 
 def resilience(edges: DataFrame, failed: DataFrame, pairs: DataFrame, max_hops: int) -> DataFrame:

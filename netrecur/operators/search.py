@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from netrecur.functions.hashing import scattered
+from netrecur.operators import lists
 from netrecur.operators.monitor import flood
 from netrecur.plans.storage import materialize
 
@@ -28,16 +29,18 @@ def keyword_queries(texts: DataFrame, terms: int = 3) -> DataFrame:
 def keyword_search(posting: DataFrame, queries: DataFrame, cap: int | None = None) -> DataFrame:
     """Items that hold all terms of a query: query, item.
 
-    ``cap`` shortens every posting list to its first items, which trades recall for
-    bytes (an experiment, off by default).
+    ``posting`` is an index, (term, item) or (item, text); see ``lists``.  ``cap`` shortens
+    every posting list to its first items, which trades recall for bytes (an experiment,
+    off by default).
     """
-    if cap is not None:
-        order = Window.partitionBy("term").orderBy("item")
-        posting = posting.withColumn("r", F.row_number().over(order)).where(F.col("r") <= cap).drop("r")
-    wanted = queries.select("query", "term").distinct()
-    need = wanted.groupBy("query").agg(F.count(F.lit(1)).alias("need"))
-    held = wanted.join(posting, "term").groupBy("query", "item").agg(F.count(F.lit(1)).alias("has"))
-    return held.join(need, "query").where("has = need").select("query", "item")
+    kind, out = queries.schema["query"].dataType, []
+    for asked, held in lists.blocks(posting, queries):
+        if cap is None:
+            out.append(lists.found(asked, held, kind))
+        else:
+            short = lists.blocks(materialize(lists.first_items(asked, held, cap)), asked)
+            out += [lists.found(*block, kind) for block in short]
+    return lists.united(out)
 
 
 def _sites(posting: DataFrame, queries: DataFrame, order: str) -> DataFrame:
@@ -56,12 +59,9 @@ def shipped_postings(posting: DataFrame, queries: DataFrame, order: str = "small
     far to the next; ``smallest`` visits the shortest list first, ``largest`` the longest.
     The last intersection is the answer and is not counted.
     """
-    sites = _sites(posting, queries, order)
-    held = sites.join(posting, "term").groupBy("query", "item", "sites").agg(F.array_sort(F.collect_set("site")).alias("at"))
-    # An item travels on as long as it is on every list so far: as many places as the sites run on from 1.
-    passed = F.size(F.filter("at", lambda site, i: site == i + 1))
-    sent = held.groupBy("query").agg(F.sum(F.least(passed, F.col("sites") - 1)).cast("bigint").alias("sent"))
-    return queries.select("query").distinct().join(sent, "query", "left").select("query", F.coalesce("sent", F.lit(0)).cast("bigint").alias("shipped"))
+    kind = queries.schema["query"].dataType
+    sent = lists.united([lists.shipped(asked, held, kind, order) for asked, held in lists.blocks(posting, queries, staged=True)])
+    return queries.select("query").distinct().join(sent, "query", "left").select("query", F.coalesce("n", F.lit(0)).cast("bigint").alias("shipped"))
 
 
 def bloom_search(posting: DataFrame, queries: DataFrame, bits_per_item: int = 10, probes: int = 3) -> DataFrame:
@@ -95,24 +95,28 @@ def bloom_search(posting: DataFrame, queries: DataFrame, bits_per_item: int = 10
 
 
 #: Items of one list that one array may hold.
-LIST_ITEMS = 100_000
+LIST_ITEMS = 10_000
 
 
 def search_by_arrays(posting: DataFrame, queries: DataFrame) -> DataFrame:
-    """The same answers with posting lists as arrays, folded by intersection: query, item.
+    """The same answers with posting lists as sorted arrays, folded by intersection: query, item.
 
-    Lists are cut in slices by hash of the item, so many that the longest list fits
-    arrays of about ``LIST_ITEMS``; slices of one number are intersected.
+    Lists are cut in slices of at most ``LIST_ITEMS`` items; slices of the same items are intersected.
     """
-    wanted = posting.join(queries.select("term").distinct(), "term", "left_semi")
-    longest = wanted.groupBy("term").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
-    slices = max(1, -(-longest // LIST_ITEMS))
-    lists = wanted.groupBy("term", F.pmod(F.xxhash64("item"), F.lit(slices)).alias("slice")).agg(F.collect_list("item").alias("items"))
-    asked = queries.select("query", "term").distinct()
-    need = asked.groupBy("query").agg(F.count(F.lit(1)).alias("need"))
-    folded = asked.join(lists, "term").groupBy("query", "slice").agg(F.collect_list("items").alias("lists")).join(need, "query").where(F.size("lists") == F.col("need"))
-    both = F.aggregate(F.slice("lists", 2, F.size("lists")), F.element_at("lists", 1), F.array_intersect)
-    return folded.select("query", F.explode(both).alias("item"))
+    kind = queries.schema["query"].dataType
+    return lists.united([lists.found_by_arrays(asked, held, kind, LIST_ITEMS) for asked, held in lists.blocks(posting, queries)])
+
+
+def answered(posting: DataFrame, queries: DataFrame) -> DataFrame:
+    """The items that answer any query, with how many they answer and their number of terms: item, n, terms."""
+    out = lists.united([lists.per_item(asked, held) for asked, held in lists.blocks(posting, queries)])
+    return out.groupBy("item").agg(F.sum("n").alias("n"), F.max("terms").alias("terms"))
+
+
+def least_answers(posting: DataFrame, queries: DataFrame) -> DataFrame:
+    """item, least: over the queries that an item answers, the fewest answers that one of them has."""
+    out = [lists.per_item(asked, held, lists.query_sizes(asked, held)) for asked, held in lists.blocks(posting, queries, staged=True)]
+    return lists.united(out).groupBy("item").agg(F.min("least").alias("least"))
 
 
 def replica_counts(replicas: DataFrame) -> DataFrame:
@@ -143,12 +147,13 @@ def _rare_pairs(posting: DataFrame, theta: int) -> DataFrame:
     return settled.unionByName(pairs.join(together, ["term", "other"]).groupBy("item").agg((F.min("together") <= theta).alias("rare")))
 
 
-def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame | None = None, past_results: DataFrame | None = None, share: int = 10) -> DataFrame:
+def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame | None = None, past_results: DataFrame | None = None, share: int = 10, past_queries: DataFrame | None = None) -> DataFrame:
     """item, rare (boolean) under one scheme.
 
     copies: at most ``theta`` peers hold it.  term: its least frequent term is in at most
     ``theta`` items.  pair: its least frequent pair of terms is, of all pairs of its terms.
     sample: at most ``theta`` copies on a fixed ``share`` percent of the peers, by hash.  results: a past query that returned it returned at most ``theta`` items.
+    (``past_results``, or the answers of ``past_queries`` by ``posting``, which are then only counted).
     random: ``share`` percent of the items by hash.
     """
     items = replicas.select("item").distinct()
@@ -163,6 +168,8 @@ def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame
         seen = replicas.where(scattered(F.col("peer")) % 100 < share)
         marked = replica_counts(seen).select("item", (F.col("copies") <= theta).alias("rare"))
         marked = items.join(marked, "item", "left").select("item", F.coalesce("rare", F.lit(True)).alias("rare"))
+    elif scheme == "results" and past_results is None:
+        marked = least_answers(posting, past_queries).select("item", (F.col("least") <= theta).alias("rare"))
     elif scheme == "results":
         size = past_results.groupBy("query").agg(F.count_distinct("item").alias("n"))
         marked = past_results.join(size, "query").groupBy("item").agg((F.min("n") <= theta).alias("rare"))
@@ -179,11 +186,14 @@ def hybrid_search(edges: DataFrame, start: int, ttl: int, files: DataFrame, post
     ``files`` is (id, item): which vertex holds what.
     """
     reached, _ = flood(edges, start, ttl)
-    near = reached.join(files, "id").select("item").distinct()
-    flooded = keyword_search(posting.join(near, "item", "left_semi"), queries)
-    indexed = keyword_search(posting.join(rare.where("rare").select("item"), "item", "left_semi"), queries)
-    both = flooded.withColumn("f", F.lit(1)).unionByName(indexed.withColumn("f", F.lit(2)))
-    return both.groupBy("query", "item").agg(F.sum("f").alias("f")).select("query", "item", F.when(F.col("f") == 3, "both").when(F.col("f") == 2, "index").otherwise("flood").alias("via"))
+    near = F.broadcast(reached).join(files, "id").select("item").distinct().withColumn("near", F.lit(1))
+    marked = rare.where("rare").select("item", F.lit(2).alias("far"))
+    kind, out = queries.schema["query"].dataType, []
+    for asked, held in lists.blocks(posting, queries):
+        # Only lists of items that one of the two ways can find.
+        way = held.join(near, "item", "left").join(marked, "item", "left").withColumn("way", F.coalesce("near", F.lit(0)) + F.coalesce("far", F.lit(0)))
+        out.append(lists.found(asked, way.where("way > 0"), kind, ("way",)))
+    return lists.united(out).select("query", "item", F.when(F.col("way") == 3, "both").when(F.col("way") == 2, "index").otherwise("flood").alias("via"))
 
 
 def recall(found: DataFrame, truth: DataFrame) -> DataFrame:
@@ -193,13 +203,33 @@ def recall(found: DataFrame, truth: DataFrame) -> DataFrame:
     return there.join(got, "query", "left").select("query", F.coalesce("found", F.lit(0)).alias("found"), "items", F.round(F.coalesce("found", F.lit(0)) / F.col("items"), 6).alias("recall"))
 
 
+def term_counts(posting: DataFrame) -> DataFrame:
+    """item, terms: how many different terms an item has, if any."""
+    if "text" in posting.columns:
+        words = F.filter(F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), TERM)), lambda w: w != "")
+        return posting.select("item", F.size(words).cast("bigint").alias("terms")).distinct().where("terms > 0")
+    return posting.groupBy("item").agg(F.count(F.lit(1)).alias("terms"))
+
+
+def capped_recall(posting: DataFrame, queries: DataFrame, cap: int) -> DataFrame:
+    """``recall`` of lists cut to their first ``cap`` items; the answers of whole lists are counted, not listed."""
+    kind, out = queries.schema["query"].dataType, []
+    for asked, held in lists.blocks(posting, queries, staged=True):
+        there = lists.per_query(asked, held, kind).select("query", F.col("n").alias("items"))
+        ((_, short),) = lists.blocks(materialize(lists.first_items(asked, held, cap)), asked)
+        out.append(there.join(lists.per_query(asked, short, kind).select("query", F.col("n").alias("found")), "query", "left"))
+    both = lists.united(out).withColumn("found", F.coalesce("found", F.lit(0)))
+    return both.select("query", "found", "items", F.round(F.col("found") / F.col("items"), 6).alias("recall"))
+
+
 def partial_deployment(replicas: DataFrame, posting: DataFrame, queries: DataFrame, near: DataFrame, theta: int, percents: list[int]) -> DataFrame:
     """Recall when only some peers publish to the index: percent, answers, found, recall, published.
 
     Peers publish the items they hold of which there are at most ``theta`` copies;
     ``percent`` of the peers, by hash, take part.  ``near`` (item) is what flooding meets.
     """
-    truth = materialize(keyword_search(posting, queries))
+    # Items that answer queries, with the number of their answers; every term of an item is published.
+    truth = materialize(answered(posting, queries))
     rare = replica_counts(replicas).where(F.col("copies") <= theta).select("item")
     held = replicas.join(rare, "item").select("item", "peer", (scattered(F.col("peer")) % 100).alias("lot"))
     first = held.groupBy("item").agg(F.min("lot").alias("lot"))
@@ -207,11 +237,10 @@ def partial_deployment(replicas: DataFrame, posting: DataFrame, queries: DataFra
     seen = truth.join(first, "item", "left").join(met, "item", "left")
     # A stated, short list of percentages.
     steps = F.explode(F.array(*[F.lit(p).cast("bigint") for p in percents])).alias("percent")
-    swept = seen.select("query", "item", "lot", "near", steps)
+    swept = seen.select("n", "lot", "near", steps)
     hit = F.coalesce(F.col("near"), F.lit(False)) | F.coalesce(F.col("lot") < F.col("percent"), F.lit(False))
-    out = swept.groupBy("percent").agg(F.count(F.lit(1)).alias("answers"), F.sum(hit.cast("bigint")).alias("found"))
-    terms = posting.groupBy("item").agg(F.count(F.lit(1)).alias("terms"))
-    sent = held.join(terms, "item").select("lot", "terms", steps).where(F.col("lot") < F.col("percent")).groupBy("percent").agg(F.sum("terms").alias("published"))
+    out = swept.groupBy("percent").agg(F.sum("n").alias("answers"), F.sum(F.when(hit, F.col("n")).otherwise(0)).alias("found"))
+    sent = held.join(term_counts(posting), "item").select("lot", "terms", steps).where(F.col("lot") < F.col("percent")).groupBy("percent").agg(F.sum("terms").alias("published"))
     return out.join(sent, "percent", "left").select("percent", "answers", "found", F.round(F.col("found") / F.col("answers"), 6).alias("recall"), F.coalesce("published", F.lit(0)).cast("bigint").alias("published"))
 
 
@@ -222,19 +251,30 @@ def recall_of_designs(edges: DataFrame, start: int, ttl: int, files: DataFrame,
     service; flooding at the depth of the nearest holder.  Latency is the mean over the
     queries that get any result.
     """
-    truth = materialize(keyword_search(posting, queries))
     reached, _ = flood(edges, start, ttl)
-    depth = materialize(reached.join(files, "id").groupBy("item").agg(F.min("hop").alias("hop")))
-    flooded = truth.join(depth, "item").select("query", "item", "hop")
-    indexed = truth.join(rare.where("rare").select("item"), "item", "left_semi").withColumn("hop", F.lit(2).cast("bigint"))
-    out = None
-    for name, found in (("flood", flooded), ("index of rare", indexed), ("hybrid", flooded.unionByName(indexed)), ("full index", truth.withColumn("hop", F.lit(2).cast("bigint")))):
-        each = recall(found, truth)
-        first = found.groupBy("query").agg(F.min("hop").alias("hop"))
-        row = each.join(first, "query", "left").agg(F.count(F.lit(1)).alias("queries"), F.sum("found").cast("bigint").alias("found"), F.round(F.avg(F.col("found") / F.col("items")), 6).alias("recall"), F.round(F.avg("hop"), 6).alias("latency"))
+    depth = F.broadcast(reached).join(files, "id").groupBy("item").agg(F.min("hop").alias("hop"))
+    marked = rare.where("rare").select("item", F.lit(True).alias("rare"))
+    kind, out = queries.schema["query"].dataType, []
+    for asked, held in lists.blocks(posting, queries):
+        # An item's kind: twice its depth and two (0 if no flood meets it), and one more if it is indexed as rare.
+        kinds = held.join(depth, "item", "left").join(marked, "item", "left")
+        kinds = kinds.withColumn("kind", (F.coalesce(F.col("hop") + 1, F.lit(0)) * 2 + F.coalesce(F.col("rare").cast("int"), F.lit(0))).cast("bigint"))
+        out.append(lists.per_query(asked, kinds, kind, "kind"))
+    met = materialize(lists.united(out)).select("query", "n", F.when(F.col("kind") >= 2, F.floor(F.col("kind") / 2) - 1).alias("hop"), (F.col("kind") % 2 == 1).alias("rare"))
+    near = F.col("hop").isNotNull()
+    designs = (
+        ("flood", near, F.col("hop")),
+        ("index of rare", F.col("rare"), F.lit(2)),
+        ("hybrid", near | F.col("rare"), F.least(F.col("hop"), F.when(F.col("rare"), F.lit(2)))),
+        ("full index", F.lit(True), F.lit(2)),
+    )
+    rows = None
+    for name, found, hop in designs:
+        each = met.groupBy("query").agg(F.sum("n").alias("items"), F.sum(F.when(found, F.col("n")).otherwise(0)).alias("found"), F.min(F.when(found, hop.cast("bigint"))).alias("hop"))
+        row = each.agg(F.count(F.lit(1)).alias("queries"), F.sum("found").cast("bigint").alias("found"), F.round(F.avg(F.col("found") / F.col("items")), 6).alias("recall"), F.round(F.avg("hop"), 6).alias("latency"))
         row = row.select(F.lit(name).alias("design"), "queries", "found", "recall", "latency")
-        out = row if out is None else out.unionByName(row)
-    return out
+        rows = row if rows is None else rows.unionByName(row)
+    return rows
 
 
 def hybrid_model(histogram: DataFrame, peers: int, reached: int, thetas: list[int], exact: bool = False) -> DataFrame:
