@@ -43,15 +43,6 @@ def keyword_search(posting: DataFrame, queries: DataFrame, cap: int | None = Non
     return lists.united(out)
 
 
-def _sites(posting: DataFrame, queries: DataFrame, order: str) -> DataFrame:
-    """query, term, site (1, 2, ...), sites: the sites of a query's lists in the order in which they are visited."""
-    df = posting.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
-    sized = queries.select("query", "term").distinct().join(df, "term", "left").withColumn("df", F.coalesce("df", F.lit(0)))
-    by = Window.partitionBy("query")
-    along = by.orderBy(F.col("df") if order == "smallest" else F.desc("df"), "term")
-    return sized.select("query", "term", F.row_number().over(along).alias("site"), F.count(F.lit(1)).over(by).alias("sites"))
-
-
 def shipped_postings(posting: DataFrame, queries: DataFrame, order: str = "smallest") -> DataFrame:
     """Postings that travel per query: query, shipped.
 
@@ -71,26 +62,9 @@ def bloom_search(posting: DataFrame, queries: DataFrame, bits_per_item: int = 10
     candidates; a site's candidates are its items that pass the filter it was sent.  The
     last site's candidates come back as postings and are checked against all lists.
     """
-    sites = _sites(posting, queries, "smallest").join(posting, "term").select("query", "item", "site", "sites")
-    longest = queries.distinct().groupBy("query").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
-    here, bits, last = sites.where("site = 1"), None, None
-    for site in range(1, longest + 1):
-        here = materialize(here)
-        ended = here.where(F.col("sites") == site).select("query", "item")
-        last = ended if last is None else last.unionByName(ended)
-        onward = here.where(F.col("sites") > site)
-        size = onward.groupBy("query").agg((F.count(F.lit(1)) * bits_per_item).alias("bits"))
-        bits = size if bits is None else bits.unionByName(size)
-        places = F.explode(F.array(*[scattered(F.col("item"), i) for i in range(probes)]))
-        filters = onward.join(size, "query").select("query", "bits", places.alias("h")).select("query", F.pmod("h", "bits").alias("place")).distinct()
-        asked = sites.where(F.col("site") == site + 1).join(size, "query").select("query", "item", "site", "sites", "bits", F.posexplode(F.array(*[scattered(F.col("item"), i) for i in range(probes)])).alias("probe", "h"))
-        passing = asked.withColumn("place", F.pmod("h", "bits")).join(filters, ["query", "place"], "left_semi")
-        here = passing.groupBy("query", "item", "site", "sites").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == probes).drop("n")
-    found = keyword_search(posting, queries)
-    cost = bits.groupBy("query").agg(F.sum("bits").cast("bigint").alias("bits"))
-    back = last.groupBy("query").agg(F.count(F.lit(1)).alias("candidates"))
-    hits = last.join(found, ["query", "item"], "left_semi").groupBy("query").agg(F.count(F.lit(1)).alias("hits"))
-    joined = queries.select("query").distinct().join(cost, "query", "left").join(back, "query", "left").join(hits, "query", "left")
+    spark = queries.sparkSession
+    rows = lists.united([spark.createDataFrame(lists.bloom(asked, held, bits_per_item, probes)) for asked, held in lists.blocks(posting, queries, staged=True)])
+    joined = queries.select("query").distinct().join(rows, "query", "left")
     return joined.select("query", *[F.coalesce(c, F.lit(0)).cast("bigint").alias(c) for c in ("bits", "candidates", "hits")])
 
 
