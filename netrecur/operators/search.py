@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from netrecur.functions.hashing import scattered
 from netrecur.operators import lists
 from netrecur.operators.monitor import flood
+from netrecur.operators.pairs import rare_by_pair
 from netrecur.plans.storage import materialize
 
 #: Terms are runs of ASCII letters after lower-casing; equal in both engines.
@@ -102,23 +103,12 @@ def replica_histogram(replicas: DataFrame) -> DataFrame:
     return replica_counts(replicas).groupBy("copies").agg(F.count(F.lit(1)).alias("items"))
 
 
-def _rare_pairs(posting: DataFrame, theta: int) -> DataFrame:
-    """item, rare: whether some two terms of the item are together in at most ``theta`` items, exactly.
-
-    A term of at most ``theta`` items settles its item, as no pair with it is in more.
-    Only the pairs of other items are counted, from the postings of their rarer term.
-    """
-    posting = posting.select("item", "term").distinct()
-    df = posting.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
-    counted = posting.join(df, "term").persist()
-    items = counted.groupBy("item").agg(F.count(F.lit(1)).alias("terms"), F.min("df").alias("least"))
-    settled = items.where((F.col("terms") < 2) | (F.col("least") <= theta)).select("item", (F.col("terms") > 1).alias("rare"))
-    left = counted.join(items.where((F.col("terms") > 1) & (F.col("least") > theta)).select("item"), "item")
-    other = left.select("item", F.col("term").alias("other"), F.col("df").alias("other_df"))
-    pairs = left.join(other, "item").where(F.struct("df", "term") < F.struct(F.col("other_df"), F.col("other"))).select("item", "term", "other")
-    both = pairs.select("term", "other").distinct().join(posting, "term").join(posting.select("item", F.col("term").alias("other")), ["item", "other"])
-    together = both.groupBy("term", "other").agg(F.count(F.lit(1)).alias("together"))
-    return settled.unionByName(pairs.join(together, ["term", "other"]).groupBy("item").agg((F.min("together") <= theta).alias("rare")))
+def item_words(index: DataFrame) -> DataFrame:
+    """item, words: the distinct terms of every item of an index, (term, item) or (item, text)."""
+    if "text" in index.columns:
+        words = F.filter(F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), TERM)), lambda w: w != "")
+        return index.select("item", words.alias("words")).dropDuplicates(["item"])
+    return index.groupBy("item").agg(F.collect_set("term").alias("words"))
 
 
 def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame | None = None, past_results: DataFrame | None = None, share: int = 10, past_queries: DataFrame | None = None) -> DataFrame:
@@ -137,7 +127,7 @@ def rare_items(replicas: DataFrame, scheme: str, theta: int, posting: DataFrame
         df = posting.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
         marked = posting.join(df, "term").groupBy("item").agg((F.min("df") <= theta).alias("rare"))
     elif scheme == "pair":
-        marked = _rare_pairs(posting, theta)
+        marked = rare_by_pair(item_words(posting), theta)
     elif scheme == "sample":
         seen = replicas.where(scattered(F.col("peer")) % 100 < share)
         marked = replica_counts(seen).select("item", (F.col("copies") <= theta).alias("rare"))
