@@ -186,3 +186,19 @@ def test_a_round_has_one_exchange(spark, sf, monkeypatch):
     rounds = plans[1:]
     assert len(rounds) >= 4 and all(p.count("Exchange hashpartitioning") == 1 for p in rounds), [p.count("Exchange hashpartitioning") for p in rounds]
     assert not any("Python" in p or "Arrow" in p for p in rounds)
+
+
+def test_closure_of_groups_is_the_closure(spark, monkeypatch):
+    monkeypatch.setattr(R, "GROUP_LINKS", 20)
+    chain = lambda of, ids: [(a, b, of) for a, b in zip(ids, ids[1:], strict=False)]
+    # Groups alone (a chain, a cycle, a fork, links given twice), groups that share vertices, one of them without a name, and a large one.
+    links = chain(1, list(range(100, 115))) + chain(2, [200, 201, 202, 200]) + [(300, 301, 3), (300, 302, 3), (301, 303, 3), (302, 303, 3), (300, 301, 3)]
+    links += chain(4, [400, 401, 402]) + chain(5, [402, 403, 404]) + chain(None, [404, 405, 406]) + chain(6, list(range(600, 650))) + [(700, None, 7), (700, 700, 7)]
+    edges = spark.createDataFrame(links, "src bigint, dst bigint, of bigint")
+    asked = []
+    plain = R.closure
+    monkeypatch.setattr(R, "closure", lambda e, **options: asked.append(e.count()) or plain(e, **options))
+    found = sorted(map(tuple, R.closure_of_groups(edges, "of").collect()))
+    assert found == sorted(map(tuple, plain(edges, recursion="square")[0].collect()))
+    assert asked == [2 + 2 + 2 + 49]
+    assert (400, 406) in found and (200, 200) in found and (600, 649) in found
